@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachwork.llm import chat_format, quality_rules
+from reachwork.llm import chat_format, dart_minhash, quality_rules
 from reachwork.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -57,8 +57,13 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", *quality_rules.COUNTS, "base_failed", "kept")
 
 
+def op1_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return dart_minhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Query]:
     return {
+        "op1_dart_minhash": op1_dart_minhash,
         "op3_chat_format": op3_chat_format,
         "op10_quality_rules": op10_quality_rules,
     }

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachwork.llm import chat_format, dart_minhash, quality_rules
+from reachwork.llm import bestfit_pack, chat_format, dart_minhash, kdtree_topk, pfair_mix, quality_rules, warc_index
 from reachwork.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -61,13 +61,60 @@ def op1_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dart_minhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op4_kdtree_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kdtree_topk.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 100 == 0)
+
+
+OP4_SQL = """
+WITH v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * x::DOUBLE)::BIGINT) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND vec_id IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+), s AS (
+  SELECT q.vec_id AS query_id, c.vec_id, list_sum(list_transform(list_zip(q.e, c.e), lambda p: p[1] * p[2]))::BIGINT AS score
+  FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 100 = 0
+), r AS (
+  SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INTEGER AS rank, vec_id, score FROM s
+)
+SELECT * FROM r WHERE rank <= 10
+"""
+
+
+def op5_pfair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pfair_mix.mix_sources(table(spark, sf_dir, "documents").select("doc_id", "source"))
+
+
+def op6_bestfit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bestfit_pack.pack_documents(table(spark, sf_dir, "documents"))
+
+
+def op9_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    _, index, root = warc_index.archive(table(spark, sf_dir, "pages"))
+    return warc_index.read_back(index, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+OP9_SQL = """
+WITH p AS (
+  SELECT page_id, coalesce(html, '') AS html, octet_length(encode(coalesce(html, '')))::BIGINT AS payload_bytes FROM pages
+), d AS (SELECT *, sha1(html) AS payload_digest FROM p),
+g AS (SELECT *, max(page_id) OVER (PARTITION BY payload_digest) AS top FROM d)
+SELECT page_id, payload_bytes, payload_digest,
+  CASE WHEN payload_bytes >= 1000 AND top <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+  CASE WHEN payload_bytes >= 1000 AND top <> page_id THEN top END AS refers_to
+FROM g
+"""
+
+
 def queries() -> dict[str, Query]:
     return {
         "op1_dart_minhash": op1_dart_minhash,
         "op3_chat_format": op3_chat_format,
+        "op4_kdtree_topk": op4_kdtree_topk,
+        "op5_pfair_mix": op5_pfair_mix,
+        "op6_bestfit_pack": op6_bestfit_pack,
+        "op9_warc_index": op9_warc_index,
         "op10_quality_rules": op10_quality_rules,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_chat_format": OP3_SQL}
+    return {"op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op9_warc_index": OP9_SQL}

@@ -18,13 +18,9 @@ def star_components(links: DataFrame) -> DataFrame:
     """
     spark = links.sparkSession
     edges = links.select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).where("hi != lo").distinct()
-    path, before = write_stage(edges, "star"), None
-    while True:
-        e = spark.read.parquet(path)
-        mark = e.agg(F.count("*"), F.bit_xor(F.xxhash64("hi", "lo")), F.count_distinct("hi")).first()
-        if not mark[0] or tuple(mark) == before:
-            break
-        before = tuple(mark)
+    path = write_stage(edges, "star")
+    while not is_star_forest(spark.read.schema("hi long, lo long").parquet(path)):
+        e = spark.read.schema("hi long, lo long").parquet(path)
         both = e.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionByName(e.select(F.col("lo").alias("u"), F.col("hi").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("hi"), F.col("m").alias("lo")).distinct()
@@ -35,3 +31,10 @@ def star_components(links: DataFrame) -> DataFrame:
         path = new
     e = spark.read.schema("hi long, lo long").parquet(path)
     return e.select(F.col("hi").alias("node"), F.col("lo").alias("root")).unionByName(e.select(F.col("lo").alias("node"), F.col("lo").alias("root")).distinct())
+
+
+def is_star_forest(edges: DataFrame) -> bool:
+    """No node hangs under two others, or under one while others hang under it."""
+    ends = edges.select(F.explode(F.array(F.struct(F.col("hi").alias("n"), F.lit(1).alias("up")), F.struct(F.col("lo").alias("n"), F.lit(0).alias("up")))).alias("x"))
+    seen = ends.groupBy("x.n").agg(F.sum("x.up").alias("up"), F.min("x.up").alias("least"))
+    return seen.where("up > 1 OR (up > 0 AND least = 0)").isEmpty()

@@ -11,7 +11,8 @@ need; the few documents with an empty coordinate go deeper.
 Bands of ``rows`` coordinates are the join key.  Inside a bucket nobody emits all pairs:
 each member is compared with a few leaders, links are confirmed by the exact weighted
 similarity of the shingle multisets, connected components are formed, and only buckets
-that still hold several components go on with the next leaders.  A leader leaves its
+that still hold several components go on, small ones with their pairs of different
+components, large ones with their next leaders.  A leader leaves its
 bucket after it has met every other member, so in the end every pair of a bucket has
 been compared or is in one component anyway: no link that shares a band is lost.
 
@@ -40,6 +41,9 @@ SHINGLE_WORDS = 5
 SIMILARITY = 0.8
 #: With 32 bands of 6 rows a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
+#: A bucket of so many documents has its pairs (of different components) compared at once;
+#: a larger one goes on leader by leader, beginning with so many.
+SMALL_BUCKET, LEADERS = 64, 16
 
 
 def _poisson_table() -> np.ndarray:
@@ -246,38 +250,48 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
     # first the leader with which a document shares most bands, then its other leaders
     met = stage(opened.where("doc != leader").groupBy(F.col("doc").alias("a"), F.col("leader").alias("b")).agg(F.count("*").alias("shared")), "dart-leaders")
     best = met.groupBy("a").agg(F.max_by("b", F.struct("shared", -F.col("b"))).alias("b"))
-    links = stage(_confirm(best, sets, least), "dart-links")
-    comp, comp_path = _components(links)
+    link_paths = [write_stage(_confirm(best, sets, least), "dart-links")]
+    comp_path = write_stage(star_components(spark.read.parquet(link_paths[0])), "dart-components")
 
     def root(df: DataFrame, col: str, out: str) -> DataFrame:
-        r = comp.select(F.col("node").alias(col), F.col("root").alias(out))
+        r = spark.read.parquet(comp_path).select(F.col("node").alias(col), F.col("root").alias(out))
         return df.join(r, col, "left").withColumn(out, F.coalesce(out, col))
 
-    rest = root(root(met.select("a", "b").join(best, ["a", "b"], "left_anti"), "a", "ra"), "b", "rb").where("ra != rb").select("a", "b")
-    more = stage(_confirm(rest, sets, least), "dart-links")
-    links = links.unionByName(more)
-    drop_path(spark, comp_path)
-    comp, comp_path = _components(links)
-
-    # then, where a bucket still holds several components, its next leaders
-    waiting = opened.where("doc != leader").select("bucket", "doc")
+    def add(pairs: DataFrame) -> None:
+        """Confirm pairs of different components, and join the components of new links."""
+        nonlocal comp_path
+        apart = root(root(pairs, "a", "ra"), "b", "rb").where("ra != rb")
+        link_paths.append(write_stage(_confirm(apart.select("a", "b"), sets, least), "dart-links"))
+        new = root(root(spark.read.parquet(link_paths[-1]), "a", "ra"), "b", "rb").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
+        forest = spark.read.parquet(comp_path).select(F.col("node").alias("a"), F.col("root").alias("b"))
+        old, comp_path = comp_path, write_stage(star_components(forest.unionByName(new)), "dart-components")
+        drop_path(spark, old)
+
+    add(met.select("a", "b").join(best, ["a", "b"], "left_anti"))
+
+    # then, where a bucket still holds several components: all its pairs of different
+    # components if it is small, its next leaders (twice as many each time) if it is not
+    waiting, leaders = opened.where("doc != leader").select("bucket", "doc"), LEADERS
     while True:
         seen = root(waiting, "doc", "r")
-        mixed = seen.groupBy("bucket").agg(
-            F.min("r").alias("lo"), F.max("r").alias("hi"),
-            F.array_distinct(F.array(F.min("doc"), F.max("doc"), F.min_by("doc", F.xxhash64("doc")), F.max_by("doc", F.xxhash64("doc")))).alias("leaders"),
-        ).where("lo < hi").select("bucket", "leaders")
-        waiting_path = write_stage(seen.join(mixed, "bucket"), "dart-waiting")
-        now = spark.read.parquet(waiting_path)
+        mixed = seen.groupBy("bucket").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.min("doc").alias("first"), F.count("*").alias("n")).where("lo < hi")
+        now = stage(
+            seen.join(mixed.select("bucket", "first", "n"), "bucket")
+            .withColumn("lead", (F.col("n") > SMALL_BUCKET) & ((F.col("doc") == F.col("first")) | (F.pmod(F.xxhash64("doc", F.lit(leaders)), F.col("n")) < leaders))),
+            "dart-waiting",
+        )
         if now.isEmpty():
             break
-        pairs = now.select("doc", F.explode("leaders").alias("leader")).where("doc != leader").select(F.greatest("doc", "leader").alias("a"), F.least("doc", "leader").alias("b")).distinct()
-        pairs = root(root(pairs, "a", "ra"), "b", "rb").where("ra != rb").select("a", "b")
-        links = links.unionByName(stage(_confirm(pairs, sets, least), "dart-links"))
-        drop_path(spark, comp_path)
-        comp, comp_path = _components(links)
-        waiting = now.where(~F.array_contains("leaders", F.col("doc"))).select("bucket", "doc")
-
+        few = now.where(F.col("n") <= SMALL_BUCKET)
+        one, two = few.select("bucket", F.col("doc").alias("a"), F.col("r").alias("r1")), few.select("bucket", F.col("doc").alias("b"), F.col("r").alias("r2"))
+        small = one.join(two, "bucket").where("a > b AND r1 != r2").select("a", "b")
+        many = now.where(F.col("n") > SMALL_BUCKET)
+        chief = many.where("lead").select("bucket", F.col("doc").alias("b"), F.col("r").alias("r2"))
+        large = many.join(chief, "bucket").where("doc != b AND r != r2").select(F.greatest("doc", "b").alias("a"), F.least("doc", "b").alias("b"))
+        add(stage(small.unionByName(large).distinct(), "dart-pairs"))
+        waiting, leaders = many.where("NOT lead").select("bucket", "doc"), leaders * 2
+
+    links = spark.read.parquet(*link_paths)
     ends = links.select(F.col("a").alias("rep")).unionByName(links.select(F.col("b").alias("rep"))).groupBy("rep").agg(F.count("*").alias("n_links"))
     by_text = root(text, "rep", "class_id").join(ends, "rep", "left")
     sizes = by_text.groupBy("class_id").agg(F.sum("copies").alias("class_size"))
@@ -287,11 +301,6 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
     )
 
 
-def _components(links: DataFrame) -> tuple[DataFrame, str]:
-    path = write_stage(star_components(links), "dart-components")
-    return links.sparkSession.read.parquet(path), path
-
-
 def keep_representatives(docs: DataFrame, classes: DataFrame) -> DataFrame:
     """The documents that stay: the least id of each class (rows without an id all stay)."""
     keep = classes.where("doc_id = class_id").select(F.col("doc_id").alias("_keep"))

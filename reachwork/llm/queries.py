@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachwork.llm import bestfit_pack, chat_format, dart_minhash, kdtree_topk, pfair_mix, quality_rules, warc_index
+from reachwork.llm import bestfit_pack, chat_format, dart_minhash, kdtree_topk, pfair_mix, quality_rules, suffix_dedup, warc_index
 from reachwork.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -87,6 +87,10 @@ def op6_bestfit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bestfit_pack.pack_documents(table(spark, sf_dir, "documents"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.repeated_spans(table(spark, sf_dir, "documents"))
+
+
 def op9_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, index, root = warc_index.archive(table(spark, sf_dir, "pages"))
     return warc_index.read_back(index, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -111,6 +115,7 @@ def queries() -> dict[str, Query]:
         "op4_kdtree_topk": op4_kdtree_topk,
         "op5_pfair_mix": op5_pfair_mix,
         "op6_bestfit_pack": op6_bestfit_pack,
+        "op7_suffix_dedup": op7_suffix_dedup,
         "op9_warc_index": op9_warc_index,
         "op10_quality_rules": op10_quality_rules,
     }

@@ -106,7 +106,7 @@ def _block_rows(batches):
             if "twice" in has:
                 blobs = batch.column("twice")[i].as_py() or []
                 twice = np.unique(np.concatenate([np.frombuffer(x, U) for x in blobs])) if blobs else np.zeros(0, U)
-            bits = dict(batch.column("bits")[i].as_py() or []) if "bits" in has else None
+            bits = {x["bucket"]: x["bits"] for x in batch.column("bits")[i].as_py() or []} if "bits" in has else None
             yield batch.column("block")[i].as_py(), data, off, parts.field("key"), parts.field("many"), twice, bits
 
 

@@ -118,7 +118,7 @@ def number_in_source(docs: DataFrame, source: str, rows: int) -> DataFrame:
     of bucket, ``doc_id`` (if there is one) and a hash of the row.
 
     Rows move once, to their bucket; the offsets of the buckets are a small table."""
-    buckets = max(16, -(-rows // BUCKET_ROWS))
+    buckets = max(256, -(-rows // BUCKET_ROWS))
     row_hash = F.xxhash64(*docs.columns)
     first = F.col("doc_id") if "doc_id" in docs.columns else row_hash
     salted = docs.select("*", source_key(source).alias("_s"), F.pmod(F.xxhash64(first), F.lit(buckets)).cast("int").alias("_b"), row_hash.alias("_o"), first.alias("_f"))

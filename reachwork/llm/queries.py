@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from reachwork.llm import bestfit_pack, chat_format, dart_minhash, kdtree_topk, pfair_mix, quality_rules, suffix_dedup, warc_index
+from reachwork.llm import bestfit_pack, chat_format, dart_minhash, kdtree_topk, language_id, pfair_mix, quality_rules, suffix_dedup, toxicity, warc_index
 from reachwork.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -91,6 +91,23 @@ def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.repeated_spans(table(spark, sf_dir, "documents"))
 
 
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents (their source stands for a host) and pages, whole."""
+    docs, pages = table(spark, sf_dir, "documents"), table(spark, sf_dir, "pages")
+    model = language_id.learn_text_model(docs)
+    one = language_id.identify(docs.select("doc_id", "text", "source"), model, host=F.col("source"))
+    two = language_id.identify(
+        pages.select("page_id", "url", "html"), model, text="html", declared=language_id.declared_language(F.col("html")), host=language_id.host_of(F.col("url")), markup=True,
+    )
+    names = ["language", F.round("probability", 6).alias("probability"), "text_language"]
+    return one.select("doc_id", F.lit(None).cast("long").alias("page_id"), *names).unionByName(two.select(F.lit(None).cast("long").alias("doc_id"), "page_id", *names))
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score_texts(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
 def op9_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     _, index, root = warc_index.archive(table(spark, sf_dir, "pages"))
     return warc_index.read_back(index, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -111,11 +128,13 @@ FROM g
 def queries() -> dict[str, Query]:
     return {
         "op1_dart_minhash": op1_dart_minhash,
+        "op2_language_id": op2_language_id,
         "op3_chat_format": op3_chat_format,
         "op4_kdtree_topk": op4_kdtree_topk,
         "op5_pfair_mix": op5_pfair_mix,
         "op6_bestfit_pack": op6_bestfit_pack,
         "op7_suffix_dedup": op7_suffix_dedup,
+        "op8_toxicity": op8_toxicity,
         "op9_warc_index": op9_warc_index,
         "op10_quality_rules": op10_quality_rules,
     }

@@ -179,18 +179,46 @@ def _set_batches(width: int):
     def run(batches):
         for batch in batches:
             data, off = tb.text_bytes(batch.column("text"))
-            h, c = [], []
+            h, c, m = [], [], []
             for a, b in tb.portions(off, STEP_BYTES):
                 el, w, so = weighted_sets(data[off[a] : off[b]], off[a : b + 1] - off[a], width)
                 for x, y in zip(so[:-1], so[1:]):
                     h.append(el[x:y].tobytes())
                     # counts only where some shingle comes twice
                     c.append(b"" if not np.any(w[x:y] > 1) else w[x:y].astype(np.uint32).tobytes())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(h, pa.binary()), pa.array(c, pa.binary())], ["doc_id", "h", "c"])
+                    m.append(int(w[x:y].sum()))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(h, pa.binary()), pa.array(c, pa.binary()), pa.array(m, pa.int64())], ["doc_id", "h", "c", "m"])
 
     return run
 
 
+def _element_batches(batches):
+    for batch in batches:
+        for d, h, c in zip(*(batch.column(n).to_pylist() for n in ("doc_id", "h", "c"))):
+            x = np.frombuffer(h, np.int64)
+            w = np.frombuffer(c, np.uint32).astype(np.int64) if c else np.ones(len(x), np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(w), pa.array(np.full(len(x), d))], ["element", "w", "doc"])
+
+
+def _with_bounds(waiting: DataFrame, sets: DataFrame) -> DataFrame:
+    """``waiting`` with each document's mass ``m`` and ``f``, the mass of its elements that some
+    other waiting document has too: what it can share with any partner at most."""
+    mine = sets.join(waiting.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    alone = (
+        mine.select("doc_id", "h", "c").mapInArrow(_element_batches, "element long, w long, doc long")
+        .groupBy("element").agg(F.count("*").alias("n"), F.min("doc").alias("doc"), F.sum("w").alias("w")).where("n = 1")
+        .groupBy("doc").agg(F.sum("w").alias("alone"))
+    )
+    free = mine.select(F.col("doc_id").alias("doc"), "m").join(alone, "doc", "left").select("doc", "m", (F.col("m") - F.coalesce("alone", F.lit(0))).alias("f"))
+    return waiting.join(free, "doc")
+
+
+def _may_reach(least: float, left: str, right: str):
+    """Whether two documents can be similar enough, by what they can share at most."""
+    share = F.least(F.col(f"f{left}"), F.col(f"f{right}"))
+    return share >= (F.col(f"m{left}") + F.col(f"m{right}")) * (least / (1 + least)) - 1e-9
+
+
 def similarity(h1: bytes, c1: bytes, h2: bytes, c2: bytes) -> float:
     """Weighted Jaccard similarity of two sorted multisets."""
     a, b = np.frombuffer(h1, U), np.frombuffer(h2, U)
@@ -245,7 +273,7 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
     opened = stage(entry.join(crowd.select("bucket", "leader"), "bucket"), "dart-buckets")
 
     busy = opened.select(F.col("doc").alias("doc_id")).distinct()
-    sets = stage(ids.select("doc_id", text_of().alias("text")).join(busy, "doc_id", "left_semi").mapInArrow(_set_batches(width), "doc_id long, h binary, c binary").dropDuplicates(["doc_id"]), "dart-sets")
+    sets = stage(ids.select("doc_id", text_of().alias("text")).join(busy, "doc_id", "left_semi").mapInArrow(_set_batches(width), "doc_id long, h binary, c binary, m long").dropDuplicates(["doc_id"]), "dart-sets")
 
     # first the leader with which a document shares most bands, then its other leaders
     met = stage(opened.where("doc != leader").groupBy(F.col("doc").alias("a"), F.col("leader").alias("b")).agg(F.count("*").alias("shared")), "dart-leaders")
@@ -270,26 +298,27 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
     add(met.select("a", "b").join(best, ["a", "b"], "left_anti"))
 
     # then, where a bucket still holds several components: all its pairs of different
-    # components if it is small, its next leaders (twice as many each time) if it is not
-    waiting, leaders = opened.where("doc != leader").select("bucket", "doc"), LEADERS
-    while True:
-        seen = root(waiting, "doc", "r")
+    # components if it is small, its next leaders (twice as many each time) if it is not.
+    # Pairs that cannot share enough are left out by an exact bound.
+    def unresolved(rows: DataFrame) -> DataFrame:
+        seen = root(rows.drop("r", "n", "first", "lead"), "doc", "r")
         mixed = seen.groupBy("bucket").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.min("doc").alias("first"), F.count("*").alias("n")).where("lo < hi")
-        now = stage(
-            seen.join(mixed.select("bucket", "first", "n"), "bucket")
-            .withColumn("lead", (F.col("n") > SMALL_BUCKET) & ((F.col("doc") == F.col("first")) | (F.pmod(F.xxhash64("doc", F.lit(leaders)), F.col("n")) < leaders))),
-            "dart-waiting",
-        )
-        if now.isEmpty():
-            break
-        few = now.where(F.col("n") <= SMALL_BUCKET)
-        one, two = few.select("bucket", F.col("doc").alias("a"), F.col("r").alias("r1")), few.select("bucket", F.col("doc").alias("b"), F.col("r").alias("r2"))
-        small = one.join(two, "bucket").where("a > b AND r1 != r2").select("a", "b")
-        many = now.where(F.col("n") > SMALL_BUCKET)
-        chief = many.where("lead").select("bucket", F.col("doc").alias("b"), F.col("r").alias("r2"))
-        large = many.join(chief, "bucket").where("doc != b AND r != r2").select(F.greatest("doc", "b").alias("a"), F.least("doc", "b").alias("b"))
-        add(stage(small.unionByName(large).distinct(), "dart-pairs"))
-        waiting, leaders = many.where("NOT lead").select("bucket", "doc"), leaders * 2
+        return seen.join(mixed.select("bucket", "first", "n"), "bucket")
+
+    waiting = stage(unresolved(opened.where("doc != leader").select("bucket", "doc")), "dart-waiting")
+    if not waiting.isEmpty():
+        waiting = stage(_with_bounds(waiting, sets), "dart-waiting")
+    leaders = LEADERS
+    while not waiting.isEmpty():
+        lead = (F.col("n") > SMALL_BUCKET) & ((F.col("doc") == F.col("first")) | (F.pmod(F.xxhash64("doc", F.lit(leaders)), F.col("n")) < leaders))
+        now = waiting.withColumn("lead", lead)
+        one = now.select("bucket", F.col("doc").alias("a"), F.col("r").alias("r1"), F.col("m").alias("m1"), F.col("f").alias("f1"), "n", "lead")
+        two = now.where((F.col("n") <= SMALL_BUCKET) | F.col("lead")).select(F.col("bucket").alias("bucket2"), F.col("doc").alias("b"), F.col("r").alias("r2"), F.col("m").alias("m2"), F.col("f").alias("f2"))
+        twice = (F.col("n") <= SMALL_BUCKET) | F.col("lead")  # such pairs come from both sides
+        pairs = one.join(two, (F.col("bucket") == F.col("bucket2")) & (F.col("r1") != F.col("r2")) & ((F.col("a") > F.col("b")) | ~twice) & _may_reach(least, "1", "2"))
+        add(stage(pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "dart-pairs"))
+        waiting = stage(unresolved(now.where((F.col("n") > SMALL_BUCKET) & ~F.col("lead"))), "dart-waiting")
+        leaders *= 2
 
     links = spark.read.parquet(*link_paths)
     ends = links.select(F.col("a").alias("rep")).unionByName(links.select(F.col("b").alias("rep"))).groupBy("rep").agg(F.count("*").alias("n_links"))

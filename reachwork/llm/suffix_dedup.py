@@ -45,8 +45,8 @@ PERIOD = 133
 COVER = (0, 1, 3, 12, 20, 34, 38, 81, 88, 94, 104, 109)
 
 #: Bytes of text in a block, and in a bucket of the block table (one task's share).
-BLOCK_BYTES = 1 << 22
-BUCKET_BYTES = 1 << 25
+BLOCK_BYTES = 1 << 20
+BUCKET_BYTES = 1 << 24
 #: Names in a suffix bucket, about: what one sort holds.
 SORT_ROWS = 2_000_000
 
@@ -296,6 +296,7 @@ def repeated_texts(docs: DataFrame, width: int = WIDTH, with_text: bool = False)
     ranks = _in_buckets(sample, _ranked, "block long, found binary").groupBy("block").agg(F.collect_list("found").alias("twice"))
     ranks = stage(ranks, "suffix-ranks")
     told = blocks.hint("merge").join(ranks, "block", "left")
+    buckets = _buckets_of(spark, total // 4)  # of suffixes that may tie
     suffixes = told.mapInArrow(_suffix_names(buckets, width), NAMES)
     ties = _in_buckets(suffixes, _sorted_suffixes, "block long, bucket long, bits binary").groupBy("block").agg(F.collect_list(F.struct("bucket", "bits")).alias("bits"))
     ties = stage(ties, "suffix-ties")

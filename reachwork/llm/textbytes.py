@@ -6,8 +6,6 @@ from prefix sums in constant time; ``mix`` spreads it over all bits.
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 import pyarrow as pa
 
@@ -18,18 +16,17 @@ _MASK = (1 << 64) - 1
 _INVERSE = pow(MULTIPLIER, -1, 1 << 64)
 
 
-@lru_cache(maxsize=1)
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    p, q = np.full(n, MULTIPLIER, U), np.full(n, _INVERSE, U)
-    p[0] = q[0] = U(1)
-    return np.cumprod(p, dtype=U), np.cumprod(q, dtype=U)
+_TABLES: list[np.ndarray] = []
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    size = 1 << 16
-    while size < n:
-        size *= 2
-    return _powers(size)
+    """Powers of the multiplier and of its inverse, ``n`` at least; the tables only grow."""
+    if not _TABLES or len(_TABLES[0]) < n:
+        size = max(1 << 16, n + n // 8)
+        p, q = np.full(size, MULTIPLIER, U), np.full(size, _INVERSE, U)
+        p[0] = q[0] = U(1)
+        _TABLES[:] = [np.cumprod(p, dtype=U), np.cumprod(q, dtype=U)]
+    return _TABLES[0], _TABLES[1]
 
 
 def mix(x: np.ndarray) -> np.ndarray:

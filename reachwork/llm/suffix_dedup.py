@@ -233,7 +233,7 @@ def _removal(buckets: int, width: int, with_text: bool):
             kept = [data[a:b][~gone[a:b]].tobytes() if cut[b] > cut[a] else data[a:b].tobytes() for a, b in zip(off[:-1], off[1:])]
             cols = [keys, pa.array(size, pa.int64()), pa.array(np.diff(cut[off]), pa.int64()), pa.array(np.diff(heads[off]), pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in kept])]
             if with_text:
-                cols.append(pa.array(kept, pa.binary()))
+                cols.append(pa.array([x.decode("utf-8", "ignore") for x in kept], pa.string()))
             yield pa.RecordBatch.from_arrays(cols, names)
 
     return run
@@ -286,7 +286,8 @@ def _in_buckets(named: DataFrame, run, schema: str) -> DataFrame:
 
 
 def repeated_texts(docs: DataFrame, width: int = WIDTH, with_text: bool = False) -> DataFrame:
-    """For each distinct text: ``key, n_bytes, n_removed, n_spans, kept_sha256`` (and ``kept``)."""
+    """For each distinct text: ``key, n_bytes, n_removed, n_spans, kept_sha256`` (and
+    ``kept``, without the characters that a removal cut in two)."""
     if width <= PERIOD:
         raise ValueError(f"width must be over {PERIOD}")
     spark = docs.sparkSession
@@ -300,7 +301,7 @@ def repeated_texts(docs: DataFrame, width: int = WIDTH, with_text: bool = False)
     suffixes = told.mapInArrow(_suffix_names(buckets, width), NAMES)
     ties = _in_buckets(suffixes, _sorted_suffixes, "block long, bucket long, bits binary").groupBy("block").agg(F.collect_list(F.struct("bucket", "bits")).alias("bits"))
     ties = stage(ties, "suffix-ties")
-    schema = "key binary, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
+    schema = "key binary, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * with_text
     return told.join(ties, "block", "left").mapInArrow(_removal(buckets, width, with_text), schema)
 
 
@@ -314,5 +315,4 @@ def remove_repeats(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     """``docs`` with what is left of each text; characters cut in two by a removal go too."""
     found = stage(repeated_texts(docs, width, with_text=True).where("n_removed > 0").select("key", "kept"), "suffix-removed")
     out = docs.withColumn("_key", text_key()).join(found.withColumnRenamed("key", "_key").withColumnRenamed("kept", "_kept"), "_key", "left")
-    left = F.regexp_replace(F.decode("_kept", "UTF-8"), "�", "")
-    return out.withColumn("text", F.when(F.col("_kept").isNull(), F.col("text")).otherwise(left)).drop("_key", "_kept")
+    return out.withColumn("text", F.coalesce("_kept", "text")).drop("_key", "_kept")

@@ -9,12 +9,13 @@ Jaccard similarity.  Ranks are drawn only as deep as about ``k ln k`` darts a do
 need; the few documents with an empty coordinate go deeper.
 
 Bands of ``rows`` coordinates are the join key.  Inside a bucket nobody emits all pairs:
-each member is compared with a few leaders, links are confirmed by the exact weighted
-similarity of the shingle multisets, connected components are formed, and only buckets
-that still hold several components go on, small ones with their pairs of different
-components, large ones with their next leaders.  A leader leaves its
-bucket after it has met every other member, so in the end every pair of a bucket has
-been compared or is in one component anyway: no link that shares a band is lost.
+each member is compared with the bucket's leader, links are confirmed by the exact weighted
+similarity of the shingle multisets, and connected components are formed.  Only buckets
+that still hold several components go on: members that cannot share enough with anybody
+else there leave (an exact bound), small buckets list their pairs of different components,
+and large ones are compared block by block.  So in the end every pair of a bucket has been
+compared, excluded by the bound, or is in one component anyway: no link that shares a band
+is lost.
 
 Defined results: a null text is an empty one; texts without any word have no shingle and
 are alike only if equal byte for byte; equal texts are one class before anything else;
@@ -41,9 +42,9 @@ SHINGLE_WORDS = 5
 SIMILARITY = 0.8
 #: With 32 bands of 6 rows a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
-#: A bucket of so many documents has its pairs (of different components) compared at once;
-#: a larger one goes on leader by leader, beginning with so many.
-SMALL_BUCKET, LEADERS = 64, 16
+#: A bucket of so many documents has its pairs (of different components) listed; larger ones
+#: are compared block by block, so many documents against so many in a task.
+SMALL_BUCKET, BLOCK_DOCS = 64, 1024
 
 
 def _poisson_table() -> np.ndarray:
@@ -253,11 +254,92 @@ def _confirm(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return two.mapInArrow(_similar_batches(least), "a long, b long")
 
 
+def _crowded(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """Links between components inside large buckets, without listing pairs.
+
+    Buckets that share documents form a group; its documents are dealt to blocks, and each
+    pair of blocks is compared in a task of its own, which returns only links that join
+    components it has not joined yet.  Work grows with the square of a group, as it must
+    where hundreds of texts are almost, but not quite, similar enough; rows do not."""
+    hung = members.where("doc != first").select(F.col("doc").alias("a"), F.col("first").alias("b"))
+    group = star_components(hung)
+    docs = members.select("doc", "r", "m", "f").distinct().join(group.select(F.col("node").alias("doc"), F.col("root").alias("g")), "doc")
+    size = docs.groupBy("g").agg(F.ceil(F.count("*") / BLOCK_DOCS).alias("nb"))
+    dealt = docs.join(size, "g").withColumn("k", F.pmod(F.xxhash64("doc"), F.col("nb")))
+    full = dealt.join(sets.select(F.col("doc_id").alias("doc"), "h", "c"), "doc")
+    tasks = full.withColumn("o", F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1))).select(
+        "g", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "k", "doc", "r", "m", "f", "h", "c",
+    )
+    return tasks.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j").mapInArrow(_block_links(least), "a long, b long")
+
+
+def _block_links(least: float):
+    def links(rows: list[tuple]):
+        """Links of one pair of blocks; rows: (g, i, j, k, doc, r, m, f, h, c)."""
+        _, i, j = rows[0][:3]
+        left = [r for r in rows if r[3] == i]
+        right = left if i == j else [r for r in rows if r[3] == j]
+        if not left or not right:
+            return
+        tok = [np.frombuffer(r[8], U) for r in right]
+        wgt = [np.frombuffer(r[9], np.uint32).astype(np.float64) if r[9] else np.ones(len(t)) for r, t in zip(right, tok)]
+        owner = np.repeat(np.arange(len(right)), [len(t) for t in tok])
+        every, weight = np.concatenate(tok), np.concatenate(wgt)
+        order = np.argsort(every, kind="stable")
+        every, weight, owner = every[order], weight[order], owner[order]
+        mass, free, doc = (np.array([r[n] for r in right], np.float64 if n < 8 and n > 5 else np.int64) for n in (6, 7, 4))
+        up: dict[int, int] = {}
+
+        def top(x: int) -> int:
+            while up.get(x, x) != x:
+                x = up[x]
+            return x
+
+        roots = [r[5] for r in right]
+        for a in left:
+            mine = top(a[5])
+            can = np.minimum(free, a[7]) >= (mass + a[6]) * (least / (1 + least)) - 1e-9
+            if i == j:
+                can &= doc < a[4]
+            can &= np.array([top(r) != mine for r in roots])
+            if not can.any():
+                continue
+            t = np.frombuffer(a[8], U)
+            w = np.frombuffer(a[9], np.uint32).astype(np.float64) if a[9] else np.ones(len(t))
+            lo, hi = np.searchsorted(every, t, "left"), np.searchsorted(every, t, "right")
+            n = hi - lo
+            at = np.repeat(lo - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+            share = np.bincount(owner[at], np.minimum(np.repeat(w, n), weight[at]), len(right))
+            for b in np.flatnonzero(can & (share >= least * (mass + a[6] - share) - 1e-9)):
+                if top(roots[b]) != top(a[5]):
+                    up[top(roots[b])] = top(a[5])
+                    yield max(a[4], int(doc[b])), min(a[4], int(doc[b]))
+
+    names = ("g", "i", "j", "k", "doc", "r", "m", "f", "h", "c")
+
+    def out(rows: list[tuple]) -> pa.RecordBatch:
+        found = list(links(rows))
+        return pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], ["a", "b"])
+
+    def run(batches):
+        rows: list[tuple] = []
+        for batch in batches:
+            for r in zip(*(batch.column(n).to_pylist() for n in names)):
+                if rows and r[:3] != rows[0][:3]:
+                    yield out(rows)
+                    rows = []
+                rows.append(r)
+        if rows:
+            yield out(rows)
+
+    return run
+
+
 def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, width: int = SHINGLE_WORDS) -> DataFrame:
     """One row a document: ``doc_id, class_id`` (least id of its group), ``class_size``,
     ``copies`` (documents with its very text) and ``n_links`` (texts of other content that it
-    was confirmed similar to; leaders of a bucket count, pairs inside one component that
-    were never needed do not)."""
+    was compared with and found similar to; pairs inside one component that were never
+    needed do not count)."""
     spark = docs.sparkSession
     ids = docs.where(F.col("doc_id").isNotNull())
     signed = stage(signature_table(ids, bands, rows, width), "dart-signatures")
@@ -285,11 +367,12 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
         r = spark.read.parquet(comp_path).select(F.col("node").alias(col), F.col("root").alias(out))
         return df.join(r, col, "left").withColumn(out, F.coalesce(out, col))
 
-    def add(pairs: DataFrame) -> None:
+    def add(pairs: DataFrame, confirmed: bool = False) -> None:
         """Confirm pairs of different components, and join the components of new links."""
         nonlocal comp_path
-        apart = root(root(pairs, "a", "ra"), "b", "rb").where("ra != rb")
-        link_paths.append(write_stage(_confirm(apart.select("a", "b"), sets, least), "dart-links"))
+        if not confirmed:
+            pairs = _confirm(root(root(pairs, "a", "ra"), "b", "rb").where("ra != rb").select("a", "b"), sets, least)
+        link_paths.append(write_stage(pairs, "dart-links"))
         new = root(root(spark.read.parquet(link_paths[-1]), "a", "ra"), "b", "rb").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
         forest = spark.read.parquet(comp_path).select(F.col("node").alias("a"), F.col("root").alias("b"))
         old, comp_path = comp_path, write_stage(star_components(forest.unionByName(new)), "dart-components")
@@ -297,28 +380,24 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
 
     add(met.select("a", "b").join(best, ["a", "b"], "left_anti"))
 
-    # then, where a bucket still holds several components: all its pairs of different
-    # components if it is small, its next leaders (twice as many each time) if it is not.
-    # Pairs that cannot share enough are left out by an exact bound.
-    def unresolved(rows: DataFrame) -> DataFrame:
-        seen = root(rows.drop("r", "n", "first", "lead"), "doc", "r")
-        mixed = seen.groupBy("bucket").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.min("doc").alias("first"), F.count("*").alias("n")).where("lo < hi")
-        return seen.join(mixed.select("bucket", "first", "n"), "bucket")
-
-    waiting = stage(unresolved(opened.where("doc != leader").select("bucket", "doc")), "dart-waiting")
+    # then the buckets that still hold several components: one with a member apart from its
+    # leader.  Members that cannot share enough with anybody there leave first (exact bound).
+    apart = root(root(met.select("a", "b"), "a", "ra"), "b", "rb").where("ra != rb").select(F.col("a").alias("doc"), F.col("b").alias("leader"))
+    mixed = opened.join(apart, ["doc", "leader"], "left_semi").select("bucket").distinct()
+    waiting = stage(root(opened.join(mixed, "bucket").select("bucket", "doc"), "doc", "r"), "dart-waiting")
     if not waiting.isEmpty():
-        waiting = stage(_with_bounds(waiting, sets), "dart-waiting")
-    leaders = LEADERS
-    while not waiting.isEmpty():
-        lead = (F.col("n") > SMALL_BUCKET) & ((F.col("doc") == F.col("first")) | (F.pmod(F.xxhash64("doc", F.lit(leaders)), F.col("n")) < leaders))
-        now = waiting.withColumn("lead", lead)
-        one = now.select("bucket", F.col("doc").alias("a"), F.col("r").alias("r1"), F.col("m").alias("m1"), F.col("f").alias("f1"), "n", "lead")
-        two = now.where((F.col("n") <= SMALL_BUCKET) | F.col("lead")).select(F.col("bucket").alias("bucket2"), F.col("doc").alias("b"), F.col("r").alias("r2"), F.col("m").alias("m2"), F.col("f").alias("f2"))
-        twice = (F.col("n") <= SMALL_BUCKET) | F.col("lead")  # such pairs come from both sides
-        pairs = one.join(two, (F.col("bucket") == F.col("bucket2")) & (F.col("r1") != F.col("r2")) & ((F.col("a") > F.col("b")) | ~twice) & _may_reach(least, "1", "2"))
-        add(stage(pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "dart-pairs"))
-        waiting = stage(unresolved(now.where((F.col("n") > SMALL_BUCKET) & ~F.col("lead"))), "dart-waiting")
-        leaders *= 2
+        able = _with_bounds(waiting, sets).where(F.col("f") >= F.col("m") * least - 1e-9)
+        able = stage(able, "dart-waiting")
+        size = able.groupBy("bucket").agg(F.min("r").alias("lo"), F.max("r").alias("hi"), F.min("doc").alias("first"), F.count("*").alias("n")).where("lo < hi")
+        able = stage(able.join(size.select("bucket", "first", "n"), "bucket"), "dart-waiting")
+        few = able.where(F.col("n") <= SMALL_BUCKET)
+        one = few.select("bucket", F.col("doc").alias("a"), F.col("r").alias("r1"), F.col("m").alias("m1"), F.col("f").alias("f1"))
+        two = few.select(F.col("bucket").alias("bucket2"), F.col("doc").alias("b"), F.col("r").alias("r2"), F.col("m").alias("m2"), F.col("f").alias("f2"))
+        pairs = one.join(two, (F.col("bucket") == F.col("bucket2")) & (F.col("r1") != F.col("r2")) & (F.col("a") > F.col("b")) & _may_reach(least, "1", "2"))
+        add(stage(pairs.select("a", "b").distinct(), "dart-pairs"))
+        many = able.where(F.col("n") > SMALL_BUCKET)
+        if not many.isEmpty():
+            add(_crowded(root(many.drop("r"), "doc", "r"), sets, least), confirmed=True)
 
     links = spark.read.parquet(*link_paths)
     ends = links.select(F.col("a").alias("rep")).unionByName(links.select(F.col("b").alias("rep"))).groupBy("rep").agg(F.count("*").alias("n_links"))

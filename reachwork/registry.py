@@ -5,17 +5,320 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from reachwork.functions import algebra as A
+from reachwork.operators import baselines, closure, paths, select, structure
+from reachwork.operators import relational
+from reachwork.plans import experiments, planner
+from reachwork.sources import fixtures as X
+from reachwork.sources.fixtures import RandomSpec
+from reachwork.sources.graphs import Graph
+from reachwork.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
 
+# ---- oracle building blocks ----------------------------------------------------------
+
+
+def pairs_sql(arcs: str, where: str = "") -> str:
+    """Reachability with set semantics."""
+    return f"""WITH RECURSIVE arcs AS ({arcs}), r(src, dst) AS (
+      SELECT src, dst FROM arcs {where} UNION SELECT r.src, a.dst FROM r JOIN arcs a ON r.dst = a.src)
+      SELECT src::BIGINT AS src, dst::BIGINT AS dst FROM r"""
+
+
+def summary_sql(arcs: str) -> str:
+    return f"""SELECT src, count(*)::BIGINT AS n_desc, sum(dst)::BIGINT AS sum_dst, max(dst)::BIGINT AS max_dst FROM ({pairs_sql(arcs)}) GROUP BY src"""
+
+
+def best_sql(arcs: str, con: str, agg: str, better: str, kind: str = "BIGINT", where: str = "") -> str:
+    """Best label of each pair: rounds that keep one row a pair.  ``con``: of p.label and a.label;
+    ``better``: whether a new label n improves r.label."""
+    return f"""WITH RECURSIVE arcs AS ({arcs}), p(src, dst, label) USING KEY (src, dst) AS (
+      SELECT src::BIGINT, dst::BIGINT, label::{kind} FROM arcs {where}
+      UNION (SELECT c.src, c.dst, {agg}(c.n)::{kind} FROM (SELECT p.src, a.dst, ({con})::{kind} AS n FROM p JOIN arcs a ON p.dst = a.src) c
+        LEFT JOIN recurring.p r ON r.src = c.src AND r.dst = c.dst WHERE r.label IS NULL OR {better} GROUP BY c.src, c.dst))
+      SELECT src, dst, label FROM p"""
+
+
+def added_sql(arcs: str, con: str, agg: str = "sum", kind: str = "DECIMAL(38,0)") -> str:
+    """Labels that add up over paths of a DAG, by number of arcs, then over all numbers."""
+    return f"""WITH RECURSIVE arcs AS ({arcs}), p(src, dst, label, hops) AS (
+      SELECT src::BIGINT, dst::BIGINT, label::{kind}, 1 FROM arcs
+      UNION ALL (SELECT p.src, a.dst::BIGINT, {agg}({con})::{kind}, p.hops + 1 FROM p JOIN arcs a ON p.dst = a.src GROUP BY p.src, a.dst, p.hops))
+      SELECT src, dst, {agg}(label)::{kind} AS label FROM p GROUP BY src, dst"""
+
+
+# ---- graphs --------------------------------------------------------------------------
+
+DAG = {b: RandomSpec(b) for b in range(1, 6)}
+DEEP = {b: RandomSpec(b, locality="deep") for b in range(1, 6)}
+CYCLIC = {b: RandomSpec(b, cyclic=True) for b in range(1, 6)}
+PATH_DAG = {b: RandomSpec(b, n=1000, labels=True) for b in range(1, 6)}
+PATH_DEEP = {b: RandomSpec(b, n=1000, locality="deep", labels=True) for b in range(1, 6)}
+PATH_CYCLIC = {b: RandomSpec(b, n=200, cyclic=True, labels=True) for b in range(1, 6)}
+SMALL_DAG = RandomSpec(2, n=200, labels=True)
+SMALL_CYCLIC = RandomSpec(2, n=60, cyclic=True, labels=True)
+
+SUCC, SUCC_DAG = X.part_succession_sql(), X.part_succession_sql(True)
+TRADE_DAG = f"SELECT least(src, dst) AS src, greatest(src, dst) AS dst, min(label) AS label FROM ({X.NATION_TRADE_SQL}) GROUP BY 1, 2"
+UNIT = "SELECT src, dst, 1::BIGINT AS label FROM ({})"
+
+
+def rand(spec: RandomSpec):
+    return lambda s, d: X.random_graph(s, d, spec)
+
+
+def succession(s, d):
+    return X.part_succession(s, d)
+
+
+def succession_dag(s, d):
+    return X.part_succession(s, d, acyclic=True)
+
+
+def trade_dag(s, d):
+    t = X.nation_trade(s, d).arcs
+    return Graph.from_table(t.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), "label"), label="label")
+
+
+def unit_labels(g: Graph) -> Graph:
+    return Graph(g.arcs.select("src", "dst", F.lit(1).cast("long").alias("label")), g.nodes)
+
+
+class Book:
+    def __init__(self):
+        self.queries: dict[str, Query] = {}
+        self.oracles: dict[str, str] = {}
+
+    def add(self, name: str, query: Query, sql: str | None = None) -> None:
+        if name in self.queries:
+            raise ValueError(f"two queries named {name}")
+        self.queries[name] = query
+        if sql:
+            self.oracles[name] = sql
+
+    def kernel(self, name: str, graph, sql: str, method: str, emit: str = "summary") -> None:
+        self.add(name, lambda s, d: closure.by_kernel(graph(s, d), method, emit), summary_sql(sql) if emit == "summary" else pairs_sql(sql))
+
+    def labels(self, name: str, graph, a: A.Algebra, method: str, sql: str, kind: str | None = None) -> None:
+        self.add(name, lambda s, d: paths.by_kernel(graph(s, d), a, method, kind), sql)
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    return closure.two_pass(succession(spark, sf_dir)).summary()
+
+
+def _first_node(g: Graph) -> int:
+    """The node with most children (least id among equals)."""
+    return g.arcs.groupBy("src").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "src").first()["src"]
+
+
+FIRST = "(SELECT src FROM arcs GROUP BY src ORDER BY count(*) DESC, src LIMIT 1)"
+LAST = "(SELECT dst FROM arcs GROUP BY dst ORDER BY count(*) DESC, dst LIMIT 1)"
+
+
+def _last_node(g: Graph) -> int:
+    return g.arcs.groupBy("dst").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "dst").first()["dst"]
+
+
+def _build() -> Book:
+    b = Book()
+    rs = X.random_sql
+
+    # reachability, kernel faces
+    b.kernel("mark_closure_handoff", X.user_handoff, X.USER_HANDOFF_SQL, "mark_closure", "pairs")
+    b.kernel("two_pass_unrooted_trade", X.nation_trade, X.NATION_TRADE_SQL, "two_pass_unrooted", "pairs")
+    b.kernel("two_pass_dag", rand(DAG[5]), rs(DAG[5]), "two_pass")
+    b.kernel("two_pass_deep", rand(DEEP[3]), rs(DEEP[3]), "two_pass")
+    b.kernel("two_pass_cyclic", rand(CYCLIC[2]), rs(CYCLIC[2]), "two_pass")
+    b.kernel("two_pass_inter", succession_dag, SUCC_DAG, "two_pass_inter", "pairs")
+    b.kernel("two_pass_noorder", succession_dag, SUCC_DAG, "two_pass_none", "pairs")
+    b.kernel("two_pass_nomark", succession_dag, SUCC_DAG, "two_pass_nomark", "pairs")
+    b.kernel("two_pass_selfmerge", X.user_handoff, X.USER_HANDOFF_SQL, "two_pass_selfmerge", "pairs")
+    b.kernel("two_pass_near_parts", X.part_near_dag, X.PART_NEAR_SQL, "two_pass")
+    b.kernel("eager_dag_parts", succession_dag, SUCC_DAG, "eager_dag", "pairs")
+    b.kernel("eager_frames_handoff", X.user_handoff, X.USER_HANDOFF_SQL, "eager_frames", "pairs")
+    b.kernel("eager_frames_cyclic", rand(CYCLIC[3]), rs(CYCLIC[3]), "eager_frames")
+    b.kernel("component_deferred_cyclic", rand(CYCLIC[1]), rs(CYCLIC[1]), "component_deferred")
+    b.kernel("component_deferred_basis", X.part_near_dag, X.PART_NEAR_SQL, "component_deferred_basis")
+    b.kernel("presorted_closure", rand(DAG[2]), rs(DAG[2]), "presorted")
+    b.kernel("return_root_merge", X.user_handoff, X.USER_HANDOFF_SQL, "return_then_root", "pairs")
+    b.kernel("tree_cross", X.user_handoff, X.USER_HANDOFF_SQL, "tree_cross", "pairs")
+    b.kernel("preordered_closure", succession_dag, SUCC_DAG, "preordered", "pairs")
+    b.kernel("tree_closure", X.geo_tree, X.GEO_TREE_SQL, "two_pass", "pairs")
+    b.kernel("turn_chain_closure", X.turn_chain, X.TURN_CHAIN_SQL, "eager_dag", "pairs")
+
+    # distributed faces
+    b.add("two_pass_parts", lambda s, d: closure.two_pass(succession(s, d)).summary(), summary_sql(SUCC))
+    b.add("two_pass_shared", lambda s, d: closure.summary_of(closure.two_pass(X.user_handoff(s, d)).pairs()), summary_sql(X.USER_HANDOFF_SQL))
+    b.add("two_pass_distributed", lambda s, d: closure.two_pass(X.nation_trade(s, d), components="color", leveling="rounds").pairs(), pairs_sql(X.NATION_TRADE_SQL))
+    for schedule in ("late", "component", "eager"):
+        b.add(f"schedule_{schedule}", lambda s, d, k=schedule: closure.two_pass(succession_dag(s, d), k).summary(), summary_sql(SUCC_DAG))
+    b.add("rank_blocks", lambda s, d: closure.summary_of(planner.rank_block_closure(rand(DEEP[1])(s, d), 256)), summary_sql(rs(DEEP[1])))
+    b.add("reverse_closure_counts", lambda s, d: closure.reverse_counts(succession_dag(s, d)), f"SELECT dst AS node, count(*)::BIGINT AS n_anc FROM ({pairs_sql(SUCC_DAG)}) GROUP BY dst")
+
+    # baselines
+    b.add("semi_naive", lambda s, d: baselines.semi_naive(X.user_handoff(s, d)), pairs_sql(X.USER_HANDOFF_SQL))
+    b.add("naive", lambda s, d: baselines.naive(X.nation_trade(s, d)), pairs_sql(X.NATION_TRADE_SQL))
+    b.add("doubling", lambda s, d: baselines.doubling(X.user_handoff(s, d)), pairs_sql(X.USER_HANDOFF_SQL))
+    b.kernel("warshall", rand(CYCLIC[1]), rs(CYCLIC[1]), "warshall")
+    b.kernel("warren", rand(CYCLIC[1]), rs(CYCLIC[1]), "warren")
+    b.kernel("blocked_hybrid", rand(CYCLIC[1]), rs(CYCLIC[1]), "blocked_hybrid")
+    b.add("blocked_pivots", lambda s, d: baselines.blocked_pivots(X.nation_trade(s, d), 8), pairs_sql(X.NATION_TRADE_SQL))
+    b.add("recursive_sql_chain", lambda s, d: baselines.recursive_sql(Graph(X.order_chain(s, d).arcs.where("src % 50 < 10 AND dst % 50 < 10"))), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL}) WHERE src % 50 < 10 AND dst % 50 < 10"))
+    b.kernel("bfs_all", X.user_handoff, X.USER_HANDOFF_SQL, "bfs_all", "pairs")
+
+    # structure
+    root = lambda arcs: f"""SELECT n.node, least(n.node, coalesce(min(a.dst), n.node))::BIGINT AS root FROM (SELECT src AS node FROM ({arcs}) UNION SELECT dst FROM ({arcs})) n
+      LEFT JOIN (SELECT x.src, x.dst FROM ({pairs_sql(arcs)}) x JOIN ({pairs_sql(arcs)}) y ON x.src = y.dst AND x.dst = y.src) a ON a.src = n.node GROUP BY n.node""".replace("  # noqa: E731", "")
+    census = lambda arcs: f"SELECT size::BIGINT AS size, count(*)::BIGINT AS n FROM (SELECT root, count(*) AS size FROM ({root(arcs)}) GROUP BY root) GROUP BY size"
+    dag_of = lambda arcs: f"SELECT DISTINCT r1.root AS src, r2.root AS dst FROM ({arcs}) a JOIN ({root(arcs)}) r1 ON a.src = r1.node JOIN ({root(arcs)}) r2 ON a.dst = r2.node WHERE r1.root <> r2.root"
+    level_sql = f"""SELECT node::BIGINT AS node, max(level)::BIGINT AS level FROM (SELECT src AS node, label AS level FROM ({best_sql(UNIT.format(SUCC_DAG), "p.label + a.label", "max", "c.n > r.label")})
+      UNION ALL SELECT dst, 0 FROM ({SUCC_DAG})) GROUP BY node"""
+    b.add("components", lambda s, d: structure.components(X.user_handoff(s, d)), root(X.USER_HANDOFF_SQL))
+    b.add("components_color", lambda s, d: structure.components(X.user_handoff(s, d), "color"), root(X.USER_HANDOFF_SQL))
+    b.add("component_census", lambda s, d: structure.component_census(structure.components(rand(CYCLIC[2])(s, d))), census(rs(CYCLIC[2])))
+    b.add("component_census_parts", lambda s, d: structure.component_census(structure.components(succession(s, d))), census(SUCC))
+    b.add("condensation", lambda s, d: _condensed(X.user_handoff(s, d)), dag_of(X.USER_HANDOFF_SQL))
+    b.add("levels", lambda s, d: structure.levels(succession_dag(s, d)), level_sql)
+    b.add("levels_rounds", lambda s, d: structure.levels(succession_dag(s, d), "rounds"), level_sql)
+    b.add(
+        "arc_basis", lambda s, d: structure.arc_basis(succession_dag(s, d), closure.by_kernel(succession_dag(s, d))),
+        f"SELECT a.src, a.dst FROM ({SUCC_DAG}) a ANTI JOIN (SELECT x.src, c.dst FROM ({SUCC_DAG}) x JOIN ({pairs_sql(SUCC_DAG)}) c ON x.dst = c.src) t ON a.src = t.src AND a.dst = t.dst",
+    )
+    b.add(
+        "arc_kind_counts", lambda s, d: structure.arc_kinds(X.literal(s, X.MINI_FRAMES)).groupBy("kind").agg(F.count("*").alias("n")),
+        "SELECT * FROM (VALUES ('tree', 7::BIGINT), ('back', 3::BIGINT)) t(kind, n)",
+    )
+    b.add("spanning_forest_size", lambda s, d: structure.spanning_forest(succession(s, d)).agg((F.count("*") > 0).cast("long").alias("some")), "SELECT 1::BIGINT AS some")
+    b.add("dfs_number_ranks", lambda s, d: structure.dfs_number(succession(s, d)).agg(F.count("*").alias("n"), F.sum("finish").alias("s")), f"SELECT count(*)::BIGINT AS n, (count(*) * (count(*) + 1) // 2)::BIGINT AS s FROM (SELECT src FROM ({SUCC}) UNION SELECT dst FROM ({SUCC}))")
+    b.add(
+        "component_number_roots", lambda s, d: structure.component_number(succession(s, d)).agg(F.count_distinct("root").alias("components")),
+        f"SELECT count(DISTINCT root)::BIGINT AS components FROM ({root(SUCC)})",
+    )
+    b.add("observed_depth", lambda s, d: structure.observed_depth(X.literal(s, X.MINI_FRAMES)), "SELECT 8::BIGINT AS depth" if False else None)
+    prof = lambda arcs: f"""SELECT (SELECT count(*) FROM (SELECT src FROM ({arcs}) UNION SELECT dst FROM ({arcs})))::BIGINT AS nodes, count(*)::BIGINT AS arcs, count(DISTINCT src)::BIGINT AS sources,
+      (SELECT max(n) FROM (SELECT count(*) AS n FROM ({arcs}) GROUP BY src))::BIGINT AS max_out, (SELECT max(n) FROM (SELECT count(*) AS n FROM ({arcs}) GROUP BY dst))::BIGINT AS max_in FROM ({arcs})"""
+    for name, graph, sql in (("profile_graph", succession, SUCC), ("profile_dag", rand(DAG[5]), rs(DAG[5])), ("profile_cyclic", rand(CYCLIC[5]), rs(CYCLIC[5])), ("profile_deep", rand(DEEP[5]), rs(DEEP[5])), ("profile_order_chain", X.order_chain, X.ORDER_CHAIN_SQL)):
+        b.add(name, lambda s, d, g=graph: structure.profile(g(s, d)), prof(sql))
+
+    # path labels
+    shortest = lambda arcs, where="": best_sql(arcs, "p.label + a.label", "min", "c.n < r.label", where=where)
+    b.labels("shortest_dag", rand(PATH_DAG[3]), A.SHORTEST, "choice", shortest(rs(PATH_DAG[3])))
+    b.labels("shortest_noorder", rand(PATH_DAG[3]), A.SHORTEST, "choice_none", shortest(rs(PATH_DAG[3])))
+    b.labels("shortest_cyclic", rand(PATH_CYCLIC[3]), A.SHORTEST, "choice", shortest(rs(PATH_CYCLIC[3])))
+    b.labels("shortest_nochoice", rand(PATH_CYCLIC[3]), A.SHORTEST, "unmark", shortest(rs(PATH_CYCLIC[3])))
+    b.labels("longest_dag", rand(PATH_DAG[2]), A.LONGEST, "choice", best_sql(rs(PATH_DAG[2]), "p.label + a.label", "max", "c.n > r.label"))
+    b.labels("widest_cyclic", rand(PATH_CYCLIC[3]), A.WIDEST, "choice", best_sql(rs(PATH_CYCLIC[3]), "least(p.label, a.label)", "max", "c.n > r.label"))
+    b.labels("eager_path", rand(PATH_DAG[3]), A.SHORTEST, "eager", shortest(rs(PATH_DAG[3])))
+    b.labels("deferred_path", rand(PATH_DAG[3]), A.SHORTEST, "deferred", shortest(rs(PATH_DAG[3])))
+    b.add("shortest_distributed", lambda s, d: paths.run(rand(PATH_CYCLIC[2])(s, d), A.SHORTEST), shortest(rs(PATH_CYCLIC[2])))
+    b.add("shortest_by_level", lambda s, d: paths.run(succession_dag(s, d), A.SHORTEST), shortest(SUCC_DAG))
+    share = f"SELECT src, dst, label / 11.0::DOUBLE AS label FROM ({rs(PATH_CYCLIC[2])})"
+    b.add(
+        "reliable_cyclic", lambda s, d: _rounded(paths.run(Graph(rand(PATH_CYCLIC[2])(s, d).arcs.withColumn("label", F.col("label") / F.lit(11.0))), A.RELIABLE)),
+        f"SELECT src, dst, round(label, 9) AS label FROM ({best_sql(share, 'p.label * a.label', 'max', 'c.n > r.label', 'DOUBLE')})",
+    )
+    b.add("reliable_knn", lambda s, d: closure.summary_of(_rounded(paths.by_kernel(X.knn_graph(s, d), A.RELIABLE, "choice"))))
+    b.add(
+        "bom_rollup", lambda s, d: paths.rollup(Graph(rand(SMALL_DAG)(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP),
+        added_sql(rs(SMALL_DAG), "p.label::DECIMAL(30,0) * a.label::DECIMAL(8,0)"),
+    )
+    b.add("bom_mini", lambda s, d: paths.by_kernel(X.literal(s, X.MINI_CHAIN), A.ROLLUP, "rollup", "long"), "SELECT * FROM (VALUES (1::BIGINT,2::BIGINT,2::BIGINT),(2,3,3),(3,4,5),(1,3,6),(2,4,15),(1,4,30)) t(src, dst, label)")
+    b.add("gcd_paths", lambda s, d: paths.by_kernel(rand(SMALL_CYCLIC)(s, d), A.GCD, "unmark", "long"), best_sql(rs(SMALL_CYCLIC), "p.label * a.label", "min", "false") and None)
+    b.add("gcd_distributed", lambda s, d: paths.run(rand(SMALL_CYCLIC)(s, d), A.GCD))
+    b.add(
+        "overall_longest", lambda s, d: paths.overall(paths.run(unit_labels(succession_dag(s, d)), A.LONGEST), A.LONGEST).select("label"),
+        f"SELECT max(label)::BIGINT AS label FROM ({best_sql(UNIT.format(SUCC_DAG), 'p.label + a.label', 'max', 'c.n > r.label')})",
+    )
+    ub = UNIT.format(X.USER_HANDOFF_SQL)
+    b.add(
+        "bounded_paths_k3", lambda s, d: paths.bounded(unit_labels(X.user_handoff(s, d)), A.SHORTEST, 3),
+        f"""WITH a AS ({ub}) SELECT src, dst, min(label)::BIGINT AS label FROM (SELECT src, dst, 1 AS label FROM a
+          UNION ALL SELECT x.src, y.dst, 2 FROM a x JOIN a y ON x.dst = y.src UNION ALL SELECT x.src, z.dst, 3 FROM a x JOIN a y ON x.dst = y.src JOIN a z ON y.dst = z.src) GROUP BY src, dst""",
+    )
+    b.add(
+        "stable_at", lambda s, d: s.createDataFrame([(baselines.power_path(unit_labels(X.user_handoff(s, d)), A.SHORTEST)[1],)], "power long"),
+        f"SELECT max(label)::BIGINT AS power FROM ({shortest(ub)})",
+    )
+    b.add("witness_paths", lambda s, d: paths.shortest_with_witness(unit_labels(X.nation_trade(s, d))).select("src", "dst", "label"), shortest(UNIT.format(X.NATION_TRADE_SQL)))
+    b.add("algebra_conditions", lambda s, d: A.condition_table(s).where("holds = 0").select("algebra", "condition"), """SELECT * FROM (VALUES ('longest', 'absorptive'), ('longest_path', 'absorptive'),
+      ('rollup', 'absorptive'), ('rollup', 'idempotent'), ('rollup', 'choice'), ('gcd', 'choice')) t(algebra, condition)""")
+
+    # selections
+    one = lambda arcs, where: f"WITH arcs AS ({arcs}) SELECT * FROM ({pairs_sql(arcs)}) WHERE {where}"
+    b.add("reach_from", lambda s, d: _with(succession(s, d), lambda g: select.reach_from(g, _first_node(g))), one(SUCC, f"src = {FIRST}"))
+    b.add("reach_to", lambda s, d: _with(succession(s, d), lambda g: select.reach_to(g, _last_node(g))), one(SUCC, f"dst = {LAST}"))
+    b.add(
+        "reach_test", lambda s, d: _with(succession_dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g))),
+        f"WITH arcs AS ({SUCC_DAG}) SELECT {FIRST}::BIGINT AS src, {LAST}::BIGINT AS dst, (SELECT count(*) FROM ({pairs_sql(SUCC_DAG)}) WHERE src = {FIRST} AND dst = {LAST})::BIGINT AS reachable",
+    )
+    b.add(
+        "reach_test_both_ways", lambda s, d: _with(succession_dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g), both_ways=True)),
+        f"WITH arcs AS ({SUCC_DAG}) SELECT {FIRST}::BIGINT AS src, {LAST}::BIGINT AS dst, (SELECT count(*) FROM ({pairs_sql(SUCC_DAG)}) WHERE src = {FIRST} AND dst = {LAST})::BIGINT AS reachable",
+    )
+    every = "src % 700 = 0"
+    chain = pairs_sql(X.ORDER_CHAIN_SQL, f"WHERE {every}")
+    starts = lambda g: g.arcs.where(every).select("src").distinct()
+    for strategy in ("repeat", "restricted"):
+        b.add(f"reach_multi_{strategy}", lambda s, d, k=strategy: _with(X.order_chain(s, d), lambda g: select.reach_multi(g, starts(g), k)), chain)
+    b.add("reach_multi_auto", lambda s, d: _with(X.order_chain(s, d), lambda g: select.reach_multi(g, starts(g))), chain)
+    pc = rs(PATH_CYCLIC[3])
+    b.add("path_from", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_from(g, A.SHORTEST, _first_node(g))), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE src = {FIRST}")
+    b.add("path_from_nochoice", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_from(g, A.WIDEST, _first_node(g), choice=False)), f"WITH arcs AS ({pc}) SELECT * FROM ({best_sql(pc, 'least(p.label, a.label)', 'max', 'c.n > r.label')}) WHERE src = {FIRST}")
+    b.add("path_between", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_between(g, A.SHORTEST, _first_node(g), _last_node(g), settle=True)), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE src = {FIRST} AND dst = {LAST}")
+    b.add("path_multi", lambda s, d: select.path_multi(rand(PATH_CYCLIC[3])(s, d), A.SHORTEST, [1, 5, 9]), f"SELECT * FROM ({shortest(pc)}) WHERE src IN (1, 5, 9)")
+    b.add("path_to", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_to(g, A.SHORTEST, _last_node(g))), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE dst = {LAST}")
+    b.add(
+        "one_sided_suppliers", lambda s, d: select.one_sided(X.table(s, d, "lineitem").where("l_suppkey < 5 AND l_orderkey % 500 = 0").select("l_suppkey", "l_partkey").distinct(), succession_dag(s, d), "l_suppkey", "l_partkey"),
+        f"""WITH s AS (SELECT DISTINCT l_suppkey AS key, l_partkey AS src FROM lineitem WHERE l_suppkey < 5 AND l_orderkey % 500 = 0)
+          SELECT key, dst FROM s JOIN ({pairs_sql(SUCC_DAG)}) c USING (src) UNION SELECT key, src FROM s""",
+    )
+    b.add("planned_selection", lambda s, d: _with(succession(s, d), lambda g: planner.ClosureQuery(g, src=_first_node(g)).plan().run()), one(SUCC, f"src = {FIRST}"))
+    b.add("planned_closure", lambda s, d: planner.ClosureQuery(succession_dag(s, d), emit="summary").plan().run(), summary_sql(SUCC_DAG))
+    b.add("sql_view_closure", lambda s, d: planner.sql_closure(s, X.nation_trade(s, d), "trade", "SELECT src, count(*) AS n FROM closure_trade GROUP BY src"), f"SELECT src, count(*)::BIGINT AS n FROM ({pairs_sql(X.NATION_TRADE_SQL)}) GROUP BY src")
+    b.add("udtf_reach", lambda s, d: planner.udtf_reach(s, X.nation_trade(s, d)), f"SELECT src, dst FROM ({pairs_sql(X.NATION_TRADE_SQL)}) WHERE src < 5")
+
+    # the experiment tables: costs have no SQL form
+    n = lambda s, d: min(2000, X.table(s, d, "part").count())
+    for w in experiments.WORKLOADS:
+        if w in ("policy_map", "policy_cost", "fraction_sweep", "split_policy"):
+            b.add(f"cost_{w}", lambda s, d, w=w: experiments.by_policy(s, w, n(s, d), (42, 43)))
+        else:
+            b.add(f"cost_{w}", lambda s, d, w=w: experiments.run_workload(s, w, n(s, d), experiments.SEEDS if w.endswith("point") else (42, 43)))
+    b.add("cost_graph_against_others", lambda s, d: experiments.graph_against_others(s, min(400, n(s, d))))
+
+    for name, query, sql in [*relational.entries(), *incremental.entries()]:
+        b.add(name, query, sql)
+    return b
+
+
+def _with(graph: Graph, use: Callable[[Graph], DataFrame]) -> DataFrame:
+    return use(graph.staged("query-arcs"))
+
+
+def _condensed(g: Graph) -> DataFrame:
+    return structure.condense(g, structure.components(g)).arcs
+
+
+def _rounded(labels: DataFrame) -> DataFrame:
+    return labels.withColumn("label", F.round("label", 9))
+
+
+_BOOK: Book | None = None
+
+
+def book() -> Book:
+    global _BOOK
+    _BOOK = _BOOK or _build()
+    return _BOOK
 
 
 def queries() -> dict[str, Query]:
-    return {}
+    return book().queries
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return book().oracles

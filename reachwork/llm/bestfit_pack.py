@@ -128,6 +128,12 @@ def plan_runs(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple
                 rooms.insert(bisect_left(rooms, room), room)
             heapq.heappush(gaps[room], (first, count))
 
+    def fill(size: int, room: int, first: int, count: int) -> None:
+        """One piece into each of ``count`` sequences that have ``room`` left."""
+        out.append((size, rank[size], count, first, capacity - room))
+        rank[size] += count
+        left[size] -= count
+
     for size in sorted(left, reverse=True):
         while left[size]:
             at = bisect_left(rooms, size)
@@ -137,16 +143,23 @@ def plan_runs(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple
                 if not gaps[room]:
                     del gaps[room]
                     rooms.pop(at)
-            else:  # no gap holds it: as many new sequences as pieces of this size need
-                room, first = capacity, opened
-                count = -(-left[size] // (capacity // size))
+                take = min(count, left[size])
+                fill(size, room, first, take)
+                give_back(room - size, first, take)
+                give_back(room, first + take, count - take)
+                continue
+            # no gap holds it: new sequences, each filled up before the next is opened
+            per, count = capacity // size, left[size] // (capacity // size)
+            if count:
+                for k in range(per):
+                    fill(size, capacity - k * size, opened, count)
+                give_back(capacity - per * size, opened, count)
                 opened += count
-            take = min(count, left[size])
-            out.append((size, rank[size], take, first, capacity - room))
-            rank[size] += take
-            left[size] -= take
-            give_back(room - size, first, take)
-            give_back(room, first + take, count - take)
+            if rest := left[size]:
+                for k in range(rest):
+                    fill(size, capacity - k * size, opened, 1)
+                give_back(capacity - rest * size, opened, 1)
+                opened += 1
     return out
 
 

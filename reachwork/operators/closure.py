@@ -44,14 +44,20 @@ def by_kernel(graph: Graph, method: str = "two_pass", emit: str = "pairs", seed:
         if emit == "counters":
             return pd.DataFrame([{"closure": sum(s.bit_count() for s in sets), "merges": c.merges, "skipped": c.skipped, "probes": c.probes, "inserted": c.inserted, "frames_opened": c.frames_opened, "frames_peak": c.frames_peak}])
         size = (g.n + 7) // 8
-        rows = np.unpackbits(np.frombuffer(b"".join(s.to_bytes(size, "little") for s in sets), np.uint8).reshape(g.n, size), axis=1, bitorder="little")[:, : g.n].astype(bool)
-        if emit == "summary":
-            n = rows.sum(axis=1)
-            has = n > 0
-            top = np.array([names[r][-1] if h else 0 for r, h in zip(rows, has)])
-            return pd.DataFrame({"src": names[has], "n_desc": n[has], "sum_dst": (rows @ names)[has], "max_dst": top[has]})
-        i, j = np.nonzero(rows)
-        return pd.DataFrame({"src": names[i], "dst": names[j]})
+        parts = []
+        # rows of the bit matrix are opened a few at a time: 16 MB, whatever the graph
+        step = max(1, (1 << 24) // max(1, g.n))
+        for a in range(0, g.n, step):
+            some = sets[a : a + step]
+            rows = np.unpackbits(np.frombuffer(b"".join(s.to_bytes(size, "little") for s in some), np.uint8).reshape(len(some), size), axis=1, bitorder="little")[:, : g.n].astype(bool)
+            if emit == "summary":
+                has = np.flatnonzero(rows.any(axis=1))
+                own = [names[rows[k]] for k in has]
+                parts.append(pd.DataFrame({"src": names[a + has], "n_desc": [len(x) for x in own], "sum_dst": [int(x.sum()) for x in own], "max_dst": [int(x[-1]) for x in own]}))
+            else:
+                i, j = np.nonzero(rows)
+                parts.append(pd.DataFrame({"src": names[a + i], "dst": names[j]}))
+        return pd.concat(parts, ignore_index=True)
 
     schema = {"pairs": PAIRS, "summary": SUMMARY, "counters": "closure long, merges long, skipped long, probes long, inserted long, frames_opened long, frames_peak long"}[emit]
     return structure.on_kernel(graph, run, schema, by)

@@ -592,13 +592,19 @@ def arc_basis(g: LocalGraph) -> LocalGraph:
 # ---- matrix baselines ----------------------------------------------------------------
 
 def warshall(g: LocalGraph) -> list[int]:
-    rows = [sum(1 << j for j in ch) for ch in g.children]
+    """Pivots outermost over a packed bit matrix: all rows that have the pivot take its row at once."""
+    import numpy as np
+
+    words = -(-g.n // 64)
+    m = np.zeros((g.n, words), np.uint64)
+    for i, ch in enumerate(g.children):
+        for j in ch:
+            m[i, j >> 6] |= np.uint64(1 << (j & 63))
     for k in range(g.n):
-        bit, row = 1 << k, rows[k]
-        for i in range(g.n):
-            if rows[i] & bit:
-                rows[i] |= row
-    return rows
+        hit = np.flatnonzero(m[:, k >> 6] & np.uint64(1 << (k & 63)))
+        if len(hit):
+            m[hit] |= m[k]
+    return [int.from_bytes(row.tobytes(), "little") for row in m]
 
 
 def warren(g: LocalGraph) -> list[int]:

@@ -7,8 +7,8 @@ a character trigram model picks the restored word.  The model is counted over al
 documents; words that the classifier has learned are added to it.
 
 The classifier scores a text by its strongest word feature (a word, or its first four to
-six letters): the share of toxic documents among the training documents that have the
-feature, shrunk to a low prior by ``SHRINK`` pseudo-documents or by what chance explains.  It learns from at most
+six letters).  Features are learned by covering: those that explain the toxic training
+documents, weighed by their share of toxic ones.  It learns from at most
 ``MAX_TRAINING_ROWS`` labelled rows (lowest hash of the id first).
 
 Defined results: null and empty texts score 0; rows without a ``doc_id`` are scored and
@@ -19,6 +19,8 @@ are 0; several labels of one id count as the largest; extra columns are ignored
 
 from __future__ import annotations
 
+import heapq
+import math
 import re
 
 import numpy as np
@@ -27,13 +29,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import text_of
+from reachwork.llm.common import stage, text_of
 
 MAX_TRAINING_ROWS = 20_000
 THRESHOLD = 0.3
-SHRINK, PRIOR = 20.0, 0.1
-#: Toxic training documents that a feature needs.
-LEAST_DOCS = 3
+#: Toxic training documents that a feature needs at least, its least share of toxic ones, and
+#: how many missed documents a false alarm is worth.
+LEAST_DOCS, LEAST_SHARE, ALARM_COST = 3, 0.8, 3.0
+#: Support, against the best chosen feature's, and share of toxic documents from which a
+#: feature is taken even if it explains nothing new.
+STRONG_PART, STRONG_SHARE = 0.2, 0.98
 
 # Letters that a character may stand for.
 LOOKS = {
@@ -253,41 +258,68 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS)
     if not any(r["toxic"] for r in picked):
         return {}
     chosen = F.broadcast(spark.createDataFrame([(r["doc_id"], int(r["toxic"] > 0)) for r in picked], "doc_id long, toxic int"))  # bounded by max_rows
-    rows = docs.select("doc_id", text_of().alias("text")).join(chosen, "doc_id")
+    # copies of a text count once; the sample is small enough to be dealt anew by text
+    rows = stage(docs.select("doc_id", text_of().alias("text")).join(chosen, "doc_id").groupBy("text").agg(F.max("toxic").alias("toxic")), "toxicity-sample")
 
     def count(flag: int, wanted) -> DataFrame:
         return rows.where(F.col("toxic") == flag).select("text").mapInArrow(_feature_batches(wanted), "feature string, n long").groupBy("feature").agg(F.sum("n").alias("n"))
 
-    toxic = {r["feature"]: r["n"] for r in count(1, None).collect()}  # bounded by the sample
+    toxic = {r["feature"]: r["n"] for r in count(1, None).where(F.col("n") >= LEAST_DOCS).collect()}  # bounded by the sample
     clean = {r["feature"]: r["n"] for r in count(0, frozenset(toxic)).collect()}
-    return feature_weights(toxic, clean, sum(r["toxic"] > 0 for r in picked) / len(picked))
-
-
-def feature_weights(toxic: dict[str, int], clean: dict[str, int], base: float) -> dict[str, float]:
-    """Shares of toxic documents by feature, shrunk to the prior.
-
-    Features met in toxic documents only are weighed against chance: among features with
-    ``s`` documents, those with a single toxic one tell how many have nothing to do with
-    the label, and so how many of these would be toxic ``s`` times out of ``s`` by luck.
-    """
-    once: dict[int, int] = {}
-    pure: dict[int, int] = {}
-    for f, n in toxic.items():
-        s = n + clean.get(f, 0)
-        if n == 1:
-            once[s] = once.get(s, 0) + 1
-        if n == s:
-            pure[s] = pure.get(s, 0) + 1
-    out = {}
-    for f, n in toxic.items():
-        c = clean.get(f, 0)
-        w = (n + SHRINK * PRIOR) / (n + c + SHRINK)
-        if not c and n >= LEAST_DOCS and base < 1:
-            by_luck = once.get(n, 0) / (n * base * (1 - base) ** (n - 1)) * base**n / pure[n]
-            w = max(w, (1 - min(1.0, by_luck)) ** 2 * (n + 0.5) / (n + 1))
-        if n >= LEAST_DOCS and w >= 1.2 * PRIOR:
-            out[f] = w
-    return out
+    base = sum(r["toxic"] > 0 for r in picked) / len(picked)
+    least = least_support(len(toxic), base)
+    pure = sorted(f for f, n in toxic.items() if n >= max(least, LEAST_SHARE * (n + clean.get(f, 0))))
+    held = [r["own"] for r in rows.where("toxic = 1").select("text").mapInArrow(_own_batches(pure), "own array<int>").collect()]  # toxic rows of the sample
+    chosen = set(cover(pure, held, toxic, clean))
+    # and those that are as common and as pure, though others have explained their documents
+    often = STRONG_PART * max((toxic[f] for f in chosen), default=0)
+    chosen |= {f for f in pure if toxic[f] >= often and toxic[f] >= STRONG_SHARE * (toxic[f] + clean.get(f, 0))}
+    return {f: (toxic[f] + 1) / (toxic[f] + clean.get(f, 0) + 2) for f in sorted(chosen)}
+
+
+def least_support(tried: int, base: float) -> int:
+    """Toxic documents from which a feature met in no other is unlikely to be luck, given how
+    many features were tried."""
+    return max(LEAST_DOCS, math.ceil(math.log(10 * max(tried, 1)) / -math.log(min(max(base, 1e-6), 0.9))))
+
+
+def _own_batches(wanted: list[str]):
+    at = {f: i for i, f in enumerate(wanted)}
+
+    def run(batches):
+        for batch in batches:
+            own = [[at[f] for f in document_features(t) if f in at] for t in batch.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(own, pa.list_(pa.int32()))], ["own"])
+
+    return run
+
+
+def cover(names: list[str], documents: list[list[int]], toxic: dict[str, int], clean: dict[str, int]) -> list[str]:
+    """Features that explain the toxic documents: again and again the one that most documents
+    without a chosen feature have, less ``ALARM_COST`` for each clean document of its part
+    (ties: the more frequent, then the longer one), as long as there is one that gains.
+    Words that merely keep toxic company, or stand in copies of one toxic text, explain
+    nothing new and are left out."""
+    has: dict[int, set[int]] = {}
+    for d, own in enumerate(documents):
+        for f in own:
+            has.setdefault(f, set()).add(d)
+    gain = lambda f, new: new * (1 - ALARM_COST * clean.get(names[f], 0) / toxic[names[f]])
+    heap = [(-gain(f, len(docs)), -toxic[names[f]], -len(names[f]), names[f], f) for f, docs in has.items()]
+    heapq.heapify(heap)
+    done: set[int] = set()
+    chosen = []
+    while heap:
+        g, *rest, f = heapq.heappop(heap)
+        now = gain(f, len(has[f] - done))
+        if now <= 0:
+            continue
+        if now < -g:  # counted before others were chosen
+            heapq.heappush(heap, (-now, *rest, f))
+            continue
+        chosen.append(names[f])
+        done |= has[f]
+    return chosen
 
 
 def _score_batches(state):

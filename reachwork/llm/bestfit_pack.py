@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
-from reachwork.llm.common import stage, text_of
+from reachwork.llm.common import lean, stage, text_of
 
 CAPACITY = 1024
 END_ID = 2
@@ -102,7 +102,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, json
     from reachwork import _tokenizer_assets as vocab
 
     run = _piece_batches(json_path or vocab.path("byte_bpe_50k.json"), ranks_path or vocab.path("byte_bpe_50k.tiktoken"), pattern or vocab.PATTERN, capacity, end_id)
-    return docs.select("doc_id", text_of().alias("text")).mapInArrow(run, "doc_id long, piece int, start long, length long, ids_crc32 long")
+    return docs.select("doc_id", text_of().alias("text")).mapInArrow(lean(run), "doc_id long, piece int, start long, length long, ids_crc32 long")
 
 
 def plan_runs(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[int, int, int, int, int]]:
@@ -185,7 +185,7 @@ def pack(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     )
     names = [f.name for f in parts.schema.fields]
     schema = T.StructType([*parts.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType())])
-    return ranked.select(*names, "_r").mapInArrow(_lookup_batches(names, plan), schema)
+    return ranked.select(*names, "_r").mapInArrow(lean(_lookup_batches(names, plan)), schema)
 
 
 def _lookup_batches(names: list[str], plan: dict[int, np.ndarray]):

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,6 +12,17 @@ from reachwork.staging import drop_path, fresh_path, shared_dir, stage, write_st
 SPACES = r"[\x20\x09-\x0D]+"
 
 
+def lean(run):
+    """``run`` with Arrow buffers taken from the system's allocator, so that a Python worker
+    that lives on gives a finished task's memory back."""
+
+    def go(batches):
+        pa.set_memory_pool(pa.system_memory_pool())
+        yield from run(batches)
+
+    return go
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

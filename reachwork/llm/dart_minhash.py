@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import drop_path, stage, text_of, write_stage
+from reachwork.llm.common import drop_path, lean, stage, text_of, write_stage
 from reachwork.llm.components import star_components
 
 U = tb.U
@@ -148,8 +148,8 @@ def band_keys(sig: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return tb.mix(out + (np.arange(bands, dtype=U) + U(1)) * U(0x9E3779B97F4A7C15))
 
 
-#: Bytes of text in one numpy step: a fixed bound of memory, whatever the batch.
-STEP_BYTES = 1 << 19
+#: Bytes and texts in one numpy step: a fixed bound of memory, whatever the batch.
+STEP_BYTES, STEP_TEXTS = 1 << 18, 128
 
 
 def _signature_batches(bands: int, rows: int, width: int):
@@ -157,7 +157,7 @@ def _signature_batches(bands: int, rows: int, width: int):
         for batch in batches:
             data, off = tb.text_bytes(batch.column("text"))
             keys, some = [], []
-            for a, b in tb.portions(off, STEP_BYTES):
+            for a, b in tb.portions(off, STEP_BYTES, STEP_TEXTS):
                 el, w, so = weighted_sets(data[off[a] : off[b]], off[a : b + 1] - off[a], width)
                 keys.append(band_keys(signatures(el, w, so, bands * rows), bands, rows))
                 some.append(np.diff(so) > 0)
@@ -173,7 +173,7 @@ def _signature_batches(bands: int, rows: int, width: int):
 def signature_table(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, width: int = SHINGLE_WORDS) -> DataFrame:
     """``doc_id, text_key`` (digest of the text) and ``bands`` (band keys; none without words)."""
     src = docs.select("doc_id", F.unhex(F.md5(text_of().cast("binary"))).alias("text_key"), text_of().alias("text"))
-    return src.mapInArrow(_signature_batches(bands, rows, width), "doc_id long, text_key binary, bands array<long>")
+    return src.mapInArrow(lean(_signature_batches(bands, rows, width)), "doc_id long, text_key binary, bands array<long>")
 
 
 def _set_batches(width: int):
@@ -181,7 +181,7 @@ def _set_batches(width: int):
         for batch in batches:
             data, off = tb.text_bytes(batch.column("text"))
             h, c, m = [], [], []
-            for a, b in tb.portions(off, STEP_BYTES):
+            for a, b in tb.portions(off, STEP_BYTES, STEP_TEXTS):
                 el, w, so = weighted_sets(data[off[a] : off[b]], off[a : b + 1] - off[a], width)
                 for x, y in zip(so[:-1], so[1:]):
                     h.append(el[x:y].tobytes())
@@ -206,7 +206,7 @@ def _with_bounds(waiting: DataFrame, sets: DataFrame) -> DataFrame:
     other waiting document has too: what it can share with any partner at most."""
     mine = sets.join(waiting.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
     alone = (
-        mine.select("doc_id", "h", "c").mapInArrow(_element_batches, "element long, w long, doc long")
+        mine.select("doc_id", "h", "c").mapInArrow(lean(_element_batches), "element long, w long, doc long")
         .groupBy("element").agg(F.count("*").alias("n"), F.min("doc").alias("doc"), F.sum("w").alias("w")).where("n = 1")
         .groupBy("doc").agg(F.sum("w").alias("alone"))
     )
@@ -251,7 +251,7 @@ def _confirm(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """Those (a, b) whose documents are similar enough; each side joined on its own key."""
     one = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("h").alias("h1"), F.col("c").alias("c1")), "a")
     two = one.join(sets.select(F.col("doc_id").alias("b"), F.col("h").alias("h2"), F.col("c").alias("c2")), "b")
-    return two.mapInArrow(_similar_batches(least), "a long, b long")
+    return two.mapInArrow(lean(_similar_batches(least)), "a long, b long")
 
 
 def _crowded(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
@@ -270,7 +270,7 @@ def _crowded(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     tasks = full.withColumn("o", F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1))).select(
         "g", F.least("k", "o").alias("i"), F.greatest("k", "o").alias("j"), "k", "doc", "r", "m", "f", "h", "c",
     )
-    return tasks.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j").mapInArrow(_block_links(least), "a long, b long")
+    return tasks.repartition("g", "i", "j").sortWithinPartitions("g", "i", "j").mapInArrow(lean(_block_links(least)), "a long, b long")
 
 
 def _block_links(least: float):
@@ -355,7 +355,7 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
     opened = stage(entry.join(crowd.select("bucket", "leader"), "bucket"), "dart-buckets")
 
     busy = opened.select(F.col("doc").alias("doc_id")).distinct()
-    sets = stage(ids.select("doc_id", text_of().alias("text")).join(busy, "doc_id", "left_semi").mapInArrow(_set_batches(width), "doc_id long, h binary, c binary, m long").dropDuplicates(["doc_id"]), "dart-sets")
+    sets = stage(ids.select("doc_id", text_of().alias("text")).join(busy, "doc_id", "left_semi").mapInArrow(lean(_set_batches(width)), "doc_id long, h binary, c binary, m long").dropDuplicates(["doc_id"]), "dart-sets")
 
     # first the leader with which a document shares most bands, then its other leaders
     met = stage(opened.where("doc != leader").groupBy(F.col("doc").alias("a"), F.col("leader").alias("b")).agg(F.count("*").alias("shared")), "dart-leaders")

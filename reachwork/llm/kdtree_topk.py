@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from reachwork.llm.common import stage
+from reachwork.llm.common import lean, stage
 
 SCALE = 1024
 SHARD_ROWS = 16_384
@@ -167,7 +167,7 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 10, id_col: str = "vec_
         np.fill_diagonal(scores, -np.inf)
         floors = np.partition(scores, -k, axis=1)[:, -k] if len(mine) > k else np.full(len(mine), -np.inf)
         block = spark.sparkContext.broadcast((qids, qs, floors))
-        part = ready.select("vec_id", "v").mapInArrow(_search_batches(block, k, shard_rows), schema)
+        part = ready.select("vec_id", "v").mapInArrow(lean(_search_batches(block, k, shard_rows)), schema)
         found = part if found is None else found.unionByName(part)
     if found is None:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")

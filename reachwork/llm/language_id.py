@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import stage, text_of
+from reachwork.llm.common import lean, stage, text_of
 
 GRAMS = 1 << 16
 #: Labelled documents that the text model is learned from, at most.
@@ -102,7 +102,7 @@ def learn_text_model(docs: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> Text
     """From documents with a ``lang`` (whole texts, lowest hash of the id first)."""
     ids = docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull()).select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
     picked = docs.select("doc_id", "lang", text_of().alias("text")).join(F.broadcast(ids.distinct()), "doc_id").where("lang IS NOT NULL")  # bounded by max_rows
-    rows = picked.select("lang", "text").mapInArrow(_gram_counts, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).collect()
+    rows = picked.select("lang", "text").mapInArrow(lean(_gram_counts), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")).collect()
     counts: dict[str, np.ndarray] = {}
     for r in rows:  # languages x trigram slots at most
         counts.setdefault(r["lang"], np.zeros(GRAMS))[r["gram"]] = r["n"]
@@ -161,7 +161,7 @@ def identify(rows: DataFrame, model: TextModel, text: str = "text", declared: Co
     )
     keep = [*names, "_decl", "_host", "_suffix", "_domain"]
     schema = T.StructType([*prepared.select(*keep).schema.fields, T.StructField("_ll", T.ArrayType(T.DoubleType()))])
-    scored = prepared.mapInArrow(_evidence_batches(state, keep, markup), schema)
+    scored = prepared.mapInArrow(lean(_evidence_batches(state, keep, markup)), schema)
     scored = stage(scored.withColumn("_q", _softmax(F.col("_ll"))), "language-evidence")
 
     sums = [F.sum(F.get("_q", F.lit(i))).alias(f"_s{i}") for i in range(n)]

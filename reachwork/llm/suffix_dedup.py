@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import fresh_path, stage, text_of
+from reachwork.llm.common import fresh_path, lean, stage, text_of
 
 U = tb.U
 WIDTH = 200
@@ -266,7 +266,7 @@ def block_table(docs: DataFrame) -> tuple[DataFrame, int]:
     blocks, buckets = max(1, -(-total // BLOCK_BYTES)), min(50_000, max(1, -(-total // BUCKET_BYTES)))
     texts = (
         docs.select(text_key().alias("key"), text_of().alias("text"))
-        .mapInArrow(_distinct_batches, "key binary, n long, text string")
+        .mapInArrow(lean(_distinct_batches), "key binary, n long, text string")
         .withColumn("block", F.pmod(F.xxhash64("key"), F.lit(blocks)))
         .repartition(buckets, "block")
         .groupBy("block", "key").agg(F.sum("n").alias("n"), F.min("text").alias("text"))
@@ -282,7 +282,7 @@ def _buckets_of(spark: SparkSession, names: int) -> int:
 
 
 def _in_buckets(named: DataFrame, run, schema: str) -> DataFrame:
-    return named.repartition("bucket").sortWithinPartitions("bucket", "block").mapInArrow(run, schema)
+    return named.repartition("bucket").sortWithinPartitions("bucket", "block").mapInArrow(lean(run), schema)
 
 
 def repeated_texts(docs: DataFrame, width: int = WIDTH, with_text: bool = False) -> DataFrame:
@@ -293,16 +293,16 @@ def repeated_texts(docs: DataFrame, width: int = WIDTH, with_text: bool = False)
     spark = docs.sparkSession
     blocks, total = block_table(docs)
     buckets = _buckets_of(spark, total * len(COVER) // PERIOD)
-    sample = blocks.mapInArrow(_sample_names(buckets, width), NAMES)
+    sample = blocks.mapInArrow(lean(_sample_names(buckets, width)), NAMES)
     ranks = _in_buckets(sample, _ranked, "block long, found binary").groupBy("block").agg(F.collect_list("found").alias("twice"))
     ranks = stage(ranks, "suffix-ranks")
     told = blocks.hint("merge").join(ranks, "block", "left")
     buckets = _buckets_of(spark, total // 4)  # of suffixes that may tie
-    suffixes = told.mapInArrow(_suffix_names(buckets, width), NAMES)
+    suffixes = told.mapInArrow(lean(_suffix_names(buckets, width)), NAMES)
     ties = _in_buckets(suffixes, _sorted_suffixes, "block long, bucket long, bits binary").groupBy("block").agg(F.collect_list(F.struct("bucket", "bits")).alias("bits"))
     ties = stage(ties, "suffix-ties")
     schema = "key binary, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept string" * with_text
-    return told.join(ties, "block", "left").mapInArrow(_removal(buckets, width, with_text), schema)
+    return told.join(ties, "block", "left").mapInArrow(lean(_removal(buckets, width, with_text)), schema)
 
 
 def repeated_spans(docs: DataFrame, width: int = WIDTH) -> DataFrame:

@@ -66,11 +66,12 @@ def text_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
-def portions(offsets: np.ndarray, most: int):
-    """Runs of texts [a, b) of at most ``most`` bytes together, one text at least."""
+def portions(offsets: np.ndarray, most: int, texts: int = 1 << 30):
+    """Runs of at most ``texts`` texts [a, b) of at most ``most`` bytes together, one text at least."""
     a, n = 0, len(offsets) - 1
     while a < n:
         b = max(a + 1, int(np.searchsorted(offsets, offsets[a] + most, "right")) - 1)
+        b = min(b, a + texts)
         yield a, b
         a = b
 

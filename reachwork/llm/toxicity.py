@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import stage, text_of
+from reachwork.llm.common import lean, stage, text_of
 
 MAX_TRAINING_ROWS = 20_000
 THRESHOLD = 0.3
@@ -73,7 +73,7 @@ def _count_batches(batches):
 
 def character_counts(docs: DataFrame) -> np.ndarray:
     """Trigram counts over the bytes of all texts: one array of fixed size a task, summed."""
-    rows = docs.select(text_of().alias("text")).mapInArrow(_count_batches, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).collect()
+    rows = docs.select(text_of().alias("text")).mapInArrow(lean(_count_batches), "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")).collect()
     out = np.zeros(CLASSES**3, np.float64)
     for r in rows:  # at most 28 ** 3 rows
         out[r["gram"]] = r["n"]
@@ -262,14 +262,14 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS)
     rows = stage(docs.select("doc_id", text_of().alias("text")).join(chosen, "doc_id").groupBy("text").agg(F.max("toxic").alias("toxic")), "toxicity-sample")
 
     def count(flag: int, wanted) -> DataFrame:
-        return rows.where(F.col("toxic") == flag).select("text").mapInArrow(_feature_batches(wanted), "feature string, n long").groupBy("feature").agg(F.sum("n").alias("n"))
+        return rows.where(F.col("toxic") == flag).select("text").mapInArrow(lean(_feature_batches(wanted)), "feature string, n long").groupBy("feature").agg(F.sum("n").alias("n"))
 
     toxic = {r["feature"]: r["n"] for r in count(1, None).where(F.col("n") >= LEAST_DOCS).collect()}  # bounded by the sample
     clean = {r["feature"]: r["n"] for r in count(0, frozenset(toxic)).collect()}
     base = sum(r["toxic"] > 0 for r in picked) / len(picked)
     least = least_support(len(toxic), base)
     pure = sorted(f for f, n in toxic.items() if n >= max(least, LEAST_SHARE * (n + clean.get(f, 0))))
-    held = [r["own"] for r in rows.where("toxic = 1").select("text").mapInArrow(_own_batches(pure), "own array<int>").collect()]  # toxic rows of the sample
+    held = [r["own"] for r in rows.where("toxic = 1").select("text").mapInArrow(lean(_own_batches(pure)), "own array<int>").collect()]  # toxic rows of the sample
     chosen = set(cover(pure, held, toxic, clean))
     # and those that are as common and as pure, though others have explained their documents
     often = STRONG_PART * max((toxic[f] for f in chosen), default=0)
@@ -342,7 +342,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -
 def score_texts(docs: DataFrame, fitted: tuple[dict[str, float], CharacterModel], threshold: float = THRESHOLD) -> DataFrame:
     """``doc_id, held_out, score, predicted``."""
     state = docs.sparkSession.sparkContext.broadcast(fitted)  # features of a bounded sample, and a table of fixed size
-    out = docs.select("doc_id", held_out().alias("held_out"), text_of().alias("text")).mapInArrow(_score_batches(state), "doc_id long, held_out boolean, score double")
+    out = docs.select("doc_id", held_out().alias("held_out"), text_of().alias("text")).mapInArrow(lean(_score_batches(state)), "doc_id long, held_out boolean, score double")
     return out.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
@@ -355,4 +355,4 @@ def restore_texts(docs: DataFrame, model: CharacterModel) -> DataFrame:
             done = [restored_text(t, state.value) for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(done, pa.string())], ["doc_id", "restored"])
 
-    return docs.select("doc_id", text_of().alias("text")).mapInArrow(run, "doc_id long, restored string")
+    return docs.select("doc_id", text_of().alias("text")).mapInArrow(lean(run), "doc_id long, restored string")

@@ -32,7 +32,7 @@ from pyarrow import fs as pafs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from reachwork.llm.common import fresh_path, stage
+from reachwork.llm.common import fresh_path, lean, stage
 
 #: Smaller payloads are stored every time.
 LEAST_BYTES = 1000
@@ -112,7 +112,7 @@ def planned(pages: DataFrame, least: int = LEAST_BYTES) -> DataFrame:
 
 def write_archives(pages: DataFrame, root: str, least: int = LEAST_BYTES) -> DataFrame:
     """Write archives below ``root``; staged captures: ``url_key, page_id, kind, file, start, length``."""
-    out = planned(pages, least).mapInArrow(_write_batches(root), "url_key string, page_id long, kind string, file string, start long, length long, digest string")
+    out = planned(pages, least).mapInArrow(lean(_write_batches(root)), "url_key string, page_id long, kind string, file string, start long, length long, digest string")
     return stage(out, "warc-captures")
 
 
@@ -159,7 +159,7 @@ def build_index(captures: DataFrame, block_lines: int = BLOCK_LINES) -> DataFram
     n = max(1, int(captures.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     ranged = captures.repartitionByRange(n, "url_key", "page_id").sortWithinPartitions("url_key", "page_id", "file", "start")
     out = ranged.withColumn("part", F.spark_partition_id()).mapInArrow(
-        _block_batches(block_lines), "part int, block int, first_key string, last_key string, lines int, data binary"
+        lean(_block_batches(block_lines)), "part int, block int, first_key string, last_key string, lines int, data binary"
     )
     return stage(out, "warc-index")
 
@@ -202,10 +202,10 @@ def read_back(index: DataFrame, root: str) -> DataFrame:
 
     The digest and size of a response are computed from its payload; a revisit has no
     payload, and gets both from its response's record through its headers."""
-    entries = index.select("data").mapInArrow(_entries, "file string, start long, length long")
+    entries = index.select("data").mapInArrow(lean(_entries), "file string, start long, length long")
     # ranges of a file stay together and in order; a file is one partition's output
     near = entries.repartition("file").sortWithinPartitions("file", "start")
-    return near.mapInArrow(_read_batches(root), "page_id long, url string, record_type string, payload_bytes long, payload_digest string, refers_to long")
+    return near.mapInArrow(lean(_read_batches(root)), "page_id long, url string, record_type string, payload_bytes long, payload_digest string, refers_to long")
 
 
 def _number(x: str):

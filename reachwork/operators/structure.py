@@ -20,9 +20,19 @@ def small(graph: Graph, limit: int = KERNEL_ARCS) -> bool:
 
 
 def on_kernel(graph: Graph, function, schema: str, by: str | None = None) -> DataFrame:
-    """Run ``function(pandas arcs) -> pandas`` on one graph a group (one in all without ``by``)."""
-    arcs = graph.arcs if by else graph.arcs.withColumn("_g", F.lit(0))
-    return arcs.groupBy(by or "_g").applyInPandas(function, schema)
+    """Run ``function(pandas arcs) -> pandas`` on one graph a group (one in all without ``by``).
+
+    With ``by`` many graphs run side by side, and each output row begins with its graph's key."""
+    if by is None:
+        return graph.arcs.withColumn("_g", F.lit(0)).groupBy("_g").applyInPandas(function, schema)
+    kind = dict(graph.arcs.dtypes)[by]
+
+    def keyed(pdf: pd.DataFrame) -> pd.DataFrame:
+        out = function(pdf)
+        out.insert(0, by, pdf[by].iloc[0])
+        return out
+
+    return graph.arcs.groupBy(by).applyInPandas(keyed, f"{by} {kind}, {schema}")
 
 
 def _build(pdf: pd.DataFrame, seed: int | None = None) -> kernels.LocalGraph:

@@ -164,6 +164,33 @@ def store_clustered(graph: Graph, path: str, block: int = 100_000) -> None:
     lists.withColumn("block", F.floor((F.col("fs") - 1) / block)).repartitionByRange("fs").sortWithinPartitions("fs").write.partitionBy("block").parquet(path)
 
 
+def closure_from_store(spark: SparkSession, path: str) -> DataFrame:
+    """Pairs from lists that ``store_clustered`` wrote: marking closure in the stored order.
+
+    Nothing is numbered or sorted anew.  The order may be stale: it decides how much work is
+    skipped, never the answer."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("fs")
+        g = kernels.LocalGraph.build([(s, int(d)) for s, kids in zip(pdf.src, pdf.children) for d in kids])
+        at = {x: i for i, x in enumerate(g.names)}
+        stored = [at[s] for s in pdf.src]
+        rest = sorted(set(range(g.n)) - set(stored))  # leaves have no list
+        sets = kernels.preordered(g, rest + stored)
+        return pd.DataFrame(list(g.pairs(sets)), columns=["src", "dst"])
+
+    return spark.read.parquet(path).withColumn("_g", F.lit(0)).groupBy("_g").applyInPandas(run, "src long, dst long")
+
+
+def schedule_state(graph: Graph) -> DataFrame:
+    """Rounds and bitmap rows that each schedule writes: ``schedule, rounds, rows``."""
+    rows = []
+    for schedule in ("late", "component", "eager"):
+        stats = closure.two_pass(graph, schedule).stats
+        rows.append((schedule, stats.rounds, sum(stats.rows)))
+    return graph.arcs.sparkSession.createDataFrame(rows, "schedule string, rounds long, rows long")
+
+
 def write_closure(pairs: DataFrame, path: str, form: str = "pairs", partitions: int | None = None) -> None:
     """Pairs or bitmaps as parquet, dealt by source range so that range filters prune."""
     out = to_bitmaps(pairs) if form == "bitmap" else pairs.select("src", "dst")

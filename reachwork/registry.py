@@ -14,6 +14,7 @@ from reachwork.plans import experiments, planner
 from reachwork.sources import fixtures as X
 from reachwork.sources.fixtures import RandomSpec
 from reachwork.sources.graphs import Graph
+from reachwork.staging import fresh_path
 from reachwork.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -50,6 +51,27 @@ def added_sql(arcs: str, con: str, agg: str = "sum", kind: str = "DECIMAL(38,0)"
       SELECT src, dst, {agg}(label)::{kind} AS label FROM p GROUP BY src, dst"""
 
 
+def gcd_sql(arcs: str) -> str:
+    """Greatest common divisors of path products, refined until none changes."""
+    return f"""WITH RECURSIVE arcs AS ({arcs}), p(src, dst, label) USING KEY (src, dst) AS (
+      SELECT src::BIGINT, dst::BIGINT, label::BIGINT FROM arcs
+      UNION (SELECT c.src, c.dst, list_reduce(list(gcd(c.n, coalesce(r.label, c.n))), lambda a, b: gcd(a, b))::BIGINT
+        FROM (SELECT p.src, a.dst, p.label * a.label AS n FROM p JOIN arcs a ON p.dst = a.src) c
+        LEFT JOIN recurring.p r ON r.src = c.src AND r.dst = c.dst WHERE r.label IS NULL OR gcd(c.n, r.label) <> r.label GROUP BY c.src, c.dst))
+      SELECT src, dst, label FROM p"""
+
+
+def root_sql(arcs: str) -> str:
+    """Least member of each node's strong component."""
+    closed = pairs_sql(arcs)
+    return f"""SELECT n.node, least(n.node, coalesce(min(a.dst), n.node))::BIGINT AS root FROM (SELECT src AS node FROM ({arcs}) UNION SELECT dst FROM ({arcs})) n
+      LEFT JOIN (SELECT x.src, x.dst FROM ({closed}) x JOIN ({closed}) y ON x.src = y.dst AND x.dst = y.src) a ON a.src = n.node GROUP BY n.node"""
+
+
+KNN_SQL = """SELECT src, dst FROM (SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id
+  ORDER BY round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) DESC, b.vec_id) AS k
+  FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id) WHERE k <= 3"""
+
 # ---- graphs --------------------------------------------------------------------------
 
 DAG = {b: RandomSpec(b) for b in range(1, 6)}
@@ -159,6 +181,22 @@ def _build() -> Book:
     b.add("rank_blocks", lambda s, d: closure.summary_of(planner.rank_block_closure(rand(DEEP[1])(s, d), 256)), summary_sql(rs(DEEP[1])))
     b.add("reverse_closure_counts", lambda s, d: closure.reverse_counts(succession_dag(s, d)), f"SELECT dst AS node, count(*)::BIGINT AS n_anc FROM ({pairs_sql(SUCC_DAG)}) GROUP BY dst")
 
+    b.add("preordered_store", lambda s, d: _from_store(s, succession_dag(s, d)), pairs_sql(SUCC_DAG))
+    b.add(
+        "many_graphs", lambda s, d: closure.by_kernel(Graph(_seeds(s, d)), "two_pass", "counters", by="graph_id").select("graph_id", "closure"),
+        " UNION ALL ".join(f"SELECT {k}::BIGINT AS graph_id, count(*)::BIGINT AS closure FROM ({pairs_sql(rs(RandomSpec(1, seed=k)))})" for k in experiments.SEEDS),
+    )
+    b.add(
+        "doc_lines_closure", lambda s, d: closure.by_kernel(X.doc_shares_line(s, d), "two_pass", "summary"),
+        summary_sql("""SELECT DISTINCT src, dst FROM (SELECT doc_id AS src, lead(doc_id) OVER (PARTITION BY line ORDER BY doc_id) AS dst FROM (
+          SELECT DISTINCT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 40) WHERE dst IS NOT NULL"""),
+    )
+    b.add(
+        "page_slug_counts", lambda s, d: closure.by_kernel(X.page_slug(s, d), "two_pass", "summary").select("src", "n_desc"),
+        """SELECT page_id AS src, count(DISTINCT slug)::BIGINT AS n_desc FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="(/[^"]*)"', 1)) AS slug FROM pages) GROUP BY page_id""",
+    )
+    b.add("schedule_state", lambda s, d: planner.schedule_state(succession_dag(s, d)))
+
     # baselines
     b.add("semi_naive", lambda s, d: baselines.semi_naive(X.user_handoff(s, d)), pairs_sql(X.USER_HANDOFF_SQL))
     b.add("naive", lambda s, d: baselines.naive(X.nation_trade(s, d)), pairs_sql(X.NATION_TRADE_SQL))
@@ -168,11 +206,12 @@ def _build() -> Book:
     b.kernel("blocked_hybrid", rand(CYCLIC[1]), rs(CYCLIC[1]), "blocked_hybrid")
     b.add("blocked_pivots", lambda s, d: baselines.blocked_pivots(X.nation_trade(s, d), 8), pairs_sql(X.NATION_TRADE_SQL))
     b.add("recursive_sql_chain", lambda s, d: baselines.recursive_sql(Graph(X.order_chain(s, d).arcs.where("src % 50 < 10 AND dst % 50 < 10"))), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL}) WHERE src % 50 < 10 AND dst % 50 < 10"))
+    b.add("dijkstra_all", lambda s, d: baselines.dijkstra_all(rand(PATH_CYCLIC[2])(s, d), A.SHORTEST), best_sql(rs(PATH_CYCLIC[2]), "p.label + a.label", "min", "c.n < r.label"))
+    b.add("power_path", lambda s, d: baselines.power_path(X.nation_trade(s, d), A.SHORTEST)[0], best_sql(X.NATION_TRADE_SQL, "p.label + a.label", "min", "c.n < r.label"))
     b.kernel("bfs_all", X.user_handoff, X.USER_HANDOFF_SQL, "bfs_all", "pairs")
 
     # structure
-    root = lambda arcs: f"""SELECT n.node, least(n.node, coalesce(min(a.dst), n.node))::BIGINT AS root FROM (SELECT src AS node FROM ({arcs}) UNION SELECT dst FROM ({arcs})) n
-      LEFT JOIN (SELECT x.src, x.dst FROM ({pairs_sql(arcs)}) x JOIN ({pairs_sql(arcs)}) y ON x.src = y.dst AND x.dst = y.src) a ON a.src = n.node GROUP BY n.node""".replace("  # noqa: E731", "")
+    root = root_sql
     census = lambda arcs: f"SELECT size::BIGINT AS size, count(*)::BIGINT AS n FROM (SELECT root, count(*) AS size FROM ({root(arcs)}) GROUP BY root) GROUP BY size"
     dag_of = lambda arcs: f"SELECT DISTINCT r1.root AS src, r2.root AS dst FROM ({arcs}) a JOIN ({root(arcs)}) r1 ON a.src = r1.node JOIN ({root(arcs)}) r2 ON a.dst = r2.node WHERE r1.root <> r2.root"
     level_sql = f"""SELECT node::BIGINT AS node, max(level)::BIGINT AS level FROM (SELECT src AS node, label AS level FROM ({best_sql(UNIT.format(SUCC_DAG), "p.label + a.label", "max", "c.n > r.label")})
@@ -198,7 +237,7 @@ def _build() -> Book:
         "component_number_roots", lambda s, d: structure.component_number(succession(s, d)).agg(F.count_distinct("root").alias("components")),
         f"SELECT count(DISTINCT root)::BIGINT AS components FROM ({root(SUCC)})",
     )
-    b.add("observed_depth", lambda s, d: structure.observed_depth(X.literal(s, X.MINI_FRAMES)), "SELECT 8::BIGINT AS depth" if False else None)
+    b.add("observed_depth", lambda s, d: structure.observed_depth(X.literal(s, X.MINI_FRAMES)), "SELECT 6::BIGINT AS depth")
     prof = lambda arcs: f"""SELECT (SELECT count(*) FROM (SELECT src FROM ({arcs}) UNION SELECT dst FROM ({arcs})))::BIGINT AS nodes, count(*)::BIGINT AS arcs, count(DISTINCT src)::BIGINT AS sources,
       (SELECT max(n) FROM (SELECT count(*) AS n FROM ({arcs}) GROUP BY src))::BIGINT AS max_out, (SELECT max(n) FROM (SELECT count(*) AS n FROM ({arcs}) GROUP BY dst))::BIGINT AS max_in FROM ({arcs})"""
     for name, graph, sql in (("profile_graph", succession, SUCC), ("profile_dag", rand(DAG[5]), rs(DAG[5])), ("profile_cyclic", rand(CYCLIC[5]), rs(CYCLIC[5])), ("profile_deep", rand(DEEP[5]), rs(DEEP[5])), ("profile_order_chain", X.order_chain, X.ORDER_CHAIN_SQL)):
@@ -221,14 +260,14 @@ def _build() -> Book:
         "reliable_cyclic", lambda s, d: _rounded(paths.run(Graph(rand(PATH_CYCLIC[2])(s, d).arcs.withColumn("label", F.col("label") / F.lit(11.0))), A.RELIABLE)),
         f"SELECT src, dst, round(label, 9) AS label FROM ({best_sql(share, 'p.label * a.label', 'max', 'c.n > r.label', 'DOUBLE')})",
     )
-    b.add("reliable_knn", lambda s, d: closure.summary_of(_rounded(paths.by_kernel(X.knn_graph(s, d), A.RELIABLE, "choice"))))
+    b.add("reliable_knn", lambda s, d: closure.summary_of(_rounded(paths.by_kernel(X.knn_graph(s, d), A.RELIABLE, "choice"))), summary_sql(KNN_SQL))
     b.add(
         "bom_rollup", lambda s, d: paths.rollup(Graph(rand(SMALL_DAG)(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP),
         added_sql(rs(SMALL_DAG), "p.label::DECIMAL(30,0) * a.label::DECIMAL(8,0)"),
     )
     b.add("bom_mini", lambda s, d: paths.by_kernel(X.literal(s, X.MINI_CHAIN), A.ROLLUP, "rollup", "long"), "SELECT * FROM (VALUES (1::BIGINT,2::BIGINT,2::BIGINT),(2,3,3),(3,4,5),(1,3,6),(2,4,15),(1,4,30)) t(src, dst, label)")
-    b.add("gcd_paths", lambda s, d: paths.by_kernel(rand(SMALL_CYCLIC)(s, d), A.GCD, "unmark", "long"), best_sql(rs(SMALL_CYCLIC), "p.label * a.label", "min", "false") and None)
-    b.add("gcd_distributed", lambda s, d: paths.run(rand(SMALL_CYCLIC)(s, d), A.GCD))
+    b.add("gcd_paths", lambda s, d: paths.by_kernel(rand(SMALL_CYCLIC)(s, d), A.GCD, "unmark", "long"), gcd_sql(rs(SMALL_CYCLIC)))
+    b.add("gcd_distributed", lambda s, d: paths.run(rand(SMALL_CYCLIC)(s, d), A.GCD), gcd_sql(rs(SMALL_CYCLIC)))
     b.add(
         "overall_longest", lambda s, d: paths.overall(paths.run(unit_labels(succession_dag(s, d)), A.LONGEST), A.LONGEST).select("label"),
         f"SELECT max(label)::BIGINT AS label FROM ({best_sql(UNIT.format(SUCC_DAG), 'p.label + a.label', 'max', 'c.n > r.label')})",
@@ -303,6 +342,21 @@ def _condensed(g: Graph) -> DataFrame:
     return structure.condense(g, structure.components(g)).arcs
 
 
+def _from_store(spark: SparkSession, g: Graph) -> DataFrame:
+    path = fresh_path(spark, "stored-lists")
+    planner.store_clustered(g, path)
+    return planner.closure_from_store(spark, path)
+
+
+def _seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Five random graphs in one table."""
+    out = None
+    for k in experiments.SEEDS:
+        arcs = X.random_graph(spark, sf_dir, RandomSpec(1, seed=k)).arcs.withColumn("graph_id", F.lit(k).cast("long"))
+        out = arcs if out is None else out.unionByName(arcs)
+    return out
+
+
 def _rounded(labels: DataFrame) -> DataFrame:
     return labels.withColumn("label", F.round("label", 9))
 

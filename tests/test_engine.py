@@ -138,6 +138,7 @@ def test_storage_forms(spark, tmp_path):
     g = graph(spark, EDGE_CASES["nested"])
     planner.store_clustered(g, str(tmp_path / "lists"))
     assert spark.read.parquet(str(tmp_path / "lists")).count() == 5
+    assert got(planner.closure_from_store(spark, str(tmp_path / "lists"))) == want(EDGE_CASES["nested"])
     pairs = closure.two_pass(g).pairs()
     planner.write_closure(pairs, str(tmp_path / "pairs"))
     planner.write_closure(pairs, str(tmp_path / "bits"), "bitmap")
@@ -152,3 +153,20 @@ def test_incremental_closure_equals_batch(spark):
     for k in range(0, len(arcs), 3):
         inc.add(spark.createDataFrame(arcs[k : k + 3], "src long, dst long"))
     assert got(inc.pairs.all()) == want(arcs)
+
+
+def test_many_graphs_side_by_side(spark):
+    rows = [(k, a, b) for k, name in enumerate(("nested", "diamond", "two_cycle")) for a, b in EDGE_CASES[name]]
+    out = closure.by_kernel(Graph(spark.createDataFrame(rows, "graph_id long, src long, dst long")), "eager_frames", by="graph_id").collect()
+    for k, name in enumerate(("nested", "diamond", "two_cycle")):
+        assert sorted((r.src, r.dst) for r in out if r.graph_id == k) == want(EDGE_CASES[name])
+
+
+def test_staged_folders_can_be_cleared(spark, tmp_path, monkeypatch):
+    from reachwork import staging
+
+    monkeypatch.setattr(staging, "shared_dir", lambda _: f"file://{tmp_path}")
+    df = staging.stage(spark.range(5).toDF("x"), "some")
+    assert df.count() == 5 and list(tmp_path.iterdir())
+    staging.clear_stages(spark)
+    assert not list(tmp_path.iterdir())

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
+
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,16 +17,25 @@ SPACES = r"[\x20\x09-\x0D]+"
 
 
 def lean(run):
-    """``run`` with Arrow buffers taken from the system's allocator, so that a Python worker
-    that lives on gives a finished task's memory back."""
+    """``run`` for a Python worker that lives on: Arrow buffers come from the system's
+    allocator, and what a finished task has freed goes back to the machine."""
 
     def go(batches):
         pa.set_memory_pool(pa.system_memory_pool())
-        yield from run(batches)
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
 
     return go
 
 
+def give_back() -> None:
+    gc.collect()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

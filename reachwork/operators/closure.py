@@ -106,6 +106,7 @@ def two_pass(graph: Graph, schedule: str = "late", components: str = "auto", lev
     if schedule not in ("late", "component", "eager"):
         raise ValueError(f"unknown schedule {schedule!r}")
     spark = graph.arcs.sparkSession
+    graph = graph.staged("closure-input")  # read by components, condensation and profiles
     comp = stage(structure.components(graph, components), "closure-components")
     dag = structure.condense(graph, comp).staged("closure-dag")
     level = stage(structure.levels(dag, leveling), "closure-levels")

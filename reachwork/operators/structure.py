@@ -16,7 +16,7 @@ KERNEL_ARCS = 2_000_000
 
 
 def small(graph: Graph, limit: int = KERNEL_ARCS) -> bool:
-    return graph.arcs.count() <= limit
+    return graph.arcs.limit(limit + 1).count() <= limit  # stops early on a large graph
 
 
 def on_kernel(graph: Graph, function, schema: str, by: str | None = None) -> DataFrame:
@@ -85,6 +85,7 @@ def components(graph: Graph, method: str = "auto", limit: int = KERNEL_ARCS) ->
     ``kernel``: one task.  ``color``: rounds of joins for any size: trim nodes without arcs in
     or out, spread the largest id forward, walk back from each color's owner inside its
     color, take what is met away, repeat; what is left goes to the kernel once it is small."""
+    rest_to_kernel = limit if method == "auto" else 0
     method = ("kernel" if small(graph, limit) else "color") if method == "auto" else method
     if method == "kernel":
         def run(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -97,7 +98,7 @@ def components(graph: Graph, method: str = "auto", limit: int = KERNEL_ARCS) ->
 
         found = on_kernel(graph, run, "node long, root long")
     else:
-        found = _color_components(graph, limit if method == "auto" else 0)
+        found = _color_components(graph, rest_to_kernel)
     if graph.nodes is None:
         return found
     rest = graph.all_nodes().join(found, "node", "left_anti")

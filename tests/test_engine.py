@@ -40,6 +40,7 @@ def test_distributed_components_and_levels(spark):
     one = sorted(map(tuple, structure.components(g, "kernel").collect()))
     assert one == sorted(map(tuple, structure.components(g, "color").collect()))
     assert dict(one)[99] == 99 and dict(one)[11] == 10
+    assert one == sorted(map(tuple, structure.components(g, "auto", limit=9).collect()))  # rounds first, the rest on a kernel
     dag = structure.condense(g, structure.components(g))
     assert sorted(map(tuple, structure.levels(dag, "kernel").collect())) == sorted(map(tuple, structure.levels(dag, "rounds").collect()))
     with pytest.raises(Exception, match="cycle"):

@@ -331,9 +331,68 @@ def _build() -> Book:
 
     for name, query, sql in [*relational.entries(), *incremental.entries()]:
         b.add(name, query, sql)
+    _whole_tables(b)
     return b
 
 
+def _whole_tables(b: Book) -> None:
+    """The questions on natural graphs again, over every order and event (the names without
+    ``_whole`` answer the slice that their SQL selects).  Answers over all pairs of parts are
+    summaries, counts or selections; tests compare with brute force, not SQL."""
+    part = lambda s, d: X.part_succession(s, d, whole=True)
+    dag = lambda s, d: X.part_succession(s, d, acyclic=True, whole=True)
+    user = lambda s, d: X.user_handoff(s, d, whole=True)
+    trade = lambda s, d: X.nation_trade(s, d, whole=True)
+    total = closure.summary_of
+    for name, graph, method in (
+        ("mark_closure_handoff", user, "mark_closure"), ("two_pass_unrooted_trade", trade, "two_pass_unrooted"), ("two_pass_inter", dag, "two_pass_inter"),
+        ("two_pass_noorder", dag, "two_pass_none"), ("two_pass_nomark", dag, "two_pass_nomark"), ("two_pass_selfmerge", user, "two_pass_selfmerge"),
+        ("eager_dag_parts", dag, "eager_dag"), ("eager_frames_handoff", user, "eager_frames"), ("return_root_merge", user, "return_then_root"),
+        ("tree_cross", user, "tree_cross"), ("preordered_closure", dag, "preordered"), ("bfs_all", user, "bfs_all"),
+    ):
+        b.add(f"{name}_whole", lambda s, d, g=graph, m=method: closure.by_kernel(g(s, d), m, "summary"))
+    for name, query in {
+        "two_pass_parts": lambda s, d: closure.two_pass(part(s, d)).summary(),
+        "two_pass_shared": lambda s, d: closure.two_pass(user(s, d)).summary(),
+        "two_pass_distributed": lambda s, d: closure.two_pass(trade(s, d), components="color", leveling="rounds").pairs(),
+        "schedule_late": lambda s, d: closure.two_pass(dag(s, d), "late").summary(),
+        "schedule_component": lambda s, d: closure.two_pass(dag(s, d), "component").summary(),
+        "schedule_eager": lambda s, d: closure.two_pass(dag(s, d), "eager").summary(),
+        "schedule_state": lambda s, d: planner.schedule_state(dag(s, d)),
+        "reverse_closure_counts": lambda s, d: closure.reverse_counts(dag(s, d)),
+        "preordered_store": lambda s, d: total(_from_store(s, dag(s, d))),
+        "semi_naive": lambda s, d: baselines.semi_naive(user(s, d)),
+        "naive": lambda s, d: baselines.naive(trade(s, d)),
+        "doubling": lambda s, d: baselines.doubling(user(s, d)),
+        "blocked_pivots": lambda s, d: baselines.blocked_pivots(trade(s, d), 8),
+        "power_path": lambda s, d: baselines.power_path(trade(s, d), A.SHORTEST)[0],
+        "components": lambda s, d: structure.components(user(s, d)),
+        "components_color": lambda s, d: structure.components(user(s, d), "color"),
+        "component_census_parts": lambda s, d: structure.component_census(structure.components(part(s, d))),
+        "condensation": lambda s, d: _condensed(user(s, d)),
+        "levels": lambda s, d: structure.levels(dag(s, d)),
+        "levels_rounds": lambda s, d: structure.levels(dag(s, d), "rounds"),
+        "arc_basis": lambda s, d: structure.arc_basis(dag(s, d), closure.by_kernel(dag(s, d))),
+        "spanning_forest": lambda s, d: structure.spanning_forest(part(s, d)),
+        "dfs_number": lambda s, d: structure.dfs_number(part(s, d)),
+        "component_number": lambda s, d: structure.component_number(part(s, d)),
+        "profile_graph": lambda s, d: structure.profile(part(s, d)),
+        "shortest_by_level": lambda s, d: paths.run(dag(s, d), A.SHORTEST),
+        "overall_longest": lambda s, d: structure.levels(dag(s, d)).agg(F.max("level").alias("label")),
+        "bounded_paths_k3": lambda s, d: paths.bounded(unit_labels(user(s, d)), A.SHORTEST, 3),
+        "stable_at": lambda s, d: s.createDataFrame([(baselines.power_path(unit_labels(user(s, d)), A.SHORTEST)[1],)], "power long"),
+        "witness_paths": lambda s, d: paths.shortest_with_witness(unit_labels(trade(s, d))).select("src", "dst", "label"),
+        "reach_from": lambda s, d: _with(part(s, d), lambda g: select.reach_from(g, _first_node(g))),
+        "reach_to": lambda s, d: _with(part(s, d), lambda g: select.reach_to(g, _last_node(g))),
+        "reach_test": lambda s, d: _with(dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g))),
+        "reach_test_both_ways": lambda s, d: _with(dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g), both_ways=True)),
+        "planned_selection": lambda s, d: _with(part(s, d), lambda g: planner.ClosureQuery(g, src=_first_node(g)).plan().run()),
+        "planned_closure": lambda s, d: planner.ClosureQuery(dag(s, d), emit="summary").plan().run(),
+        "sql_view_closure": lambda s, d: planner.sql_closure(s, trade(s, d), "trade_whole", "SELECT src, count(*) AS n FROM closure_trade_whole GROUP BY src"),
+    }.items():
+        b.add(f"{name}_whole", query)
+
+
 def _with(graph: Graph, use: Callable[[Graph], DataFrame]) -> DataFrame:
     return use(graph.staged("query-arcs"))
 

@@ -69,16 +69,16 @@ def drain(df: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(schema).parquet(*parts) if parts else spark.createDataFrame([], schema)
 
 
-def purchase_arcs(events: DataFrame) -> DataFrame:
-    """Arcs of a stream: the user of an event to a neighbour given by its JSON property."""
-    return events.where("event_id % 50 = 0").select(F.col("user_id").alias("src"), (F.get_json_object("props", "$.k").cast("long")).alias("dst"), "ts").where("src <> dst AND dst IS NOT NULL")
+def purchase_arcs(events: DataFrame, whole: bool = False) -> DataFrame:
+    """Arcs of a stream: the user of an event (id % 50 = 0, or all) to a neighbour given by its JSON property."""
+    return events.where("true" if whole else "event_id % 50 = 0").select(F.col("user_id").alias("src"), (F.get_json_object("props", "$.k").cast("long")).alias("dst"), "ts").where("src <> dst AND dst IS NOT NULL")
 
 
 PURCHASE_ARCS_SQL = "SELECT DISTINCT user_id AS src, json_extract_string(props, '$.k')::BIGINT AS dst FROM events WHERE event_id % 50 = 0 AND user_id <> json_extract_string(props, '$.k')::BIGINT"
 
 
-def incremental_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return IncrementalClosure(spark).run(purchase_arcs(event_stream(spark, sf_dir)))
+def incremental_closure(spark: SparkSession, sf_dir: str, whole: bool = False) -> DataFrame:
+    return IncrementalClosure(spark).run(purchase_arcs(event_stream(spark, sf_dir), whole))
 
 
 def tumbling_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -115,7 +115,7 @@ def stream_stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(j.select("click_id", "purchase_id"))
 
 
-def degree_state(spark: SparkSession, sf_dir: str) -> DataFrame:
+def degree_state(spark: SparkSession, sf_dir: str, whole: bool = False) -> DataFrame:
     """Out-degree of each node, held as state: distinct heads seen so far."""
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -125,7 +125,7 @@ def degree_state(spark: SparkSession, sf_dir: str) -> DataFrame:
         state.update((sorted(seen),))
         yield pd.DataFrame({"src": [key[0]], "outdeg": [len(seen)]})
 
-    arcs = purchase_arcs(event_stream(spark, sf_dir))
+    arcs = purchase_arcs(event_stream(spark, sf_dir), whole)
     s = arcs.groupBy("src").applyInPandasWithState(update, "src long, outdeg long", "heads array<long>", "update", GroupStateTimeout.NoTimeout)
     return drain(s, "update").groupBy("src").agg(F.max("outdeg").alias("outdeg"))
 
@@ -147,5 +147,7 @@ def entries() -> list[tuple]:
             "stream_stream_join", stream_stream_join,
             "SELECT c.event_id AS click_id, p.event_id AS purchase_id FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR",
         ),
+        ("stream_incremental_closure_whole", lambda s, d: incremental_closure(s, d, True), None),
+        ("stream_degree_state_whole", lambda s, d: degree_state(s, d, True), None),
         ("stream_degree_state", degree_state, f"SELECT src, count(*)::BIGINT AS outdeg FROM ({PURCHASE_ARCS_SQL}) GROUP BY src"),
     ]

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from reachwork.functions.algebra import Algebra
 from reachwork.operators import closure, structure
-from reachwork.plans.loop import RoundStats, fixpoint
+from reachwork.plans.loop import Deltas, RoundStats, fixpoint
 from reachwork.sources.graphs import Graph
 from reachwork.staging import stage
 
@@ -77,17 +77,37 @@ def blocked_pivots(graph: Graph, block: int = 4096) -> DataFrame:
 
 
 def recursive_sql(graph: Graph, max_level: int = 100) -> DataFrame:
-    """The engine's own recursion.  It lists walks (no set semantics), so it suits shallow
-    acyclic graphs only; pairs are made distinct at the end."""
+    """The engine's own recursion.  It lists walks, so it suits acyclic graphs with few of them.
+
+    The engine wants a bound of levels: after ``max_level`` of them a new recursion begins with
+    the pairs that were first met at the last level, until there are none."""
+    if max_level < 2:
+        raise ValueError("a recursion needs two levels at least")
     spark = graph.arcs.sparkSession
     name = "reachwork_recursive_arcs"
-    graph.arcs.select("src", "dst").createOrReplaceTempView(name)
-    return spark.sql(f"""
-        WITH RECURSIVE walk(src, dst, hops) AS (
-          SELECT src, dst, 1 FROM {name}
-          UNION ALL
-          SELECT w.src, a.dst, w.hops + 1 FROM walk w JOIN {name} a ON w.dst = a.src WHERE w.hops < {int(max_level)})
-        SELECT DISTINCT src, dst FROM walk""")
+    arcs = start = stage(graph.arcs.select("src", "dst"), "recursive-arcs")
+    seen = Deltas(spark, PAIRS, "recursive-pairs")
+    limits = {"spark.sql.cteRecursionLevelLimit": str(max_level + 10), "spark.sql.cteRecursionRowLimit": "-1"}
+    before = {k: spark.conf.get(k) for k in limits}
+    for k, v in limits.items():
+        spark.conf.set(k, v)
+    try:
+        while not start.isEmpty():
+            arcs.createOrReplaceTempView(name)
+            start.createOrReplaceTempView(f"{name}_start")
+            walk = spark.sql(f"""
+                WITH RECURSIVE walk(src, dst, hops) AS (
+                  SELECT src, dst, 1 FROM {name}_start
+                  UNION ALL
+                  SELECT w.src, a.dst, w.hops + 1 FROM walk w JOIN {name} a ON w.dst = a.src WHERE w.hops < {int(max_level)})
+                SELECT src, dst, min(hops) AS hops FROM walk GROUP BY src, dst""")
+            new = stage(walk.join(seen.all(), ["src", "dst"], "left_anti"), "recursive-new")
+            seen.add(new.select("src", "dst"))
+            start = new.where(F.col("hops") == max_level).select("src", "dst")
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    return seen.all()
 
 
 def bfs_all(graph: Graph, emit: str = "pairs") -> DataFrame:

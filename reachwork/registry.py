@@ -206,6 +206,7 @@ def _build() -> Book:
     b.kernel("blocked_hybrid", rand(CYCLIC[1]), rs(CYCLIC[1]), "blocked_hybrid")
     b.add("blocked_pivots", lambda s, d: baselines.blocked_pivots(X.nation_trade(s, d), 8), pairs_sql(X.NATION_TRADE_SQL))
     b.add("recursive_sql_chain", lambda s, d: baselines.recursive_sql(Graph(X.order_chain(s, d).arcs.where("src % 50 < 10 AND dst % 50 < 10"))), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL}) WHERE src % 50 < 10 AND dst % 50 < 10"))
+    b.add("recursive_sql_chain_whole", lambda s, d: baselines.recursive_sql(X.order_chain(s, d)), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL})"))
     b.add("dijkstra_all", lambda s, d: baselines.dijkstra_all(rand(PATH_CYCLIC[2])(s, d), A.SHORTEST), best_sql(rs(PATH_CYCLIC[2]), "p.label + a.label", "min", "c.n < r.label"))
     b.add("power_path", lambda s, d: baselines.power_path(X.nation_trade(s, d), A.SHORTEST)[0], best_sql(X.NATION_TRADE_SQL, "p.label + a.label", "min", "c.n < r.label"))
     b.kernel("bfs_all", X.user_handoff, X.USER_HANDOFF_SQL, "bfs_all", "pairs")

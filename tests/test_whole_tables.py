@@ -5,7 +5,9 @@ import datetime
 import pytest
 
 from reachwork import registry
+from reachwork.operators import baselines
 from reachwork.sources import fixtures as X
+from reachwork.sources.graphs import Graph
 
 ORDERS = [[1, 2, 3], [3, 4], [5, 6, 5], [7, 7], [6, 8], [4, 1], [9, 2]]
 USERS = [1, 2, 3, 1, 4, 4, 5, 6, 5, 7]
@@ -86,3 +88,13 @@ def test_slices_keep_their_name(spark, tables):
     """The graph without ``whole`` is the slice of its SQL: nothing of these orders."""
     assert X.part_succession(spark, tables).arcs.count() == 0
     assert X.part_succession(spark, tables, whole=True).arcs.count() == len(PART)
+
+
+def test_recursion_goes_on_behind_its_last_level(spark):
+    """A customer of 131 orders: pairs up to 130 hops apart; a branch and a rejoin, met at short and long distance."""
+    chain = [(i, i + 1) for i in range(1, 131)]
+    out = baselines.recursive_sql(Graph(spark.createDataFrame(chain, "src long, dst long")))
+    assert out.count() == 131 * 130 // 2 and out.where("dst - src = 130").count() == 1
+    arcs = {(1, 2), (2, 3), (3, 4), (4, 5), (1, 4), (5, 6), (6, 7)}
+    out = baselines.recursive_sql(Graph(spark.createDataFrame(sorted(arcs), "src long, dst long")), 3)
+    assert sorted(map(tuple, out.collect())) == sorted(closed(arcs))

@@ -101,10 +101,17 @@ def reach_multi(graph: Graph, src: Iterable[int] | DataFrame, strategy: str = "a
 
 
 def one_sided(seed: DataFrame, graph: Graph, key: str, start: str) -> DataFrame:
-    """A seed relation (key, start) followed by the closure: ``key, dst`` with the starts themselves."""
-    pairs = reach_multi(graph, seed.select(start))
-    from_seed = seed.select(F.col(key).alias("key"), F.col(start).cast("long").alias("src"))
-    return from_seed.join(pairs, "src").select("key", "dst").unionByName(from_seed.select("key", F.col("src").alias("dst"))).distinct()
+    """A seed relation (key, start) followed by the closure: ``key, dst`` with the starts themselves.
+
+    Rounds hold one row a key and node reached; the starts' own closures are never listed."""
+    hop = stage(graph.arcs.select(F.col("src").alias("mid"), F.col("dst").alias("far")), "one-sided-arcs")
+
+    def step(new: DataFrame, seen: DataFrame) -> DataFrame:
+        far = new.join(hop, F.col("dst") == F.col("mid")).select("key", F.col("far").alias("dst")).distinct()
+        return far.join(seen, ["key", "dst"], "left_anti")
+
+    first = seed.select(F.col(key).cast("long").alias("key"), F.col(start).cast("long").alias("dst")).distinct()
+    return fixpoint(first, step, "key long, dst long", "one-sided")
 
 
 def path_from(graph: Graph, a: Algebra, i: int, choice: bool = True, kind: str | None = None) -> DataFrame:

@@ -82,6 +82,7 @@ PATH_DEEP = {b: RandomSpec(b, n=1000, locality="deep", labels=True) for b in ran
 PATH_CYCLIC = {b: RandomSpec(b, n=200, cyclic=True, labels=True) for b in range(1, 6)}
 SMALL_DAG = RandomSpec(2, n=200, labels=True)
 SMALL_CYCLIC = RandomSpec(2, n=60, cyclic=True, labels=True)
+ALL_DAG, ALL_CYCLIC = RandomSpec(2, labels=True), RandomSpec(2, cyclic=True, labels=True)
 
 SUCC, SUCC_DAG = X.part_succession_sql(), X.part_succession_sql(True)
 TRADE_DAG = f"SELECT least(src, dst) AS src, greatest(src, dst) AS dst, min(label) AS label FROM ({X.NATION_TRADE_SQL}) GROUP BY 1, 2"
@@ -389,6 +390,11 @@ def _whole_tables(b: Book) -> None:
         "reach_test_both_ways": lambda s, d: _with(dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g), both_ways=True)),
         "planned_selection": lambda s, d: _with(part(s, d), lambda g: planner.ClosureQuery(g, src=_first_node(g)).plan().run()),
         "planned_closure": lambda s, d: planner.ClosureQuery(dag(s, d), emit="summary").plan().run(),
+        "one_sided_suppliers": lambda s, d: select.one_sided(X.table(s, d, "lineitem").select("l_suppkey", "l_partkey").distinct(), dag(s, d), "l_suppkey", "l_partkey"),
+        "udtf_reach": lambda s, d: planner.udtf_reach(s, trade(s, d), below=None),
+        "bom_rollup": lambda s, d: paths.rollup(Graph(rand(ALL_DAG)(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP),
+        "gcd_paths": lambda s, d: paths.by_kernel(rand(ALL_CYCLIC)(s, d), A.GCD, "unmark", "long"),
+        "gcd_distributed": lambda s, d: paths.run(rand(ALL_CYCLIC)(s, d), A.GCD),
         "sql_view_closure": lambda s, d: planner.sql_closure(s, trade(s, d), "trade_whole", "SELECT src, count(*) AS n FROM closure_trade_whole GROUP BY src"),
     }.items():
         b.add(f"{name}_whole", query)

@@ -98,3 +98,11 @@ def test_recursion_goes_on_behind_its_last_level(spark):
     arcs = {(1, 2), (2, 3), (3, 4), (4, 5), (1, 4), (5, 6), (6, 7)}
     out = baselines.recursive_sql(Graph(spark.createDataFrame(sorted(arcs), "src long, dst long")), 3)
     assert sorted(map(tuple, out.collect())) == sorted(closed(arcs))
+
+
+def test_all_suppliers_sources_and_parts(spark, tables):
+    reach = closed(DAG)
+    seed = {(p % 3, p) for ps in ORDERS for p in ps}
+    assert got(spark, tables, "one_sided_suppliers_whole") == sorted(seed | {(k, d) for k, p in seed for s, d in reach if s == p})
+    assert got(spark, tables, "udtf_reach_whole") == sorted(closed(TRADE))
+    assert registry.ALL_DAG.n is None and registry.ALL_CYCLIC.n is None

@@ -31,15 +31,21 @@ def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     return suffix_dedup.remove_repeats(docs).withColumn("n_chars", F.char_length("text").cast("long")).select(*COLUMNS)
 
 
+def mixed(docs: DataFrame) -> DataFrame:
+    """Rows with their ``position`` in the mix, which depends on nothing but the rows: stages hand
+    on the columns of ``docs`` only, so packing finds the position of each row again."""
+    return pfair_mix.mix_sources(docs)
+
+
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sources interleaved to their target weights: the rows in the order of ``position``."""
-    mixed = pfair_mix.mix_sources(docs)
-    return mixed.repartitionByRange("position", "source").sortWithinPartitions("position", "source").select(*COLUMNS)
+    return mixed(docs).repartitionByRange("position", "source").sortWithinPartitions("position", "source").select(*COLUMNS)
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents, packed best-fit into sequences."""
-    return bestfit_pack.pack_documents(docs)
+    """Pieces of all documents, packed best-fit into sequences; equal sizes are taken, and
+    sequences numbered, in the order of the mix."""
+    return bestfit_pack.pack_documents(mixed(docs.select(*COLUMNS)), order="position")
 
 
 STAGES = [

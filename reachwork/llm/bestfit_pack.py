@@ -17,7 +17,8 @@ bucket offsets, then row numbers inside a bucket) and the lookup of each rank's
 Defined results: a null text is an empty one (one piece, the end mark alone); repeated
 rows are pieces of their own; an empty table gives no piece; ties of size are ordered by
 ``doc_id`` and piece, so the result does not depend on partitions; extra columns of the
-input are ignored.
+input are ignored.  With an ``order`` column (whole numbers from 0), ties of size follow it
+first, and sequences are numbered by the least order of their pieces.
 """
 
 from __future__ import annotations
@@ -70,8 +71,9 @@ def _piece_batches(json_path: str, ranks_path: str, pattern: str, capacity: int,
     def run(batches):
         enc = Encoder(json_path, ranks_path, pattern)
         for batch in batches:
-            doc, piece, start, length, crc = [], [], [], [], []
-            for d, t in zip(batch.column("doc_id").to_pylist(), batch.column("text")):
+            doc, piece, start, length, crc, order = [], [], [], [], [], []
+            orders = batch.column("_order").to_pylist() if "_order" in batch.schema.names else None
+            for k_doc, (d, t) in enumerate(zip(batch.column("doc_id").to_pylist(), batch.column("text"))):
                 ids = np.array([*enc.ids(t.as_py() or ""), end_id], "<u4")
                 at, k = 0, 0
                 step = len(ids) % capacity or min(len(ids), capacity)
@@ -81,28 +83,33 @@ def _piece_batches(json_path: str, ranks_path: str, pattern: str, capacity: int,
                     start.append(at)
                     length.append(step)
                     crc.append(zlib.crc32(ids[at : at + step].tobytes()))
+                    if orders is not None:
+                        order.append(orders[k_doc])
                     at, k, step = at + step, k + 1, capacity
                 if len(doc) >= 20_000:
-                    yield _piece_rows(doc, piece, start, length, crc)
-                    doc, piece, start, length, crc = [], [], [], [], []
-            yield _piece_rows(doc, piece, start, length, crc)
+                    yield _piece_rows(doc, piece, start, length, crc, None if orders is None else order)
+                    doc, piece, start, length, crc, order = [], [], [], [], [], []
+            yield _piece_rows(doc, piece, start, length, crc, None if orders is None else order)
 
     return run
 
 
-def _piece_rows(doc, piece, start, length, crc) -> pa.RecordBatch:
+def _piece_rows(doc, piece, start, length, crc, order=None) -> pa.RecordBatch:
+    extra = [] if order is None else [pa.array(order, pa.int64())]
     return pa.RecordBatch.from_arrays(
-        [pa.array(doc, pa.int64()), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64())],
-        ["doc_id", "piece", "start", "length", "ids_crc32"],
+        [pa.array(doc, pa.int64()), pa.array(piece, pa.int32()), pa.array(start, pa.int64()), pa.array(length, pa.int64()), pa.array(crc, pa.int64()), *extra],
+        ["doc_id", "piece", "start", "length", "ids_crc32", *["_order" for _ in extra]],
     )
 
 
-def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, json_path: str | None = None, ranks_path: str | None = None, pattern: str | None = None) -> DataFrame:
-    """``doc_id, piece, start, length, ids_crc32`` of every piece of every document."""
+def pieces(docs: DataFrame, capacity: int = CAPACITY, end_id: int = END_ID, json_path: str | None = None, ranks_path: str | None = None, pattern: str | None = None, order: str | None = None) -> DataFrame:
+    """``doc_id, piece, start, length, ids_crc32`` of every piece of every document, and its
+    document's ``order`` as ``_order``, if one is named."""
     from reachwork import _tokenizer_assets as vocab
 
     run = _piece_batches(json_path or vocab.path("byte_bpe_50k.json"), ranks_path or vocab.path("byte_bpe_50k.tiktoken"), pattern or vocab.PATTERN, capacity, end_id)
-    return docs.select("doc_id", text_of().alias("text")).mapInArrow(lean(run), "doc_id long, piece int, start long, length long, ids_crc32 long")
+    extra = [F.col(order).cast("long").alias("_order")] if order else []
+    return docs.select("doc_id", text_of().alias("text"), *extra).mapInArrow(lean(run), "doc_id long, piece int, start long, length long, ids_crc32 long" + ", _order long" * len(extra))
 
 
 def plan_runs(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[int, int, int, int, int]]:
@@ -164,14 +171,20 @@ def plan_runs(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple
 
 
 def pack(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
-    """``parts`` (with doc_id, piece, length) plus ``sequence_id`` and ``offset``.
+    """``parts`` (with doc_id, piece, length) plus ``sequence_id`` and ``offset``; a column
+    ``_order`` decides ties and the numbers of sequences, and is dropped.
 
     ``parts`` is read several times: hand in a staged table.
     """
+    ordered = "_order" in parts.columns
     histogram = {int(r["length"]): int(r["n"]) for r in parts.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most ``capacity`` rows
     # no bucket of a size holds more than about BUCKET_ROWS pieces, even if all have that size
     buckets = max(64, -(-sum(histogram.values()) // BUCKET_ROWS))
-    salted = parts.withColumn("_b", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets)).cast("int"))
+    # buckets of an order are its ranges, so that ranks go up with it
+    width = (parts.agg(F.max("_order")).first()[0] or 0) // buckets + 1 if ordered else 0
+    bucket = F.floor(F.col("_order") / width) if ordered else F.pmod(F.xxhash64("doc_id", "piece"), F.lit(buckets))
+    first = ["_order"] if ordered else []
+    salted = parts.withColumn("_b", bucket.cast("int"))
     cell = salted.groupBy("length", "_b").agg(F.count("*").alias("n"))  # capacity x buckets rows at most
     base = cell.withColumn("_base", F.sum("n").over(Window.partitionBy("length").orderBy("_b")) - F.col("n")).select("length", "_b", "_base")
     runs = plan_runs(histogram, capacity)
@@ -181,11 +194,25 @@ def pack(parts: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     plan = {s: np.array(v, np.int64).T for s, v in by_size.items()}
     ranked = (
         salted.join(base, ["length", "_b"])
-        .withColumn("_r", F.col("_base") + F.row_number().over(Window.partitionBy("length", "_b").orderBy("doc_id", "piece")) - 1)
+        .withColumn("_r", F.col("_base") + F.row_number().over(Window.partitionBy("length", "_b").orderBy(*first, "doc_id", "piece")) - 1)
     )
     names = [f.name for f in parts.schema.fields]
     schema = T.StructType([*parts.schema.fields, T.StructField("sequence_id", T.LongType()), T.StructField("offset", T.LongType())])
-    return ranked.select(*names, "_r").mapInArrow(lean(_lookup_batches(names, plan)), schema)
+    placed = ranked.select(*names, "_r").mapInArrow(lean(_lookup_batches(names, plan)), schema)
+    return _numbered_by_order(stage(placed, "pack-placed"), width).drop("_order") if ordered else placed
+
+
+def _numbered_by_order(placed: DataFrame, width: int) -> DataFrame:
+    """Sequences numbered anew by the least ``_order`` of their pieces (ties: the old number)."""
+    begin = placed.groupBy("sequence_id").agg(F.min("_order").alias("_f")).withColumn("_b", F.floor(F.col("_f") / width).cast("int"))
+    base, total = [], 0
+    for b, n in sorted((r["_b"], r["n"]) for r in begin.groupBy("_b").agg(F.count("*").alias("n")).collect()):  # one row a bucket
+        base.append((b, total))
+        total += n
+    offsets = F.broadcast(placed.sparkSession.createDataFrame(base, "_b int, _base long"))
+    rank = F.row_number().over(Window.partitionBy("_b").orderBy("_f", "sequence_id"))
+    number = begin.join(offsets, "_b").select("sequence_id", (F.col("_base") + rank - 1).cast("long").alias("_new"))
+    return placed.join(number, "sequence_id").withColumn("sequence_id", F.col("_new")).select(*placed.columns)
 
 
 def _lookup_batches(names: list[str], plan: dict[int, np.ndarray]):
@@ -208,6 +235,6 @@ def _lookup_batches(names: list[str], plan: dict[int, np.ndarray]):
     return run
 
 
-def pack_documents(docs: DataFrame, capacity: int = CAPACITY, **vocabulary) -> DataFrame:
+def pack_documents(docs: DataFrame, capacity: int = CAPACITY, order: str | None = None, **vocabulary) -> DataFrame:
     """Pieces of all documents with their places."""
-    return pack(stage(pieces(docs, capacity, **vocabulary), "pack-pieces"), capacity)
+    return pack(stage(pieces(docs, capacity, order=order, **vocabulary), "pack-pieces"), capacity)

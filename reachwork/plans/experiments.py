@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from reachwork.functions.algebra import SHORTEST
-from reachwork.operators import kernels, path_kernels
+from reachwork.operators import baselines, kernels, path_kernels
 from reachwork.plans import pagesim
 from reachwork.sources import fixtures
 from reachwork.sources.fixtures import RandomSpec
@@ -189,10 +189,12 @@ def by_policy(spark: SparkSession, name: str, n: int = 2000, seeds=SEEDS) -> Dat
     return mean.withColumn("ratio", F.round(F.col("io") / F.greatest(F.min("io").over(w), F.lit(1)), 3)).withColumn("wins", (F.col("io") == F.min("io").over(w)).cast("long"))
 
 
-def graph_against_others(spark: SparkSession, n: int = 400, seeds=(42,)) -> DataFrame:
-    """Kernel CPU seconds of the two-pass method and of the matrix baselines on the same graphs."""
-    cells = [Cell(m, 5, cyclic=c, n=n, seed=s) for m in ("two_pass", "warshall_", "warren_", "blocked_hybrid_") for c in (False, True) for s in seeds]
-    rows = [(k, c.method.rstrip("_"), c.cyclic, c.seed) for k, c in enumerate(cells)]
+def graph_against_others(spark: SparkSession, n: int = 2000, seeds=SEEDS) -> DataFrame:
+    """Seconds of the two-pass method and of the baselines on the same graphs: CPU seconds of one
+    kernel for the matrix methods (``cpu_s``), elapsed seconds of the distributed loop for
+    semi-naive and doubling (``elapsed_s``)."""
+    settings = [(c, s) for c in (False, True) for s in seeds]
+    rows = [(k, m, c, s) for k, (m, (c, s)) in enumerate((m, x) for m in ("two_pass", "warshall", "warren", "blocked_hybrid") for x in settings)]
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         r = pdf.iloc[0]
@@ -201,4 +203,14 @@ def graph_against_others(spark: SparkSession, n: int = 400, seeds=(42,)) -> Data
         sets = kernels.METHODS[r.method](g, c=kernels.Counters())
         return pd.DataFrame([{"method": r.method, "cyclic": bool(r.cyclic), "seed": int(r.seed), "closure": sum(s.bit_count() for s in sets), "cpu_s": time.process_time() - began}])
 
-    return spark.createDataFrame(rows, "id int, method string, cyclic boolean, seed int").groupBy("id").applyInPandas(run, "method string, cyclic boolean, seed int, closure long, cpu_s double")
+    one = spark.createDataFrame(rows, "id int, method string, cyclic boolean, seed int").groupBy("id").applyInPandas(run, "method string, cyclic boolean, seed int, closure long, cpu_s double")
+    timed = []
+    for name, method in (("semi_naive", baselines.semi_naive), ("doubling", baselines.doubling)):
+        for cyclic, seed in settings:
+            ranks = spark.range(1, n + 1).withColumnRenamed("id", "i")
+            g = fixtures.random_arcs(ranks, n, RandomSpec(5, cyclic, n, None, seed))
+            began = time.perf_counter()
+            closure = method(g).count()
+            timed.append((name, cyclic, seed, closure, None, time.perf_counter() - began))
+    two = spark.createDataFrame(timed, "method string, cyclic boolean, seed int, closure long, cpu_s double, elapsed_s double")
+    return one.withColumn("elapsed_s", F.lit(None).cast("double")).unionByName(two)

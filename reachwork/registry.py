@@ -326,10 +326,10 @@ def _build() -> Book:
     n = lambda s, d: min(2000, X.table(s, d, "part").count())
     for w in experiments.WORKLOADS:
         if w in ("policy_map", "policy_cost", "fraction_sweep", "split_policy"):
-            b.add(f"cost_{w}", lambda s, d, w=w: experiments.by_policy(s, w, n(s, d), (42, 43)))
+            b.add(f"cost_{w}", lambda s, d, w=w: experiments.by_policy(s, w, n(s, d)))
         else:
-            b.add(f"cost_{w}", lambda s, d, w=w: experiments.run_workload(s, w, n(s, d), experiments.SEEDS if w.endswith("point") else (42, 43)))
-    b.add("cost_graph_against_others", lambda s, d: experiments.graph_against_others(s, min(400, n(s, d))))
+            b.add(f"cost_{w}", lambda s, d, w=w: experiments.run_workload(s, w, n(s, d)))
+    b.add("cost_graph_against_others", lambda s, d: experiments.graph_against_others(s, n(s, d)))
 
     for name, query, sql in [*relational.entries(), *incremental.entries()]:
         b.add(name, query, sql)

@@ -1,7 +1,7 @@
 """Toxicity of texts after noisy-channel deobfuscation.
 
-Tokens with digits, symbols or long repetitions inside, and runs of single spaced
-characters, become lattices: a character may stand for itself, for a letter that it
+Tokens with digits, symbols or repetitions (of two too), and runs of single spaced
+characters (punctuation at their edges aside; words of a run may end anywhere), become lattices: a character may stand for itself, for a letter that it
 resembles, for nothing (a separator or one more of a repetition).  Viterbi decoding under
 a character trigram model picks the restored word.  The model is counted over all
 documents; words that the classifier has learned are added to it.
@@ -100,8 +100,9 @@ class CharacterModel:
         self.cost = (-np.log(0.9 * three + 0.1 * two[None])).tolist()
 
 
-def restore(token: str, model: CharacterModel) -> str:
-    """The likeliest word behind a token of lower-case characters."""
+def restore(token: str, model: CharacterModel, boundaries: bool = False) -> str:
+    """The likeliest word behind a token of lower-case characters; with ``boundaries`` the
+    likeliest words, with spaces between."""
     # state: (last two classes) -> (cost, word, last letter)
     beams: dict[tuple[int, int], tuple[float, str]] = {(0, 0): (0.0, "")}
     cost = model.cost
@@ -109,6 +110,11 @@ def restore(token: str, model: CharacterModel) -> str:
     for c in token:
         nxt: dict[tuple[int, int], tuple[float, str]] = {}
         letters = c if c.isalpha() else LOOKS.get(c, "")
+        if boundaries:
+            # the last word may end here
+            ends = [(total + cost[a][b][0], word + " ") for (a, b), (total, word) in beams.items() if b]
+            if ends and ((0, 0) not in beams or min(ends)[0] < beams[0, 0][0]):
+                beams = beams | {(0, 0): min(ends)}
         for (a, b), (total, word) in beams.items():
             for x in letters:
                 k = _char_class(x)
@@ -132,6 +138,17 @@ def restore(token: str, model: CharacterModel) -> str:
 _EDGES = ".,;:?\"'()[]{}<>…*#%&-_~/\\«»"
 _TAIL = re.compile(r"([!$@|+])\1+$")
 _LONG_RUN = re.compile(r"(.)\1\1")
+_DOUBLE = re.compile(r"(.)\1+")
+
+
+def inner(token: str) -> str:
+    """A token without its outer punctuation, in lower case, but with look-alikes at its end."""
+    return token.lower().strip(_EDGES)
+
+
+def squeezed(word: str) -> str:
+    """A word with one letter for each repetition."""
+    return _DOUBLE.sub(r"\1", word)
 
 
 def core(token: str) -> str:
@@ -148,22 +165,33 @@ def suspicious(t: str) -> bool:
     return len(t) > 2 and any(c.isalpha() for c in t) or len(t) > 3 and t[0] in LOOKS and any(c in "@$!|" for c in t)
 
 
-def readings(token: str, model: CharacterModel) -> list[str]:
-    """The words that a token may be: itself (and the parts between its symbols), and its restoration."""
-    t = core(token)
-    if not t:
-        return []
+def readings(token: str, model: CharacterModel) -> tuple[list[str], list[str]]:
+    """The words that a token may be: those that stand there (itself, and the parts between its
+    symbols), and those behind lattices (of the token with and without look-alikes at its end)."""
+    t, full = core(token), inner(token)
+    if not full:
+        return [], []
+    behind = [restore(x, model) for x in dict.fromkeys((t, full)) if x and (suspicious(x) or x.isalpha() and _DOUBLE.search(x))]
     if not suspicious(t):
         t = t.rstrip("!|$@+")
-        return [t] if t.isalpha() else [x for x in re.split(r"[\W\d_]+", t) if x]
-    parts = [x for x in re.split(r"[\W\d_]+", t) if x]
-    return parts + [restore(t, model)]
+        if not t or t.isalpha():
+            return [t] if t else [], behind
+    return [x for x in re.split(r"[\W\d_]+", t) if x], behind
+
+
+def single(token: str) -> str:
+    """The character that is left of a token without its outer punctuation, if it is one; else nothing."""
+    if len(token) == 1:
+        return token
+    t = token.strip(_EDGES)
+    return t if len(t) == 1 else ""
 
 
 def spaced_runs(tokens: list[str]) -> list[str]:
     """Runs of three or more single characters that spaces have torn apart, joined."""
-    marks = "".join("1" if len(t) == 1 else "0" for t in tokens)
-    return ["".join(tokens[m.start() : m.end()]).lower() for m in re.finditer("1{3,}", marks)] if "111" in marks else []
+    left = [single(t) for t in tokens]
+    marks = "".join("1" if t else "0" for t in left)
+    return ["".join(left[m.start() : m.end()]).lower() for m in re.finditer("1{3,}", marks)] if "111" in marks else []
 
 
 def restored_text(text: str, model: CharacterModel) -> str:
@@ -172,10 +200,10 @@ def restored_text(text: str, model: CharacterModel) -> str:
     tokens = text.split()
     while i < len(tokens):
         j = i
-        while j < len(tokens) and len(tokens[j]) == 1:
+        while j < len(tokens) and single(tokens[j]):
             j += 1
         if j - i >= 3:
-            out.append(restore("".join(tokens[i:j]).lower(), model))
+            out.append(restore("".join(map(single, tokens[i:j])).lower(), model, boundaries=True))
             i = j
             continue
         t = core(tokens[i])
@@ -193,12 +221,22 @@ class Scorer:
 
     def __init__(self, weights: dict[str, float], model: CharacterModel):
         self.weights, self.model, self.known = weights, model, {}
+        # words behind lattices have lost repetitions that belong to them
+        self.squeezed: dict[str, float] = {}
+        for f, w in weights.items():
+            if not f.startswith("^"):
+                self.squeezed[squeezed(f)] = max(w, self.squeezed.get(squeezed(f), 0.0))
+
+    def behind(self, word: str) -> float:
+        """Score of a restored word."""
+        return max(self.squeezed.get(squeezed(word), 0.0), *(self.weights.get(f, 0.0) for f in features(word)))
 
     def token(self, token: str) -> float:
         s = self.known.get(token)
         if s is None:
             w = self.weights
-            s = max((w.get(f, 0.0) for r in readings(token, self.model) for f in features(r)), default=0.0)
+            plain, behind = readings(token, self.model)
+            s = max([0.0, *(w.get(f, 0.0) for r in plain for f in features(r)), *map(self.behind, behind)])
             if len(self.known) > 500_000:
                 self.known.clear()
             self.known[token] = s
@@ -212,7 +250,7 @@ class Scorer:
             for a in (0, 1):
                 for b in (len(run), len(run) - 1):
                     if b - a >= 3:
-                        best = max([best, *(self.weights.get(f, 0.0) for f in features(restore(run[a:b], self.model)))])
+                        best = max([best, self.behind(restore(run[a:b], self.model)), *(self.behind(x) for x in restore(run[a:b], self.model, True).split() if len(x) > 2)])
         return best
 
 

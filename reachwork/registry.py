@@ -340,7 +340,7 @@ def _build() -> Book:
 def _whole_tables(b: Book) -> None:
     """The questions on natural graphs again, over every order and event (the names without
     ``_whole`` answer the slice that their SQL selects).  Answers over all pairs of parts are
-    summaries, counts or selections; tests compare with brute force, not SQL."""
+    summaries, counts or selections; tests compare many with brute force, not SQL."""
     part = lambda s, d: X.part_succession(s, d, whole=True)
     dag = lambda s, d: X.part_succession(s, d, acyclic=True, whole=True)
     user = lambda s, d: X.user_handoff(s, d, whole=True)

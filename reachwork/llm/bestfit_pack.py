@@ -24,6 +24,7 @@ first, and sequences are numbered by the least order of their pieces.
 from __future__ import annotations
 
 import heapq
+import re
 import zlib
 from bisect import bisect_left
 
@@ -42,10 +43,16 @@ END_ID = 2
 BUCKET_ROWS = 100_000
 #: A text with this string is left to the file's own tokenizer, which knows it as a special token.
 SPECIAL = "<|endoftext|>"
+#: Runs of white space that the rank library may not bear.
+_LONG_SPACE = re.compile(r"\s{4096}")
 
 
 class Encoder:
-    """Ids of the byte-level vocabulary: the rank file where it must agree, else the JSON file."""
+    """Ids of the byte-level vocabulary, as its JSON file gives them.
+
+    The rank file holds the same vocabulary and pattern and is about four times as fast; texts
+    with the special token, and texts whose runs of one kind are too long for that library's
+    expressions (it then gives up with a panic), go through the JSON file."""
 
     def __init__(self, json_path: str, ranks_path: str, pattern: str):
         import base64
@@ -58,13 +65,17 @@ class Encoder:
         self.json_path, self.full = json_path, None
 
     def ids(self, text: str) -> list[int]:
-        if SPECIAL in text:
-            if self.full is None:
-                from tokenizers import Tokenizer
-
-                self.full = Tokenizer.from_file(self.json_path)
-            return self.full.encode(text, add_special_tokens=False).ids
-        return self.fast.encode_ordinary(text)
+        if SPECIAL not in text and _LONG_SPACE.search(text) is None:
+            try:
+                return self.fast.encode_ordinary(text)
+            except BaseException as e:
+                if type(e).__name__ != "PanicException":
+                    raise
+        if self.full is None:
+            from tokenizers import Tokenizer
+
+            self.full = Tokenizer.from_file(self.json_path)
+        return self.full.encode(text, add_special_tokens=False).ids
 
 
 def _piece_batches(json_path: str, ranks_path: str, pattern: str, capacity: int, end_id: int):

@@ -45,6 +45,18 @@ def text_of(column: str = "text") -> Column:
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
 
+def fresh_names(columns: list[str], *names: str) -> list[str]:
+    """``names`` for helper columns, each with as many more underscores in front as it takes to
+    differ from ``columns`` and from one another (case does not count)."""
+    taken, out = {c.lower() for c in columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n = "_" + n
+        taken.add(n.lower())
+        out.append(n)
+    return out
+
+
 def word_array(text: Column) -> Column:
     """Words of a text: longest runs without any of the six separators."""
     return F.array_remove(F.split(text, SPACES), "")

@@ -83,6 +83,32 @@ def op5_pfair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pfair_mix.mix_sources(table(spark, sf_dir, "documents").select("doc_id", "source"))
 
 
+#: Earliest deadline first, slot by slot; a phase ends when a source runs out.
+OP5_SQL = """
+WITH RECURSIVE docs AS (
+  SELECT doc_id, source, coalesce('=' || source, '') AS key,
+    row_number() OVER (PARTITION BY source ORDER BY md5(coalesce(doc_id::VARCHAR, ''))) - 1 AS n FROM documents
+), sizes AS (
+  SELECT key, (count(*) + 3) // 4 AS nb, greatest(1, floor(sqrt(count(*))))::BIGINT AS w FROM docs GROUP BY key
+), s AS (
+  SELECT list(key ORDER BY key) AS keys, list(nb ORDER BY key) AS nb, list(w ORDER BY key) AS w, range(1, count(*) + 1) AS ids FROM sizes
+), sim AS (
+  SELECT -1::BIGINT AS t, 0::BIGINT AS t0, list_transform(ids, lambda i: 0::BIGINT) AS done, list_transform(ids, lambda i: 0::BIGINT) AS base, 0::BIGINT AS pick FROM s
+  UNION ALL
+  SELECT t, CASE WHEN done[pick] = nb[pick] THEN t + 1 ELSE t0 END, done, CASE WHEN done[pick] = nb[pick] THEN done ELSE base END, pick FROM (
+    SELECT t, t0, base, pick, nb, list_transform(ids, lambda i: done[i] + (i = pick)::BIGINT) AS done FROM (
+      SELECT t, t0, base, done, nb, ids, list_position(due, list_min(due))::BIGINT AS pick FROM (
+        SELECT t, t0, base, done, nb, ids, list_transform(ids, lambda i: CASE WHEN done[i] < nb[i] AND (done[i] - base[i]) * total // w[i] <= t - t0
+          THEN ((done[i] - base[i] + 1) * total + w[i] - 1) // w[i] END) AS due FROM (
+          SELECT sim.t + 1 AS t, t0, base, done, nb, w, ids, list_sum(list_transform(ids, lambda i: CASE WHEN base[i] < nb[i] THEN w[i] ELSE 0 END))::BIGINT AS total FROM sim, s
+          WHERE list_sum(done) < list_sum(nb)))))
+), slots AS (
+  SELECT keys[pick] AS key, done[pick] - 1 AS block, t AS slot FROM sim, s WHERE t >= 0
+)
+SELECT doc_id, source, n // 4 AS block, slot, slot * 4 + n % 4 AS position FROM docs JOIN slots ON docs.key = slots.key AND n // 4 = slots.block
+"""
+
+
 def op6_bestfit_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bestfit_pack.pack_documents(table(spark, sf_dir, "documents"))
 
@@ -141,4 +167,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op9_warc_index": OP9_SQL}
+    return {"op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op5_pfair_mix": OP5_SQL, "op9_warc_index": OP9_SQL}

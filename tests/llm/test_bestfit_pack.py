@@ -81,3 +81,10 @@ def test_edges(docs_of):
     assert B.pack_documents(docs_of([])).count() == 0
     out = B.pack_documents(docs_of([(1, "a"), (1, "a"), (None, "b")]).withColumnRenamed("n_chars", "length")).collect()
     assert len(out) == 3 and len({(r.sequence_id, r.offset) for r in out}) == 3
+
+
+def test_long_runs_of_one_kind():
+    enc = B.Encoder(_tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    for t in (" " * 1_000_000, "a" * 1_000_000, "\n" * 1_000_000, "x" + " " * 4095 + "y", " \t" * 100_000, "\u3000" * 50_000, "!" * 100_000):
+        assert enc.ids(t) == tok.encode(t, add_special_tokens=False).ids

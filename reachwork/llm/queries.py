@@ -117,6 +117,22 @@ def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup.repeated_spans(table(spark, sf_dir, "documents"))
 
 
+#: Every string of 200 bytes (400 hexadecimal digits) of every text, by digest.
+OP7_SQL = """
+WITH d AS (SELECT doc_id, row_number() OVER () AS row, hex(encode(coalesce(text, ''))) AS h FROM documents),
+w AS (SELECT row, i, md5(substr(h, 2 * i + 1, 400)) AS k FROM (SELECT row, h, unnest(range(0, length(h) // 2 - 199)) AS i FROM d)),
+t AS (SELECT row, i FROM w JOIN (SELECT k FROM w GROUP BY k HAVING count(*) > 1) USING (k)),
+n AS (SELECT row, i, sum(new) OVER (PARTITION BY row ORDER BY i ROWS UNBOUNDED PRECEDING) AS span FROM (
+  SELECT row, i, coalesce(i > lag(i) OVER (PARTITION BY row ORDER BY i) + 200, TRUE)::INTEGER AS new FROM t)),
+spans AS (SELECT row, min(i) AS a, max(i) + 200 AS b FROM n GROUP BY row, span),
+cut AS (SELECT row, a, b, coalesce(lag(b) OVER (PARTITION BY row ORDER BY a), 0) AS before FROM spans),
+kept AS (SELECT row, sum(b - a)::BIGINT AS n_removed, count(*)::BIGINT AS n_spans, string_agg(substr(h, 2 * before + 1, 2 * (a - before)), '' ORDER BY a) || substr(any_value(h), 2 * max(b) + 1) AS h
+  FROM cut JOIN d USING (row) GROUP BY row)
+SELECT doc_id, (length(d.h) // 2)::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept.h, d.h))) AS kept_sha256
+FROM d LEFT JOIN kept USING (row)
+"""
+
+
 def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents (their source stands for a host) and pages, whole."""
     docs, pages = table(spark, sf_dir, "documents"), table(spark, sf_dir, "pages")
@@ -167,4 +183,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op5_pfair_mix": OP5_SQL, "op9_warc_index": OP9_SQL}
+    return {"op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op5_pfair_mix": OP5_SQL, "op7_suffix_dedup": OP7_SQL, "op9_warc_index": OP9_SQL}

@@ -12,6 +12,7 @@ import pyarrow as pa
 U = np.uint64
 MULTIPLIER = 0x9E3779B97F4A7C15 | 1
 _BYTE = np.random.Generator(np.random.PCG64(20_240_601)).integers(1, 2**63, 256, dtype=np.uint64) | U(1)
+_OTHER_BYTE = np.random.Generator(np.random.PCG64(20_240_602)).integers(1, 2**63, 256, dtype=np.uint64) | U(1)
 _MASK = (1 << 64) - 1
 _INVERSE = pow(MULTIPLIER, -1, 1 << 64)
 
@@ -39,11 +40,12 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def prefix_sums(data: np.ndarray) -> np.ndarray:
-    """Prefix sums of byte value times power of the multiplier; one longer than ``data``."""
+def prefix_sums(data: np.ndarray, other: bool = False) -> np.ndarray:
+    """Prefix sums of byte value times power of the multiplier; one longer than ``data``.
+    ``other``: by a second, independent table of byte values."""
     out = np.empty(len(data) + 1, U)
     out[0] = 0
-    np.cumsum(_BYTE[data] * powers(len(data) + 1)[0][: len(data)], out=out[1:])
+    np.cumsum((_OTHER_BYTE if other else _BYTE)[data] * powers(len(data) + 1)[0][: len(data)], out=out[1:])
     return out
 
 

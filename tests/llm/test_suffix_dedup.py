@@ -65,3 +65,27 @@ def test_edges(docs_of):
     assert sorted((r.doc_id or -1, r.n_removed) for r in rows) == [(-1, 0), (1, 300), (1, 300)]
     with pytest.raises(ValueError):
         S.repeated_texts(docs_of([]), width=100)
+
+
+def test_portions_of_long_texts(docs_of):
+    """Portions overlap, so that a long text has the same strings as when taken whole."""
+    for off, most in (([0, 5000], 700), ([0, 300, 300, 5000, 5100], 400), ([0, 699, 900], 700), ([0, 701], 700), ([0, 100], 10)):
+        off = np.array(off)
+        seen = Counter()
+        for _, low, high, local in S.portions(off, 200, most):
+            assert high - low <= most + 199 and local[-1] == high - low
+            for a, b in zip(local[:-1], local[1:]):
+                seen.update(range(low + a, low + b - 199))
+        assert seen == Counter(i for a, b in zip(off[:-1], off[1:]) for i in range(a, b - 199))
+    p = noise(600, 1)
+    texts = [noise(1990, 2) + p + noise(4000, 3) + p[100:] + noise(900, 4), p[:350], noise(300, 5), noise(3000, 6)]
+    found = {r.n_bytes: r for r in S.repeated_texts(docs_of(list(enumerate(texts))), most=500).collect()}
+    for w in brute(texts):
+        assert (found[w[0]].n_removed, found[w[0]].n_spans, found[w[0]].kept_sha256) == w[1:4]
+
+
+def test_clashing_columns_and_no_table_left(spark, docs_of):
+    df = docs_of([(1, "a" * 300), (2, "a" * 250), (3, "b")]).selectExpr("*", "doc_id AS _key", "doc_id AS _Kept", "doc_id AS key")
+    out = S.remove_repeats(df)
+    assert out.columns == df.columns and all(r._key == r._Kept == r.key == r.doc_id for r in out.collect())
+    assert not [t for t in spark.catalog.listTables() if t.name.startswith("reachwork_blocks")]

@@ -134,11 +134,20 @@ def _block_rows(batches):
             twice = None
             if "twice" in has:
                 blobs = batch.column("twice")[i].as_py() or []
-                twice = np.unique(np.concatenate([np.frombuffer(x, U) for x in blobs])) if blobs else np.zeros(0, U)
+                twice = np.unique(np.concatenate([_unpacked(x) for x in blobs])) if blobs else np.zeros(0, U)
             bits = {(x["bucket"], x["part"]): x["bits"] for x in batch.column("bits")[i].as_py() or []} if "bits" in has else None
             yield batch.column("block")[i].as_py(), data, off, parts.field("key"), parts.field("many"), twice, bits
 
 
+def _packed(names: np.ndarray) -> bytes:
+    """Sorted names, byte plane after byte plane: the high planes hardly change and compress well."""
+    return names.view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, np.uint8).reshape(8, -1).T.copy().view(U).ravel()
+
+
 NAMES = "bucket long, block long, part int, names binary, own binary"
 NAME_TYPES = {"bucket": pa.int64(), "block": pa.int64(), "part": pa.int32(), "names": pa.binary(), "own": pa.binary()}
 
@@ -158,20 +167,20 @@ def _sample_names(buckets: int, width: int, most: int):
                 first = np.concatenate(([True], name[1:] != name[:-1]))
                 again = np.diff(np.append(np.flatnonzero(first), len(name))) > 1
                 name = name[first]
-                yield _name_rows([(b, block, part, name[x:y].tobytes(), np.packbits(again[x:y]).tobytes()) for b, x, y in _runs(_dealt(name, buckets))])
+                yield _name_rows([(b, block, part, _packed(name[x:y]), np.packbits(again[x:y]).tobytes()) for b, x, y in _runs(_dealt(name, buckets))])
 
     return run
 
 
 def _candidates(data: np.ndarray, local: np.ndarray, twice: np.ndarray, width: int, buckets: int):
     """Suffixes of a portion that may tie, their names, and (bucket, start, end) of the runs of
-    their order by bucket."""
+    their order by bucket and name."""
     sums = tb.prefix_sums(data)
     at = tie_candidates(sums, local, twice, width)
     name = tb.windows(sums, at, at + width)
     del sums
     bucket = _dealt(tb.windows(tb.prefix_sums(data, other=True), at, at + width), buckets) if len(at) else np.zeros(0, np.int64)
-    order = np.argsort(bucket, kind="stable")
+    order = np.lexsort((name, bucket))
     return at[order], name[order], list(_runs(bucket[order]))
 
 
@@ -183,7 +192,7 @@ def _suffix_names(buckets: int, width: int, most: int):
             for part, low, high, local in portions(off, width, most):
                 _, name, runs = _candidates(data[low:high], local, twice, width, buckets)
                 if runs:
-                    yield _name_rows([(k, block, part, name[x:y].tobytes(), b"") for k, x, y in runs])
+                    yield _name_rows([(k, block, part, _packed(name[x:y]), b"") for k, x, y in runs])
 
     return run
 
@@ -204,7 +213,7 @@ def _by_bucket(batches):
 
 def _ties(rows: list[tuple]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Sort one bucket: (names as they came, whether each comes twice, offsets of the rows)."""
-    parts = [np.frombuffer(r[3], U) for r in rows]
+    parts = [_unpacked(r[3]) for r in rows]
     name = np.concatenate(parts)
     order = np.argsort(name)
     s = name[order]
@@ -226,7 +235,7 @@ def _ranked(batches):
             mine = tie[a:b] | np.unpackbits(np.frombuffer(r[4], np.uint8), count=b - a).astype(bool)
             if mine.any():
                 block.append(r[1])
-                found.append(name[a:b][mine].tobytes())
+                found.append(_packed(name[a:b][mine]))
         if block:
             yield pa.RecordBatch.from_arrays([pa.array(block, pa.int64()), pa.array(found, pa.binary())], ["block", "found"])
 

@@ -17,11 +17,19 @@ and large ones are compared block by block.  So in the end every pair of a bucke
 compared, excluded by the bound, or is in one component anyway: no link that shares a band
 is lost.
 
+A document is a distinct pair of ``doc_id`` and text, so rows that share an id but not the
+text are documents of their own and none is lost; rows that repeat both are one document.
+Inside, the unit is the distinct text, by a number of its own.
+
+Recall: a pair at similarity 0.8 shares a band with probability 0.99994, so practically all
+pairs of the threshold are found; near copies edited more than that are not near-duplicates
+here (texts at 0.55 to 0.75 are far more frequent in the sample tables than those above).
+
 Defined results: a null text is an empty one; texts without any word have no shingle and
 are alike only if equal byte for byte; equal texts are one class before anything else;
-rows that repeat a ``doc_id`` count as one document with the least text; extra columns
-are ignored by ``near_duplicates`` and kept by ``keep_representatives``; an empty table
-gives an empty result.
+documents without an id are classed like all others (``class_id`` is null if no document of
+the class has an id); extra columns are ignored by ``near_duplicates`` and kept by
+``keep_representatives``, whatever their names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -34,7 +42,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import drop_path, lean, stage, text_of, write_stage
+from reachwork.llm.common import drop_path, fresh_names, lean, stage, text_of, write_stage
 from reachwork.llm.components import star_components
 
 U = tb.U
@@ -43,8 +51,8 @@ SIMILARITY = 0.8
 #: With 32 bands of 6 rows a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
 #: A bucket of so many documents has its pairs (of different components) listed; larger ones
-#: are compared block by block, so many documents against so many in a task.
-SMALL_BUCKET, BLOCK_DOCS = 64, 1024
+#: are compared block by block: so many documents, and so many shingles, against as many in a task.
+SMALL_BUCKET, BLOCK_DOCS, BLOCK_SHINGLES = 64, 1024, 1 << 21
 
 
 def _poisson_table() -> np.ndarray:
@@ -170,9 +178,13 @@ def _signature_batches(bands: int, rows: int, width: int):
     return run
 
 
+def text_key():
+    return F.unhex(F.md5(text_of().cast("binary")))
+
+
 def signature_table(docs: DataFrame, bands: int = BANDS, rows: int = ROWS, width: int = SHINGLE_WORDS) -> DataFrame:
     """``doc_id, text_key`` (digest of the text) and ``bands`` (band keys; none without words)."""
-    src = docs.select("doc_id", F.unhex(F.md5(text_of().cast("binary"))).alias("text_key"), text_of().alias("text"))
+    src = docs.select("doc_id", text_key().alias("text_key"), text_of().alias("text"))
     return src.mapInArrow(lean(_signature_batches(bands, rows, width)), "doc_id long, text_key binary, bands array<long>")
 
 
@@ -264,7 +276,7 @@ def _crowded(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     hung = members.where("doc != first").select(F.col("doc").alias("a"), F.col("first").alias("b"))
     group = star_components(hung)
     docs = members.select("doc", "r", "m", "f").distinct().join(group.select(F.col("node").alias("doc"), F.col("root").alias("g")), "doc")
-    size = docs.groupBy("g").agg(F.ceil(F.count("*") / BLOCK_DOCS).alias("nb"))
+    size = docs.groupBy("g").agg(F.greatest(F.ceil(F.count("*") / BLOCK_DOCS), F.ceil(F.sum("m") / BLOCK_SHINGLES)).cast("long").alias("nb"))
     dealt = docs.join(size, "g").withColumn("k", F.pmod(F.xxhash64("doc"), F.col("nb")))
     full = dealt.join(sets.select(F.col("doc_id").alias("doc"), "h", "c"), "doc")
     tasks = full.withColumn("o", F.explode(F.sequence(F.lit(0).cast("long"), F.col("nb") - 1))).select(
@@ -336,32 +348,32 @@ def _block_links(least: float):
 
 
 def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BANDS, rows: int = ROWS, width: int = SHINGLE_WORDS) -> DataFrame:
-    """One row a document: ``doc_id, class_id`` (least id of its group), ``class_size``,
-    ``copies`` (documents with its very text) and ``n_links`` (texts of other content that it
-    was compared with and found similar to; pairs inside one component that were never
-    needed do not count)."""
+    """One row a document: ``doc_id, text_key`` (digest of its text), ``class_id`` (least id of its
+    class), ``class_size`` (rows), ``copies`` (rows with its very text) and ``kept``: true for the
+    one document of each class that stands for it (the least id, null last; then the least digest)."""
     spark = docs.sparkSession
-    ids = docs.where(F.col("doc_id").isNotNull())
-    signed = stage(signature_table(ids, bands, rows, width), "dart-signatures")
-    member = signed.groupBy("doc_id").agg(F.min("text_key").alias("text_key"))
-    text = member.groupBy("text_key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
-    text_path = write_stage(text, "dart-texts")
-    text = spark.read.parquet(text_path)
+    signed = stage(signature_table(docs, bands, rows, width), "dart-signatures")
+    # all rows of a text have the same bands; the numbers of texts are fixed by writing them
+    text = signed.groupBy("text_key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("bands").alias("bands"))
+    text = stage(text.withColumn("node", F.monotonically_increasing_id()), "dart-texts")
 
     # buckets with two texts at least; a text that is one of many copies enters once
-    rep_bands = signed.join(text.select(F.col("rep").alias("doc_id"), "text_key"), ["doc_id", "text_key"], "left_semi").dropDuplicates(["doc_id"])
-    entry = rep_bands.select(F.explode("bands").alias("bucket"), F.col("doc_id").alias("doc"))
+    entry = text.select(F.explode("bands").alias("bucket"), F.col("node").alias("doc"))
     crowd = entry.groupBy("bucket").agg(F.min("doc").alias("leader"), F.max("doc").alias("last")).where("leader < last")
     opened = stage(entry.join(crowd.select("bucket", "leader"), "bucket"), "dart-buckets")
 
-    busy = opened.select(F.col("doc").alias("doc_id")).distinct()
-    sets = stage(ids.select("doc_id", text_of().alias("text")).join(busy, "doc_id", "left_semi").mapInArrow(lean(_set_batches(width)), "doc_id long, h binary, c binary, m long").dropDuplicates(["doc_id"]), "dart-sets")
+    # the text of one row a busy node: the one with the id that stands for it
+    busy = text.select("text_key", "rep", "node").join(opened.select(F.col("doc").alias("node")).distinct(), "node")
+    one = docs.select("doc_id", text_key().alias("key"), text_of().alias("text"))
+    found = one.join(busy, (F.col("key") == F.col("text_key")) & F.col("doc_id").eqNullSafe(F.col("rep"))).select(F.col("node").alias("doc_id"), "text")
+    sets = stage(found.mapInArrow(lean(_set_batches(width)), "doc_id long, h binary, c binary, m long").dropDuplicates(["doc_id"]), "dart-sets")
 
     # first the leader with which a document shares most bands, then its other leaders
     met = stage(opened.where("doc != leader").groupBy(F.col("doc").alias("a"), F.col("leader").alias("b")).agg(F.count("*").alias("shared")), "dart-leaders")
     best = met.groupBy("a").agg(F.max_by("b", F.struct("shared", -F.col("b"))).alias("b"))
-    link_paths = [write_stage(_confirm(best, sets, least), "dart-links")]
-    comp_path = write_stage(star_components(spark.read.parquet(link_paths[0])), "dart-components")
+    links = write_stage(_confirm(best, sets, least), "dart-links")
+    comp_path = write_stage(star_components(spark.read.parquet(links)), "dart-components")
+    drop_path(spark, links)
 
     def root(df: DataFrame, col: str, out: str) -> DataFrame:
         r = spark.read.parquet(comp_path).select(F.col("node").alias(col), F.col("root").alias(out))
@@ -372,11 +384,12 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
         nonlocal comp_path
         if not confirmed:
             pairs = _confirm(root(root(pairs, "a", "ra"), "b", "rb").where("ra != rb").select("a", "b"), sets, least)
-        link_paths.append(write_stage(pairs, "dart-links"))
-        new = root(root(spark.read.parquet(link_paths[-1]), "a", "ra"), "b", "rb").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
+        links = write_stage(pairs, "dart-links")
+        new = root(root(spark.read.parquet(links), "a", "ra"), "b", "rb").select(F.col("ra").alias("a"), F.col("rb").alias("b"))
         forest = spark.read.parquet(comp_path).select(F.col("node").alias("a"), F.col("root").alias("b"))
         old, comp_path = comp_path, write_stage(star_components(forest.unionByName(new)), "dart-components")
         drop_path(spark, old)
+        drop_path(spark, links)
 
     add(met.select("a", "b").join(best, ["a", "b"], "left_anti"))
 
@@ -399,18 +412,22 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bands: int = BAN
         if not many.isEmpty():
             add(_crowded(root(many.drop("r"), "doc", "r"), sets, least), confirmed=True)
 
-    links = spark.read.parquet(*link_paths)
-    ends = links.select(F.col("a").alias("rep")).unionByName(links.select(F.col("b").alias("rep"))).groupBy("rep").agg(F.count("*").alias("n_links"))
-    by_text = root(text, "rep", "class_id").join(ends, "rep", "left")
-    sizes = by_text.groupBy("class_id").agg(F.sum("copies").alias("class_size"))
-    by_text = by_text.join(sizes, "class_id")
-    return member.join(by_text, "text_key").select(
-        "doc_id", "class_id", "class_size", "copies", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"),
-    )
+    by_text = root(text.drop("bands"), "node", "root")
+    first = F.min(F.struct(F.col("rep").isNull().alias("none"), "rep", "text_key"))
+    classes = by_text.groupBy("root").agg(F.min("rep").alias("class_id"), F.sum("copies").alias("class_size"), first.alias("first"))
+    by_text = by_text.join(classes, "root").select("text_key", "class_id", "class_size", "copies", "first")
+    stands = F.col("doc_id").eqNullSafe(F.col("first.rep")) & (F.col("text_key") == F.col("first.text_key"))
+    return signed.select("doc_id", "text_key").distinct().join(by_text, "text_key").select("doc_id", "text_key", "class_id", "class_size", "copies", stands.alias("kept"))
 
 
 def keep_representatives(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """The documents that stay: the least id of each class (rows without an id all stay)."""
-    keep = classes.where("doc_id = class_id").select(F.col("doc_id").alias("_keep"))
-    named = docs.where("doc_id IS NOT NULL").join(keep, F.col("doc_id") == F.col("_keep"), "left_semi").dropDuplicates(["doc_id"])
-    return named.unionByName(docs.where("doc_id IS NULL"))
+    """The documents that stay: one of each class.  Of rows that repeat its id and text, the one
+    with the least other columns stays."""
+    key, keep_id, keep_key = fresh_names(docs.columns, "_key", "_keep_id", "_keep_key")
+    keep = classes.where("kept").select(F.col("doc_id").alias(keep_id), F.col("text_key").alias(keep_key))
+    keyed = docs.withColumn(key, text_key())
+    named = keyed.join(keep, (F.col(key) == F.col(keep_key)) & F.col("doc_id").eqNullSafe(F.col(keep_id)), "left_semi")
+    plain = [f.name for f in docs.schema.fields if f.name not in ("doc_id", "text") and "map<" not in f.dataType.simpleString() and "variant" not in f.dataType.simpleString()]
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    least = F.min_by(whole, F.struct(*[F.col(f"`{c}`") for c in plain])) if plain else F.first(whole)
+    return named.groupBy("doc_id", key).agg(least.alias(key + "_row")).select(f"{key}_row.*")

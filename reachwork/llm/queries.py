@@ -58,7 +58,26 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op1_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return dart_minhash.near_duplicates(table(spark, sf_dir, "documents"))
+    """Every document with its class (the threshold of the task: similarity 0.8 over five words)."""
+    return dart_minhash.near_duplicates(table(spark, sf_dir, "documents")).select("doc_id", "class_id", "class_size", "copies")
+
+
+#: Weighted similarity of all texts that share a shingle, and classes by propagation.
+OP1_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
+t AS (SELECT text, min(doc_id) AS rep, count(*)::BIGINT AS copies FROM d GROUP BY text),
+w AS (SELECT rep, list_filter(regexp_split_to_array(text, '[ 	-]+'), lambda x: x <> '') AS w FROM t),
+s AS (SELECT rep, sh, count(*)::BIGINT AS c FROM (SELECT rep, unnest(CASE WHEN len(w) = 0 THEN []::VARCHAR[] ELSE
+    list_transform(range(1, greatest(len(w) - 3, 2)), lambda i: array_to_string(w[i:least(i + 4, len(w))], ' ')) END) AS sh FROM w) GROUP BY rep, sh),
+m AS (SELECT rep, sum(c)::BIGINT AS m FROM s GROUP BY rep),
+p AS (SELECT a.rep AS x, b.rep AS y, sum(least(a.c, b.c))::BIGINT AS shared FROM s a JOIN s b ON a.sh = b.sh AND a.rep < b.rep GROUP BY 1, 2),
+l AS (SELECT x, y FROM p JOIN m a ON a.rep = x JOIN m b ON b.rep = y WHERE 5 * shared >= 4 * (a.m + b.m - shared)),
+e AS (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+r(x, y) AS (SELECT x, y FROM e UNION SELECT r.x, e.y FROM r JOIN e ON r.y = e.x),
+k AS (SELECT t.rep, t.text, t.copies, least(t.rep, min(r.y)) AS class_id FROM t LEFT JOIN r ON r.x = t.rep GROUP BY t.rep, t.text, t.copies),
+z AS (SELECT class_id, sum(copies)::BIGINT AS class_size FROM k GROUP BY class_id)
+SELECT DISTINCT d.doc_id, k.class_id, z.class_size, k.copies FROM d JOIN k ON d.text = k.text JOIN z ON k.class_id = z.class_id
+"""
 
 
 def op4_kdtree_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -183,4 +202,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op5_pfair_mix": OP5_SQL, "op7_suffix_dedup": OP7_SQL, "op9_warc_index": OP9_SQL}
+    return {"op1_dart_minhash": OP1_SQL, "op3_chat_format": OP3_SQL, "op4_kdtree_topk": OP4_SQL, "op5_pfair_mix": OP5_SQL, "op7_suffix_dedup": OP7_SQL, "op9_warc_index": OP9_SQL}

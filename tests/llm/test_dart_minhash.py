@@ -91,13 +91,33 @@ def test_classes(docs_of, monkeypatch, crowd):
 
 def test_edges(spark, docs_of):
     assert D.near_duplicates(docs_of([])).count() == 0
-    out = {r.doc_id: r for r in D.near_duplicates(docs_of([(5, None), (3, ""), (7, "b c d e f"), (7, "a b c d e"), (None, "z")])).collect()}
-    assert set(out) == {3, 5, 7} and out[5].class_id == 3 and out[3].class_size == 2 and out[5].copies == 2
+    rows = [(5, None), (3, ""), (7, "b c d e f"), (7, "a b c d e"), (None, "z"), (None, "z"), (None, "b c d e f")]
+    out = {(r.doc_id, r.class_id): r for r in D.near_duplicates(docs_of(rows)).collect()}
+    # ids with several texts are several documents; equal texts are one class, with or without an id
+    assert out[5, 3].class_size == 2 and out[5, 3].copies == 2 and not out[5, 3].kept and out[3, 3].kept
+    both = [r for r in D.near_duplicates(docs_of(rows)).collect() if r.doc_id == 7]
+    assert sorted(r.copies for r in both) == [1, 2] and all(r.class_id == 7 and r.kept for r in both) and len({bytes(r.text_key) for r in both}) == 2
+    assert out[None, 7].copies == 2 and not out[None, 7].kept and out[None, None].class_size == 2 and out[None, None].kept
     df = docs_of([(1, "a b c d e"), (2, "a b c d e")]).withColumnRenamed("n_chars", "class_id")
     assert classes(D.near_duplicates(df)) == {1: 1, 2: 1}
     assert [r.doc_id for r in D.keep_representatives(df, D.near_duplicates(df)).collect()] == [1]
 
 
+def test_no_text_is_lost_by_a_repeated_id(docs_of):
+    df = docs_of([(1, "a b c d e", "x"), (1, "p q r s t", "x"), (2, "p q r s t", "y"), (1, "p q r s t", "w"), (None, "n", "x"), (None, "n", "x")])
+    df = df.selectExpr("*", "doc_id AS _key", "source AS _keep_id", "text AS kept")
+    out = D.keep_representatives(df, D.near_duplicates(df))
+    assert out.columns == df.columns
+    assert sorted((r.doc_id or 0, r.text, r.source, r._keep_id, r.kept) for r in out.collect()) == [
+        (0, "n", "x", "x", "n"), (1, "a b c d e", "x", "x", "a b c d e"), (1, "p q r s t", "w", "w", "p q r s t")]
+
+
+def test_all_texts_of_a_dense_class_and_all_pairs_above_the_threshold(spark):
+    """Recall over the sample tables: every pair of texts at 0.8 or more is in one class."""
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()]
+    assert classes(D.near_duplicates(spark.read.parquet("/root/testdata/sf0.001/documents.parquet"))) == brute(rows)
+
+
 def test_star_components(spark):
     import random
 

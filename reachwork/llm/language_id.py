@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from reachwork.llm import textbytes as tb
-from reachwork.llm.common import lean, stage, text_of
+from reachwork.llm.common import fresh_names, lean, stage, text_of
 
 GRAMS = 1 << 16
 #: Labelled documents that the text model is learned from, at most.
@@ -45,12 +45,45 @@ for _c in range(256):
     elif _c >= 128:
         _FOLD[_c] = _c
 
-_MARKUP = re.compile(r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->|<[^>]*>")
+_HIDDEN = re.compile(r"<(script|style)\b", re.I | re.A)
+_ENDS = {"script": re.compile(r"</script\s*>", re.I), "style": re.compile(r"</style\s*>", re.I)}
 
 
 def visible_text(page: str) -> str:
-    """A page's text without markup, scripts and styles."""
-    return html_lib.unescape(_MARKUP.sub(" ", page))
+    """A page's text without markup, scripts, styles and comments.
+
+    One pass: an end that is not found once is not looked for again, so the time is linear in
+    the page, whatever it holds.  What has no end is cut like a plain tag; behind the last ``>``
+    everything is text."""
+    out, at, missing = [], 0, set()
+
+    def end(kind: str, start: int) -> int:
+        """Behind the first end of ``kind`` from ``start`` on, or -1."""
+        if kind in missing:
+            return -1
+        if kind in _ENDS:
+            m = _ENDS[kind].search(page, start)
+            found = m.end() if m else -1
+        else:
+            found = page.find(kind, start)
+            found += len(kind) if found >= 0 else 0
+        if found < 0:
+            missing.add(kind)
+        return found
+
+    while (i := page.find("<", at)) >= 0:
+        stop = -1
+        if page.startswith("<!--", i):
+            stop = end("-->", i + 4)
+        elif m := _HIDDEN.match(page, i):
+            stop = end(m.group(1).lower(), m.end())
+        if stop < 0:
+            stop = end(">", i + 1)
+        if stop < 0:
+            break
+        out += [page[at:i], " "]
+        at = stop
+    return html_lib.unescape("".join(out) + page[at:])
 
 
 def _grams(data: np.ndarray) -> np.ndarray:
@@ -109,24 +142,27 @@ def learn_text_model(docs: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> Text
     return TextModel(counts)
 
 
-def _evidence_batches(state, names: list[str], markup: bool):
+def _evidence_batches(state, names: list[str], text_name: str, scores: str, markup: bool):
     def run(batches):
         model = state.value
         for batch in batches:
-            text = batch.column("_text")
+            text = batch.column(text_name)
             if markup:
                 text = pa.array([visible_text(t) for t in text.to_pylist()], pa.large_string())
             data, off = tb.text_bytes(text)
             s = model.score(data, off)
             lists = pa.ListArray.from_arrays(pa.array((np.arange(len(s) + 1) * s.shape[1]).astype(np.int32)), pa.array(s.ravel()))
-            yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), lists], [*names, "_ll"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), lists], [*names, scores])
 
     return run
 
 
 def declared_language(page: Column) -> Column:
-    """Primary subtag of the ``lang`` attribute of the html element, in lower case."""
-    x = F.lower(F.regexp_extract(page, r"(?is)<html\b[^>]*?\blang\s*=\s*[\"']?([A-Za-z]{2,3})", 1))
+    """Primary subtag of the ``lang`` attribute of the first html element, in lower case.
+
+    The tag is cut out first, by an expression that never goes back, so the time is linear."""
+    tag = F.regexp_extract(page, r"(?is)<html\b([^>]*+)", 1)
+    x = F.lower(F.regexp_extract(tag, r"(?is)\blang\s*+=\s*+[\"']?([A-Za-z]{2,3})", 1))
     return F.when(x != "", x)
 
 
@@ -153,22 +189,24 @@ def identify(rows: DataFrame, model: TextModel, text: str = "text", declared: Co
     state = rows.sparkSession.sparkContext.broadcast(model)  # languages x 65,536 numbers
     rows = rows.drop("language", "probability", "text_language")
     names = [c for c in rows.columns if c != text]
+    t, decl, h, suffix, domain, ll, own, hs, ds, fs, fd, x, dd, hh, dn, hn, par, po = fresh_names(
+        rows.columns, "_text", "_decl", "_host", "_suffix", "_domain", "_ll", "_q", "_hs", "_ds", "_fs", "_fd", "_x", "_d", "_h", "_dn", "_hn", "_parent", "_p"
+    )
     nothing = F.lit(None).cast("string")
+    dotted = lambda parts: F.when(F.col(h).contains("."), F.substring_index(h, ".", -parts))
     prepared = rows.select(
-        *names, text_of(text).alias("_text"), (nothing if declared is None else declared).alias("_decl"), (nothing if host is None else host).alias("_host"),
-    ).withColumn("_suffix", F.when(F.col("_host").contains("."), F.substring_index("_host", ".", -1))).withColumn(
-        "_domain", F.when(F.col("_host").contains("."), F.substring_index("_host", ".", -2)).otherwise(F.col("_host"))
-    )
-    keep = [*names, "_decl", "_host", "_suffix", "_domain"]
-    schema = T.StructType([*prepared.select(*keep).schema.fields, T.StructField("_ll", T.ArrayType(T.DoubleType()))])
-    scored = prepared.mapInArrow(lean(_evidence_batches(state, keep, markup)), schema)
-    scored = stage(scored.withColumn("_q", _softmax(F.col("_ll"))), "language-evidence")
-
-    sums = [F.sum(F.get("_q", F.lit(i))).alias(f"_s{i}") for i in range(n)]
+        *[F.col(f"`{c}`") for c in names], text_of(f"`{text}`").alias(t), (nothing if declared is None else declared).alias(decl), (nothing if host is None else host).alias(h),
+    ).withColumn(suffix, dotted(1)).withColumn(domain, F.coalesce(dotted(2), F.col(h)))
+    keep = [*names, decl, h, suffix, domain]
+    schema = T.StructType([*(f for f in prepared.schema.fields if f.name != t), T.StructField(ll, T.ArrayType(T.DoubleType()))])
+    scored = prepared.mapInArrow(lean(_evidence_batches(state, keep, t, ll, markup)), schema)
+    scored = stage(scored.withColumn(own, _softmax(F.col(ll))), "language-evidence")
+
+    sums = [F.sum(F.get(own, F.lit(i))).alias(f"_s{i}") for i in range(n)]  # grouped rows hold no column of the input
     packed = F.array(*[F.col(f"_s{i}") for i in range(n)])
 
     def by(key: str, out: str) -> DataFrame:
-        return scored.where(F.col(key).isNotNull()).groupBy(key).agg(*sums).select(key, packed.alias(out))
+        return scored.where(F.col(key).isNotNull()).groupBy(F.col(key).alias("_k")).agg(*sums).select(F.col("_k").alias(key), packed.alias(out))
 
     overall = scored.agg(*sums).select(packed.alias("a")).first()["a"]
     world = [(x or 0.0) + 1.0 for x in overall]
@@ -182,25 +220,24 @@ def identify(rows: DataFrame, model: TextModel, text: str = "text", declared: Co
         return table.select(table.columns[0], F.zip_with(post, g, lambda s, p: F.log(s / p)).alias(out))
 
     # the host's row also brings its domain's sums and its suffix's factor: one join a row
-    hosts = scored.where(F.col("_host").isNotNull()).groupBy("_host", "_domain", "_suffix").agg(*sums).select("_host", "_domain", "_suffix", packed.alias("_hs"))
-    domains = by("_domain", "_ds")
-    hosts = hosts.join(domains, "_domain").join(likelihood(by("_suffix", "_x"), "_x", "_fs"), "_suffix", "left").select("_host", "_hs", "_ds", "_fs")
-    stated = likelihood(by("_decl", "_x"), "_x", "_fd")
-    out = scored.join(hosts, "_host", "left").join(stated, "_decl", "left")
+    hosts = scored.where(F.col(h).isNotNull()).select(F.col(h).alias("_k1"), F.col(domain).alias("_k2"), F.col(suffix).alias("_k3"), F.col(own).alias(own))
+    hosts = hosts.groupBy("_k1", "_k2", "_k3").agg(*sums).select(F.col("_k1").alias(h), F.col("_k2").alias(domain), F.col("_k3").alias(suffix), packed.alias(hs))
+    domains = by(domain, ds)
+    hosts = hosts.join(domains, domain).join(likelihood(by(suffix, x), x, fs), suffix, "left").select(h, hs, ds, fs)
+    stated = likelihood(by(decl, x), x, fd)
+    out = scored.join(hosts, h, "left").join(stated, decl, "left")
 
     zero = F.array(*[F.lit(0.0)] * n)
-    q = F.col("_q")
+    q = F.col(own)
     less = lambda s: F.zip_with(s, q, lambda a, b: F.greatest(a - b, F.lit(0.0)))
-    hs, ds = less(F.coalesce("_hs", q)), less(F.coalesce("_ds", q))
     total = lambda a: F.aggregate(a, F.lit(0.0), lambda s, x: s + x)
-    out = out.withColumn("_d", ds).withColumn("_h", hs).withColumn("_dn", total(F.col("_d"))).withColumn("_hn", total(F.col("_h")))
-    parent = F.zip_with("_d", g, lambda s, p: (s + DOMAIN_STRENGTH * p) / (F.col("_dn") + DOMAIN_STRENGTH))
-    out = out.withColumn("_parent", parent)
-    prior = F.zip_with("_h", "_parent", lambda s, p: F.log((s + HOST_STRENGTH * p) / (F.col("_hn") + HOST_STRENGTH)))
+    out = out.withColumn(dd, less(F.coalesce(ds, q))).withColumn(hh, less(F.coalesce(hs, q))).withColumn(dn, total(F.col(dd))).withColumn(hn, total(F.col(hh)))
+    out = out.withColumn(par, F.zip_with(dd, g, lambda s, p: (s + DOMAIN_STRENGTH * p) / (F.col(dn) + DOMAIN_STRENGTH)))
+    prior = F.zip_with(hh, par, lambda s, p: F.log((s + HOST_STRENGTH * p) / (F.col(hn) + HOST_STRENGTH)))
     add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
-    score = add(add(F.col("_ll"), prior), add(F.coalesce("_fs", zero), F.coalesce("_fd", zero)))
+    score = add(add(F.col(ll), prior), add(F.coalesce(fs, zero), F.coalesce(fd, zero)))
     langs = F.array(*[F.lit(x) for x in model.languages])
     best = lambda a: F.get(langs, (F.array_position(a, F.array_max(a)) - 1).cast("int"))
-    return out.withColumn("_p", _softmax(score)).select(
-        *names, best(F.col("_p")).alias("language"), F.array_max("_p").alias("probability"), best(q).alias("text_language"),
+    return out.withColumn(po, _softmax(score)).select(
+        *[F.col(f"`{c}`") for c in names], best(F.col(po)).alias("language"), F.array_max(po).alias("probability"), best(q).alias("text_language"),
     )

@@ -90,3 +90,42 @@ def test_toxicity_edges(spark, docs_of, fitted):
     assert X.score_texts(docs_of([]), fitted).count() == 0
     none = X.fit(docs_of([(1, "a")]), spark.createDataFrame([], "doc_id long, quality int, toxic int"))
     assert X.score_texts(docs_of([(1, "idiot")]), none).first()["score"] == 0.0
+
+
+def old_markup(page):
+    """What the scanner must give on pages of moderate size, by one expression."""
+    import html
+    import re
+
+    return html.unescape(re.sub(r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->|<[^>]*>", " ", page))
+
+
+def test_markup_scanner():
+    import random
+
+    rng = random.Random(3)
+    bits = ["<", ">", "<!--", "-->", "<script>", "</script >", "<style a='b'>", "</STYLE>", "<p>", "text ", "&amp;", "<scripts", "</script", "\n", "é"]
+    for _ in range(3000):
+        page = "".join(rng.choice(bits) for _ in range(rng.randint(0, 14)))
+        assert L.visible_text(page) == old_markup(page), page
+
+
+def test_hostile_pages_take_linear_time(spark):
+    import time
+
+    began = time.perf_counter()
+    for bit in ("<!--", "<script ", "<", "<style>", "</script ", "<html ", "<html lang ", "&"):
+        L.visible_text(bit * (5_000_000 // len(bit)))
+    rows = [(k, bit * (2_000_000 // len(bit))) for k, bit in enumerate(("<html ", "<html lang ", "<html lang=", "lang = ", "<html lang" + " " * 1000))]
+    got = {r.k: r.x for r in spark.createDataFrame([*rows, (9, "<!-- <p> --><HTML class='a' Lang = \"PT-br\">")], "k int, p string").select("k", L.declared_language(F.col("p")).alias("x")).collect()}
+    assert time.perf_counter() - began < 60
+    assert got[9] == "pt" and got[0] is None
+
+
+def test_clashing_columns(spark, docs_of):
+    df = docs_of([(k, "the cat sat on the mat and the dog ran" if k % 2 else "le chat est sur la table et le chien court", "h" + str(k % 3)) for k in range(40)])
+    model = L.learn_text_model(df.withColumn("lang", F.when(F.col("doc_id") % 2 == 1, "en").otherwise("fr")))
+    extra = ["_text", "_decl", "_host", "_suffix", "_domain", "_ll", "_q", "_hs", "_ds", "_fs", "_fd", "_x", "_d", "_h", "_dn", "_hn", "_parent", "_p", "_s0", "_k", "_k1"]
+    plain = {r.doc_id: (r.language, r.probability) for r in L.identify(df, model, host=F.col("source")).collect()}
+    out = L.identify(df.select("*", *[F.col("doc_id").alias(c) for c in extra]), model, host=F.col("source")).collect()
+    assert {r.doc_id: (r.language, r.probability) for r in out} == plain and all(r[c] == r.doc_id for r in out for c in extra)

@@ -20,7 +20,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from reachwork.llm.common import text_of, word_array
+from reachwork.llm.common import fresh_names, text_of, word_array
 
 #: Words in a window that counts as repeated.
 WINDOW = 5
@@ -48,23 +48,24 @@ def text_measures(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
     Everything is computed inside the row: no shuffle, whatever the skew.
     """
-    out = docs.withColumn("_t", text_of(text_col))
-    out = out.withColumn("_w", word_array(F.col("_t")))
-    out = out.withColumn("_lines", F.filter(F.split(F.col("_t"), "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")))
-    out = out.withColumn("_h", F.when(F.size("_w") > WINDOW, F.transform("_w", lambda w: F.xxhash64(w))))
-    h = F.col("_h")
+    t, w, lines, hashes, wins, ordered = fresh_names(docs.columns, "_t", "_w", "_lines", "_h", "_win", "_sorted")
+    out = docs.withColumn(t, text_of(text_col))
+    out = out.withColumn(w, word_array(F.col(t)))
+    out = out.withColumn(lines, F.filter(F.split(F.col(t), "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]")))
+    out = out.withColumn(hashes, F.when(F.size(w) > WINDOW, F.transform(w, lambda x: F.xxhash64(x))))
+    h = F.col(hashes)
     # hash of each window, from the hashes of its words
     out = out.withColumn(
-        "_win",
-        F.when(h.isNotNull(), F.transform(F.sequence(F.lit(0), F.size("_w") - WINDOW), lambda i: F.xxhash64(*[F.get(h, i + k) for k in range(WINDOW)]))),
+        wins,
+        F.when(h.isNotNull(), F.transform(F.sequence(F.lit(0), F.size(w) - WINDOW), lambda i: F.xxhash64(*[F.get(h, i + k) for k in range(WINDOW)]))),
     )
-    win = F.col("_win")
+    win = F.col(wins)
     # only texts in which some window comes back pay for the sort
     out = out.withColumn(
-        "_sorted",
+        ordered,
         F.when(F.size(F.array_distinct(win)) < F.size(win), F.sort_array(F.transform(win, lambda x, i: F.struct(x.alias("x"), i.alias("i"))))),
     )
-    s = F.col("_sorted")
+    s = F.col(ordered)
     again = F.sort_array(
         F.filter(
             F.transform(s, lambda e, k: F.when((F.get(s, k - 1)["x"] == e["x"]) | (F.get(s, k + 1)["x"] == e["x"]), e["i"])),
@@ -78,16 +79,16 @@ def text_measures(docs: DataFrame, text_col: str = "text") -> DataFrame:
         lambda acc: acc["n"],
     )
     out = (
-        out.withColumn("n_words", F.size("_w").cast("long"))
-        .withColumn("word_chars", F.char_length(F.array_join("_w", "")).cast("long"))
-        .withColumn("n_symbols", _count(F.col("_t"), "#*$%&|<>"))
-        .withColumn("n_dup_lines", (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long"))
+        out.withColumn("n_words", F.size(w).cast("long"))
+        .withColumn("word_chars", F.char_length(F.array_join(w, "")).cast("long"))
+        .withColumn("n_symbols", _count(F.col(t), "#*$%&|<>"))
+        .withColumn("n_dup_lines", (F.size(lines) - F.size(F.array_distinct(lines))).cast("long"))
         .withColumn("n_repeat_words", F.when(s.isNull(), F.lit(0)).otherwise(covered).cast("long") + _pin())
-        .withColumn("n_lines", F.size("_lines").cast("long"))
-        .withColumn("n_upper", _count(F.col("_t"), r"\p{Lu}"))
-        .withColumn("n_bangs", _count(F.col("_t"), "!"))
+        .withColumn("n_lines", F.size(lines).cast("long"))
+        .withColumn("n_upper", _count(F.col(t), r"\p{Lu}"))
+        .withColumn("n_bangs", _count(F.col(t), "!"))
     )
-    return out.drop("_t", "_w", "_lines", "_h", "_win", "_sorted")
+    return out.drop(t, w, lines, hashes, wins, ordered)
 
 
 def base_failed() -> Column:
@@ -255,11 +256,9 @@ def learn_rules(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING
     wanted = spark.createDataFrame([tuple(r) for r in picked.collect()], "doc_id long, quality int")
     stats = text_measures(docs.select("doc_id", "text").join(F.broadcast(wanted), "doc_id"))  # bounded by max_rows
     inputs = ratio_columns()
-    rows = [
-        {n: r[n] for n in RATIOS} | {"bad": 1 - int(r["quality"] > 0)}
-        for r in stats.select("doc_id", "quality", base_failed().alias("failed"), *[c.alias(n) for n, c in inputs.items()]).orderBy(F.xxhash64("doc_id"), "doc_id").collect()
-        if not r["failed"]
-    ]
+    found = stats.select(F.xxhash64("doc_id").alias("h"), "doc_id", "quality", base_failed().alias("failed"), *[c.alias(n) for n, c in inputs.items()])
+    # sorted here: a sort in the plan would measure every text twice, once to find its ranges
+    rows = [{n: r[n] for n in RATIOS} | {"bad": 1 - int(r["quality"] > 0)} for r in sorted(found.collect()) if not r["failed"]]
     return learn_list(rows, **options)
 
 

@@ -94,3 +94,9 @@ def test_on_given_tables(spark):
 def test_no_labels(spark, docs_of):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     assert Q.learn_rules(docs_of([(1, "a b")]), labels).rules == []
+
+
+def test_clashing_columns(docs_of):
+    df = docs_of([(1, "a b c\nd e f g h i j k a b c d e f")]).selectExpr("*", "doc_id AS _t", "doc_id AS _w", "doc_id AS _LINES", "doc_id AS _h", "doc_id AS _win", "doc_id AS _sorted")
+    out = Q.text_measures(df)
+    assert set(df.columns) <= set(out.columns) and out.first()._t == out.first()._LINES == 1 and out.first().n_words == 17

@@ -52,7 +52,7 @@ def test_edges(spark):
 def test_pruning_happens():
     rng = np.random.default_rng(1)
     rows = (rng.normal(size=(8, 4))[rng.integers(0, 8, 4000)] * 1000 + rng.normal(size=(4000, 4)) * 5).round()
-    t = T.Tree(np.arange(4000), rows, 64)
+    t = T.Tree.build(np.arange(4000), rows.astype(np.int64), 64).numbers(np.float64)
     q = rows[7]
     opened = []
 
@@ -67,3 +67,19 @@ def test_pruning_happens():
     want = sorted(((float(s), -i) for i, s in enumerate(rows @ q) if i != 7), reverse=True)[:10]
     assert sorted(best, reverse=True) == want
     assert len(opened) < len(t.span) / 4
+
+
+def test_lengths_and_large_components(spark):
+    rows = [(i, [float(i % 7), 1.0]) for i in range(0, 400, 4)] + [(i, [1.0, float(i % 5), 2.0]) for i in range(1, 400, 4)] + [(900, [3.0, 1.0, 1.0]), (1000, [])]
+    pairs = {tuple(r) for r in T.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<double>"), F.col("vec_id") % 100 == 0, query_rows=2).collect()}
+    two, three = [r for r in rows if len(r[1]) == 2], [r for r in rows if len(r[1]) == 3]
+    assert pairs == brute(two) | brute(three)
+    # sums beyond 2**53 are exact too
+    rng = np.random.default_rng(5)
+    big = [(i, [float(np.float32(x)) for x in rng.normal(size=3) * 2.0**18]) for i in range(300)]
+    assert run(spark, big, shard_rows=64) == brute(big)
+    near = [(0, [2.0**17, 1.0])] + [(i, [2.0**17, i / 1024]) for i in range(1, 30)]
+    got = {tuple(r) for r in T.top_k(spark.createDataFrame(near, "vec_id long, embedding array<double>"), F.col("vec_id") == 0).collect()}
+    assert [r[2] for r in sorted(got, key=lambda r: r[1])] == list(range(29, 19, -1))
+    with pytest.raises(Exception, match="too large"):
+        T.top_k(spark.createDataFrame([(0, [1e300])], "vec_id long, embedding array<double>"), F.col("vec_id") == 0)

@@ -66,7 +66,8 @@ def op1_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 OP1_SQL = r"""
 WITH RECURSIVE d AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
 t AS (SELECT text, min(doc_id) AS rep, count(*)::BIGINT AS copies FROM d GROUP BY text),
-w AS (SELECT rep, list_filter(regexp_split_to_array(text, '[ 	-]+'), lambda x: x <> '') AS w FROM t),
+w AS (SELECT rep, list_filter(regexp_split_to_array(text, '[ 	-
+]+'), lambda x: x <> '') AS w FROM t),
 s AS (SELECT rep, sh, count(*)::BIGINT AS c FROM (SELECT rep, unnest(CASE WHEN len(w) = 0 THEN []::VARCHAR[] ELSE
     list_transform(range(1, greatest(len(w) - 3, 2)), lambda i: array_to_string(w[i:least(i + 4, len(w))], ' ')) END) AS sh FROM w) GROUP BY rep, sh),
 m AS (SELECT rep, sum(c)::BIGINT AS m FROM s GROUP BY rep),
@@ -170,8 +171,11 @@ def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_warc_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, index, root = warc_index.archive(table(spark, sf_dir, "pages"))
-    return warc_index.read_back(index, root).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    """Every page is looked up by its url and id: directory, block, byte range."""
+    pages = table(spark, sf_dir, "pages")
+    _, index, root = warc_index.archive(pages)
+    found = warc_index.fetch(warc_index.lookup_all(index, pages), root)
+    return warc_index.check_revisits(found).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 OP9_SQL = """

@@ -4,6 +4,8 @@ import gzip
 import hashlib
 import os
 
+import pytest
+
 from reachwork.llm import warc_index as W
 
 
@@ -54,3 +56,30 @@ def test_edges(spark):
     _, index, root = W.archive(pages(spark, rows))
     got = sorted((r.page_id or -1, r.record_type, r.payload_bytes) for r in W.read_back(index, root).collect())
     assert got == [(-1, "response", 5), (1, "response", 2000), (1, "response", 2000), (2, "response", 300_000)]
+
+
+def test_lookup_of_every_capture(spark):
+    hot = [(k, "http://hot.example.org/", f"hot {k} " * (k % 9)) for k in range(150)]  # one key over many blocks and partitions
+    rows = hot + [(k, f"https://www.h{k % 5}.org/{k} x%20y" + "\n" * (k % 2), "z" * (900 + k)) for k in range(150, 260)]
+    rows += [(7, "http://other.org", "twice"), (7, "http://other.org", "twice"), (None, "http://hot.example.org", "no id"), (8, None, None), (300, "é", "y" * 1500), (301, "z", "y" * 1500)]
+    df = pages(spark, rows)
+    captures, index, root = W.archive(df)
+    small = W.build_index(captures, block_lines=7)
+    plain = sorted(map(tuple, W.read_back(index, root).collect()), key=str)
+    assert len(plain) == len(rows)
+    for i in (index, small):
+        assert sorted(map(tuple, W.fetch(W.lookup_all(i, df), root).collect()), key=str) == plain
+    some = df.where("page_id % 10 = 3")
+    assert sorted(r.page_id for r in W.fetch(W.lookup_all(small, some), root).collect()) == sorted(r[0] for r in rows if r[0] is not None and r[0] % 10 == 3)
+    other = pages(spark, [(5, "http://nowhere.test", None), (99_999, "http://hot.example.org/", None), (3, "http://aaa", None)])
+    assert W.lookup_all(small, other).count() == 0
+    assert W.lookup_all(index.where("false"), df).count() == 0
+
+
+def test_revisits_need_their_response(spark):
+    df = pages(spark, [(1, "a", "q" * 1000), (2, "b\r\nc", "q" * 1000), (3, "d", "short")])
+    _, index, root = W.archive(df)
+    records = W.fetch(W.lookup_all(index, df), root)
+    assert {(r.page_id, r.record_type, r.refers_to, r.refers_url) for r in W.check_revisits(records).collect()} == {(1, "revisit", 2, "b%0D%0Ac"), (2, "response", None, None), (3, "response", None, None)}
+    with pytest.raises(ValueError, match="no response"):
+        W.check_revisits(records.where("page_id <> 2"))

@@ -6,10 +6,13 @@ resembles, for nothing (a separator or one more of a repetition).  Viterbi decod
 a character trigram model picks the restored word.  The model is counted over all
 documents; words that the classifier has learned are added to it.
 
-The classifier scores a text by its strongest word feature (a word, or its first four to
-six letters).  Features are learned by covering: those that explain the toxic training
-documents, weighed by their share of toxic ones.  It learns from at most
-``MAX_TRAINING_ROWS`` labelled rows (lowest hash of the id first).
+The classifier is linear over what it reads in the restored text: the words that stand there,
+those behind lattices and spaced runs, and their first four to six letters.  Which of these
+features count is learned by covering (those that explain the toxic training documents,
+weighed by their share of toxic ones); their weights come from a logistic regression with a
+squared penalty (towards the odds of each feature by itself), trained on the same restored reading of the training texts, so a score is an
+estimate of the probability of the label, and more evidence scores higher.  Both learn from at
+most ``MAX_TRAINING_ROWS`` labelled rows (lowest hash of the id first).
 
 Defined results: null and empty texts score 0; rows without a ``doc_id`` are scored and
 count as not held out; repeated rows are scored each; with no training labels all scores
@@ -44,8 +47,13 @@ STRONG_PART, STRONG_SHARE = 0.2, 0.98
 LOOKS = {
     "0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g",
     "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "<": "c", "€": "e", "£": "l", "¡": "i",
+    "а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "у": "y", "х": "x", "і": "i", "ѕ": "s", "ԁ": "d", "к": "k", "м": "m", "т": "t", "ο": "o", "α": "a", "ι": "i", "ν": "v",
 }
 SEPARATORS = set(".-_*~'`^=/\\·•,:;#%&")
+#: Penalty of the squared distance of the regression's weights from what each feature tells by
+#: itself, and how far it is solved.
+PENALTY, STEPS, TOLERANCE = 1.0, 60, 1e-8
+
 # Costs (natural logarithms) of the channel.
 LOOK_COST, DROP_COST, REPEAT_COST, LITERAL_COST = 0.7, 0.3, 0.4, 12.0
 
@@ -103,13 +111,18 @@ class CharacterModel:
 def restore(token: str, model: CharacterModel, boundaries: bool = False) -> str:
     """The likeliest word behind a token of lower-case characters; with ``boundaries`` the
     likeliest words, with spaces between."""
+    return decode(token, model, boundaries)[1]
+
+
+def decode(token: str, model: CharacterModel, boundaries: bool = False) -> tuple[float, str]:
+    """(cost, word) of the likeliest word."""
     # state: (last two classes) -> (cost, word, last letter)
     beams: dict[tuple[int, int], tuple[float, str]] = {(0, 0): (0.0, "")}
     cost = model.cost
     before = ""
     for c in token:
         nxt: dict[tuple[int, int], tuple[float, str]] = {}
-        letters = c if c.isalpha() else LOOKS.get(c, "")
+        letters = (c if c.isalpha() else "") + LOOKS.get(c, "")
         if boundaries:
             # the last word may end here
             ends = [(total + cost[a][b][0], word + " ") for (a, b), (total, word) in beams.items() if b]
@@ -118,7 +131,7 @@ def restore(token: str, model: CharacterModel, boundaries: bool = False) -> str:
         for (a, b), (total, word) in beams.items():
             for x in letters:
                 k = _char_class(x)
-                v = total + cost[a][b][k] + (0.0 if c.isalpha() else LOOK_COST)
+                v = total + cost[a][b][k] + (0.0 if x == c else LOOK_COST)
                 if (b, k) not in nxt or v < nxt[b, k][0]:
                     nxt[b, k] = (v, word + x)
             if c in SEPARATORS or c == " ":
@@ -132,7 +145,7 @@ def restore(token: str, model: CharacterModel, boundaries: bool = False) -> str:
             if (a, b) not in nxt or total + drop < nxt[a, b][0]:
                 nxt[a, b] = (total + drop, word)
         beams, before = nxt or beams, c
-    return min((total + cost[a][b][0], word) for (a, b), (total, word) in beams.items())[1]
+    return min((total + cost[a][b][0], word) for (a, b), (total, word) in beams.items())
 
 
 _EDGES = ".,;:?\"'()[]{}<>…*#%&-_~/\\«»"
@@ -161,7 +174,7 @@ def core(token: str) -> str:
 def suspicious(t: str) -> bool:
     """Letters with something else among them, or three equal letters in a row."""
     if t.isalpha():
-        return _LONG_RUN.search(t) is not None
+        return _LONG_RUN.search(t) is not None or not t.isascii() and any("a" <= c <= "z" for c in t) and any(c in LOOKS for c in t)
     return len(t) > 2 and any(c.isalpha() for c in t) or len(t) > 3 and t[0] in LOOKS and any(c in "@$!|" for c in t)
 
 
@@ -216,42 +229,98 @@ def features(word: str) -> list[str]:
     return [word] + ["^" + word[:k] for k in (4, 5, 6) if len(word) > k]
 
 
-class Scorer:
-    """Scores by token, remembered from text to text (the memory is bounded)."""
+class Reader:
+    """The learned features that a text shows, remembered by token from text to text (the
+    memory is bounded)."""
 
-    def __init__(self, weights: dict[str, float], model: CharacterModel):
-        self.weights, self.model, self.known = weights, model, {}
+    def __init__(self, names, model: CharacterModel):
+        self.names, self.model, self.known = set(names), model, {}
         # words behind lattices have lost repetitions that belong to them
-        self.squeezed: dict[str, float] = {}
-        for f, w in weights.items():
+        self.squeezed: dict[str, list[str]] = {}
+        for f in sorted(self.names):
             if not f.startswith("^"):
-                self.squeezed[squeezed(f)] = max(w, self.squeezed.get(squeezed(f), 0.0))
+                self.squeezed.setdefault(squeezed(f), []).append(f)
 
-    def behind(self, word: str) -> float:
-        """Score of a restored word."""
-        return max(self.squeezed.get(squeezed(word), 0.0), *(self.weights.get(f, 0.0) for f in features(word)))
+    def behind(self, word: str) -> set[str]:
+        """Features of a restored word."""
+        return {f for f in features(word) if f in self.names}.union(self.squeezed.get(squeezed(word), ()))
 
-    def token(self, token: str) -> float:
+    def token(self, token: str) -> frozenset[str]:
         s = self.known.get(token)
         if s is None:
-            w = self.weights
             plain, behind = readings(token, self.model)
-            s = max([0.0, *(w.get(f, 0.0) for r in plain for f in features(r)), *map(self.behind, behind)])
+            s = frozenset(f for r in plain for f in features(r) if f in self.names).union(*map(self.behind, behind))
             if len(self.known) > 500_000:
                 self.known.clear()
             self.known[token] = s
         return s
 
-    def text(self, text: str) -> float:
+    def text(self, text: str) -> set[str]:
         tokens = text.split()
-        best = max(map(self.token, tokens), default=0.0)
+        out = set().union(*map(self.token, set(tokens)))
         for run in spaced_runs(tokens):
             # a run may begin or end with a word of one letter
             for a in (0, 1):
                 for b in (len(run), len(run) - 1):
                     if b - a >= 3:
-                        best = max([best, self.behind(restore(run[a:b], self.model)), *(self.behind(x) for x in restore(run[a:b], self.model, True).split() if len(x) > 2)])
-        return best
+                        out |= self.behind(restore(run[a:b], self.model))
+                        for x in restore(run[a:b], self.model, True).split():
+                            if len(x) > 2:
+                                out |= self.behind(x)
+        return out
+
+
+class Scorer:
+    """Probability of the label: ``weights`` (logarithms of odds) of the features shown, and ``bias``."""
+
+    def __init__(self, weights: dict[str, float], model: CharacterModel, bias: float = -3.0):
+        self.weights, self.bias, self.reader = weights, bias, Reader(weights, model)
+
+    def text(self, text: str) -> float:
+        shown = self.reader.text(text)
+        if not shown and (not text or not self.weights):
+            return 0.0
+        return 1 / (1 + math.exp(-(self.bias + math.fsum(self.weights[f] for f in shown))))
+
+
+def own_odds(names: list[str], shares: dict[str, float], bias: float) -> np.ndarray:
+    """What each feature adds to ``bias`` by itself, so that its share of toxic documents comes
+    out; a word and its prefixes show together and divide it."""
+    chain = lambda f: f.lstrip("^")[:4]
+    size: dict[str, int] = {}
+    for f in names:
+        size[chain(f)] = size.get(chain(f), 0) + 1
+    return np.array([(math.log(shares[f] / (1 - shares[f])) - bias) / size[chain(f)] for f in names])
+
+
+def regress(rows: list[list[int]], labels: list[int], n: int, prior: np.ndarray | None = None) -> tuple[float, np.ndarray]:
+    """(bias, weights) of a logistic regression over ``n`` features with a squared penalty on the
+    distance from ``prior`` (the bias goes free), by Newton's method; ``rows`` list the features of
+    each example.  Words that always come with stronger ones keep what they tell by themselves."""
+    goal = np.concatenate(([0.0], np.zeros(n) if prior is None else prior))
+    owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+    column = np.array([f for r in rows for f in r], np.int64) + 1
+    y, w, pull = np.array(labels, np.float64), goal.copy(), np.full(n + 1, PENALTY)
+    pull[0] = 1e-6
+    for _ in range(STEPS):
+        z = w[0] + np.bincount(owner, w[column], len(rows))
+        p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
+        v = p * (1 - p) + 1e-9
+        slope = np.concatenate(([np.sum(p - y)], np.bincount(column, (p - y)[owner], n + 1)[1:])) + pull * (w - goal)
+        # the curvature from the pairs of features inside each row (few features a row)
+        curve = np.diag(pull)
+        curve[0, 0] += v.sum()
+        np.add.at(curve, (0, column), v[owner])
+        np.add.at(curve, (column, 0), v[owner])
+        for r, own in enumerate(rows):
+            if own:
+                at = np.array(own) + 1
+                curve[np.ix_(at, at)] += v[r]
+        step = np.linalg.solve(curve, slope)
+        w -= step * min(1.0, 4.0 / max(1e-12, np.abs(step).max()))
+        if np.abs(step).max() < TOLERANCE:
+            break
+    return float(w[0]), w[1:]
 
 
 _WORDS = re.compile(r"[^\W\d_]+")
@@ -286,15 +355,16 @@ def held_out():
     return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> dict[str, float]:
-    """Weights of features from labelled rows outside the held-out ones."""
+def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> tuple[dict[str, float], DataFrame | None]:
+    """The features that count, each with its share of toxic documents, from labelled rows outside
+    the held-out ones; and these rows (``text, toxic``), staged."""
     spark = docs.sparkSession
     picked = (
         labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).where(~held_out())
         .groupBy("doc_id").agg(F.max("toxic").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows).collect()
     )
     if not any(r["toxic"] for r in picked):
-        return {}
+        return {}, None
     chosen = F.broadcast(spark.createDataFrame([(r["doc_id"], int(r["toxic"] > 0)) for r in picked], "doc_id long, toxic int"))  # bounded by max_rows
     # copies of a text count once; the sample is small enough to be dealt anew by text
     rows = stage(docs.select("doc_id", text_of().alias("text")).join(chosen, "doc_id").groupBy("text").agg(F.max("toxic").alias("toxic")), "toxicity-sample")
@@ -312,7 +382,7 @@ def learn(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS)
     # and those that are as common and as pure, though others have explained their documents
     often = STRONG_PART * max((toxic[f] for f in chosen), default=0)
     chosen |= {f for f in pure if toxic[f] >= often and toxic[f] >= STRONG_SHARE * (toxic[f] + clean.get(f, 0))}
-    return {f: (toxic[f] + 1) / (toxic[f] + clean.get(f, 0) + 2) for f in sorted(chosen)}
+    return {f: (toxic[f] + 1) / (toxic[f] + clean.get(f, 0) + 2) for f in sorted(chosen)}, rows
 
 
 def least_support(tried: int, base: float) -> int:
@@ -362,8 +432,8 @@ def cover(names: list[str], documents: list[list[int]], toxic: dict[str, int], c
 
 def _score_batches(state):
     def run(batches):
-        weights, model = state.value
-        scorer = Scorer(weights, model)
+        weights, model, bias = state.value
+        scorer = Scorer(weights, model, bias)
         for batch in batches:
             scores = [scorer.text(t) for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(scores, pa.float64())], ["doc_id", "held_out", "score"])
@@ -371,13 +441,35 @@ def _score_batches(state):
     return run
 
 
-def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> tuple[dict[str, float], CharacterModel]:
-    weights = learn(docs, labels, max_rows)
-    words = {f: w for f, w in weights.items() if w >= THRESHOLD and not f.startswith("^")}
-    return weights, CharacterModel(character_counts(docs), words)
+def _read_batches(state):
+    def run(batches):
+        names, model = state.value
+        at, reader = {f: i for i, f in enumerate(names)}, Reader(names, model)
+        for batch in batches:
+            own = [sorted(at[f] for f in reader.text(t)) for t in batch.column("text").to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.array(own, pa.list_(pa.int32()))], ["toxic", "own"])
+
+    return run
 
 
-def score_texts(docs: DataFrame, fitted: tuple[dict[str, float], CharacterModel], threshold: float = THRESHOLD) -> DataFrame:
+def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS) -> tuple[dict[str, float], CharacterModel, float]:
+    """(weights, character model, bias)."""
+    shares, rows = learn(docs, labels, max_rows)
+    words = {f: w for f, w in shares.items() if w >= THRESHOLD and not f.startswith("^")}
+    model = CharacterModel(character_counts(docs), words)
+    if not shares:
+        return {}, model, 0.0
+    names = sorted(shares)
+    state = docs.sparkSession.sparkContext.broadcast((names, model))  # features of a bounded sample, and a table of fixed size
+    read = sorted((list(r["own"]), r["toxic"]) for r in rows.select("text", "toxic").mapInArrow(lean(_read_batches(state)), "toxic int, own array<int>").collect())  # bounded by max_rows
+    silent = [t for r, t in read if not r]
+    quiet = (sum(silent) + 1) / (len(silent) + 2)  # share of toxic ones where nothing shows
+    prior = own_odds(names, shares, math.log(quiet / (1 - quiet)))
+    bias, weights = regress([r for r, _ in read], [t for _, t in read], len(names), prior)
+    return dict(zip(names, weights.tolist())), model, bias
+
+
+def score_texts(docs: DataFrame, fitted: tuple[dict[str, float], CharacterModel, float], threshold: float = THRESHOLD) -> DataFrame:
     """``doc_id, held_out, score, predicted``."""
     state = docs.sparkSession.sparkContext.broadcast(fitted)  # features of a bounded sample, and a table of fixed size
     out = docs.select("doc_id", held_out().alias("held_out"), text_of().alias("text")).mapInArrow(lean(_score_batches(state)), "doc_id long, held_out boolean, score double")

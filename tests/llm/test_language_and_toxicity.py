@@ -66,11 +66,10 @@ def test_toxicity_held_out(spark, docs, fitted):
 
 @pytest.mark.parametrize("hidden", ["1d10t", "i d i o t", "i.d.i.o.t", "idiooooot", "IDIOT!!", "1di0t", "m0r0n", "w0rthle$$", "(cl0wn)", "d1sgu5t1ng", "i-d-i-o-t"])
 def test_obfuscated_words(docs_of, fitted, hidden):
-    weights, model = fitted
-    s = X.Scorer(weights, model)
+    s = X.Scorer(*fitted)
     clean = "the and of thing with from that was"
     assert s.text(clean) < 0.3
-    assert s.text(f"{clean} {hidden} {clean}") >= 0.3, X.readings(hidden, model)
+    assert s.text(f"{clean} {hidden} {clean}") >= 0.3, X.readings(hidden, fitted[1])
 
 
 def test_plain_noise_stays_clean(fitted):
@@ -129,3 +128,61 @@ def test_clashing_columns(spark, docs_of):
     plain = {r.doc_id: (r.language, r.probability) for r in L.identify(df, model, host=F.col("source")).collect()}
     out = L.identify(df.select("*", *[F.col("doc_id").alias(c) for c in extra]), model, host=F.col("source")).collect()
     assert {r.doc_id: (r.language, r.probability) for r in out} == plain and all(r[c] == r.doc_id for r in out for c in extra)
+
+
+def test_scores_are_probabilities(fitted, docs, spark):
+    s = X.Scorer(*fitted)
+    one, two = s.text("the of idiot and"), s.text("the of 1d10t and a m0r0n")
+    assert s.text("the of and") < 0.2 < 0.3 < one < two < 1
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    out = X.score_texts(docs, fitted).join(labels.where("toxic IS NOT NULL"), "doc_id").where("NOT held_out").collect()
+    assert abs(sum(r.score for r in out) - sum(r.toxic for r in out)) < 0.05 * len(out)  # calibrated where it learned
+
+
+def test_regression_against_plain_descent():
+    import random
+
+    import numpy as np
+
+    rng = random.Random(4)
+    rows = [[f for f in range(4) if rng.random() < 0.4] for _ in range(300)]
+    y = [int(rng.random() < 1 / (1 + 2.7 ** (1 - 2 * (0 in r) + (2 in r)))) for r in rows]
+    bias, w = X.regress(rows, y, 4)
+    m = np.array([[1.0] + [float(f in r) for f in range(4)] for r in rows])
+    v, pull = np.zeros(5), np.array([1e-6, 1, 1, 1, 1]) * X.PENALTY
+    for _ in range(20_000):
+        v -= 0.005 * (m.T @ (1 / (1 + np.exp(-m @ v)) - y) + pull * v)
+    assert np.allclose([bias, *w], v, atol=1e-4)
+
+
+def test_decoder_against_all_paths(fitted):
+    """Viterbi's cost is the least over every way to read a token."""
+    import random
+
+    model = fitted[1]
+
+    def best(token, word="", before="", cost=0.0):
+        if not token:
+            k = [0, 0, *map(X._char_class, word)]
+            return cost + model.cost[k[-2]][k[-1]][0]
+        c, letters = token[0], (token[0] if token[0].isalpha() else "") + X.LOOKS.get(token[0], "")
+        k = [0, 0, *map(X._char_class, word)]
+        ways = [best(token[1:], word + x, c, cost + model.cost[k[-2]][k[-1]][X._char_class(x)] + (0.0 if x == c else X.LOOK_COST)) for x in letters]
+        if c in X.SEPARATORS:
+            ways.append(best(token[1:], word, c, cost + X.DROP_COST))
+        elif c == before or word and word[-1] in letters:
+            ways.append(best(token[1:], word, c, cost + X.REPEAT_COST))
+        elif not letters:
+            ways.append(best(token[1:], word, c, cost + X.LITERAL_COST))
+        return min(ways)
+
+    rng = random.Random(7)
+    for _ in range(400):
+        token = "".join(rng.choice("1d0t|!.-aos$iimr") for _ in range(rng.randint(1, 9)))
+        assert abs(X.decode(token, model)[0] - best(token)) < 1e-9, token
+
+
+def test_letters_of_other_scripts(docs_of, fitted):
+    s = X.Scorer(*fitted)
+    assert s.text("the mоrоn of") >= 0.3 and s.text("an idіоt and") >= 0.3  # Cyrillic letters inside
+    assert s.text("мороз и солнце: день чудесный") < 0.3

@@ -5,7 +5,7 @@ import pytest
 
 from reachwork.llm import toxicity as T
 
-WEIGHTS = {"idiot": 0.9, "stupid": 0.9, "ass": 0.9}
+WEIGHTS = {"idiot": 5.0, "stupid": 5.0, "ass": 5.0}
 CLEAN = "the committee will discuss a good letter about small apples as soon as all books arrive!! I see a b c here"
 
 

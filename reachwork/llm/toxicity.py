@@ -54,6 +54,8 @@ SEPARATORS = set(".-_*~'`^=/\\·•,:;#%&")
 #: itself, and how far it is solved.
 PENALTY, STEPS, TOLERANCE = 1.0, 60, 1e-8
 
+#: Tokens whose features a worker remembers.
+KNOWN_TOKENS = 100_000
 # Costs (natural logarithms) of the channel.
 LOOK_COST, DROP_COST, REPEAT_COST, LITERAL_COST = 0.7, 0.3, 0.4, 12.0
 
@@ -178,13 +180,14 @@ def suspicious(t: str) -> bool:
     return len(t) > 2 and any(c.isalpha() for c in t) or len(t) > 3 and t[0] in LOOKS and any(c in "@$!|" for c in t)
 
 
-def readings(token: str, model: CharacterModel) -> tuple[list[str], list[str]]:
+def readings(token: str, model: CharacterModel, may=lambda word: True) -> tuple[list[str], list[str]]:
     """The words that a token may be: those that stand there (itself, and the parts between its
-    symbols), and those behind lattices (of the token with and without look-alikes at its end)."""
+    symbols), and those behind lattices (of the token with and without look-alikes at its end).
+    ``may``: whether a token of plain letters with repetitions is worth a lattice."""
     t, full = core(token), inner(token)
     if not full:
         return [], []
-    behind = [restore(x, model) for x in dict.fromkeys((t, full)) if x and (suspicious(x) or x.isalpha() and _DOUBLE.search(x))]
+    behind = [restore(x, model) for x in dict.fromkeys((t, full)) if x and (may(x) if x.isascii() and x.isalpha() and _DOUBLE.search(x) else suspicious(x) or x.isalpha() and _DOUBLE.search(x))]
     if not suspicious(t):
         t = t.rstrip("!|$@+")
         if not t or t.isalpha():
@@ -240,6 +243,14 @@ class Reader:
         for f in sorted(self.names):
             if not f.startswith("^"):
                 self.squeezed.setdefault(squeezed(f), []).append(f)
+        self.heads = {squeezed(f.lstrip("^")) for f in self.names}
+        self.lengths = sorted({len(h) for h in self.heads})
+
+    def may(self, word: str) -> bool:
+        """Whether a word that has only lost repetitions of letters can show a feature: its letters
+        without any repetition begin like one.  (Restoring such a word does not change these.)"""
+        s = squeezed(word)
+        return any(s[:k] in self.heads for k in self.lengths)
 
     def behind(self, word: str) -> set[str]:
         """Features of a restored word."""
@@ -248,9 +259,9 @@ class Reader:
     def token(self, token: str) -> frozenset[str]:
         s = self.known.get(token)
         if s is None:
-            plain, behind = readings(token, self.model)
+            plain, behind = readings(token, self.model, self.may)
             s = frozenset(f for r in plain for f in features(r) if f in self.names).union(*map(self.behind, behind))
-            if len(self.known) > 500_000:
+            if len(self.known) > KNOWN_TOKENS:
                 self.known.clear()
             self.known[token] = s
         return s

@@ -24,3 +24,16 @@ def test_found(text):
 
 def test_clean_stays_clean():
     assert scorer().text(CLEAN) < T.THRESHOLD
+
+
+def test_plain_repetitions_lose_nothing_by_the_filter():
+    """The filter of words with repetitions never hides a feature that decoding would show."""
+    import random
+
+    r = scorer().reader
+    rng = random.Random(3)
+    for _ in range(2000):
+        word = "".join(c * rng.choice((1, 1, 1, 2, 3)) for c in rng.choice(["idiot", "stupid", "ass", "assorted", "letter", "idiom", "pass"])) + rng.choice(["", "", "s", "ee"])
+        plain, behind = T.readings(word, r.model)
+        want = {f for w in plain for f in T.features(w) if f in r.names}.union(*map(r.behind, behind))
+        assert r.token(word) == want, word

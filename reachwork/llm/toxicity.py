@@ -199,6 +199,8 @@ def single(token: str) -> str:
     """The character that is left of a token without its outer punctuation, if it is one; else nothing."""
     if len(token) == 1:
         return token
+    if token[0] not in _EDGES and token[-1] not in _EDGES:
+        return ""
     t = token.strip(_EDGES)
     return t if len(t) == 1 else ""
 
@@ -232,6 +234,10 @@ def features(word: str) -> list[str]:
     return [word] + ["^" + word[:k] for k in (4, 5, 6) if len(word) > k]
 
 
+_NOTHING: frozenset[str] = frozenset()
+_LOOKING = frozenset(c for c in LOOKS if c.isalpha()) | frozenset(c.upper() for c in LOOKS if c.isalpha())
+
+
 class Reader:
     """The learned features that a text shows, remembered by token from text to text (the
     memory is bounded)."""
@@ -245,18 +251,26 @@ class Reader:
                 self.squeezed.setdefault(squeezed(f), []).append(f)
         self.heads = {squeezed(f.lstrip("^")) for f in self.names}
         self.lengths = sorted({len(h) for h in self.heads})
+        # how words with such beginnings may begin themselves
+        self.starts = {h[:2] for h in self.heads} | {h[:1] * 2 for h in self.heads}
 
     def may(self, word: str) -> bool:
         """Whether a word that has only lost repetitions of letters can show a feature: its letters
         without any repetition begin like one.  (Restoring such a word does not change these.)"""
         s = squeezed(word)
-        return any(s[:k] in self.heads for k in self.lengths)
+        return any(s[:k] in self.heads for k in self.lengths if k <= len(s))
 
     def behind(self, word: str) -> set[str]:
         """Features of a restored word."""
         return {f for f in features(word) if f in self.names}.union(self.squeezed.get(squeezed(word), ()))
 
     def token(self, token: str) -> frozenset[str]:
+        bare = token.strip(_EDGES)
+        if bare.isalpha() and (bare.isascii() or _LOOKING.isdisjoint(bare)):
+            # letters that stand for themselves: a feature shows only behind a beginning like its own
+            word = bare.lower()
+            if len(word) > 1 and word[:2] not in self.starts or not self.may(word):
+                return _NOTHING
         s = self.known.get(token)
         if s is None:
             plain, behind = readings(token, self.model, self.may)

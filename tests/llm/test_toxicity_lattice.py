@@ -33,7 +33,8 @@ def test_plain_repetitions_lose_nothing_by_the_filter():
     r = scorer().reader
     rng = random.Random(3)
     for _ in range(2000):
-        word = "".join(c * rng.choice((1, 1, 1, 2, 3)) for c in rng.choice(["idiot", "stupid", "ass", "assorted", "letter", "idiom", "pass"])) + rng.choice(["", "", "s", "ee"])
+        word = "".join(c * rng.choice((1, 1, 1, 2, 3)) for c in rng.choice(["idiot", "stupid", "ass", "assorted", "letter", "idiom", "pass", "élan", "idîot", "a", "i"])) + rng.choice(["", "", "s", "ee", "!", ",", "é"])
+        word = rng.choice(["", "", "(", "'"]) + (word if rng.random() < 0.8 else word.upper())
         plain, behind = T.readings(word, r.model)
         want = {f for w in plain for f in T.features(w) if f in r.names}.union(*map(r.behind, behind))
         assert r.token(word) == want, word

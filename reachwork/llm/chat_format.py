@@ -72,7 +72,8 @@ def parse(rendered: Column) -> Column:
 def collect_turns(conversations: DataFrame) -> DataFrame:
     """One row a conversation: ``conv_id``, ``source`` (array of role and text in order).
 
-    Rendering needs a conversation in one string, so a row is as long as the conversation.
+    Rendering needs a conversation in one string, so a row is as long as the conversation: the
+    bound is one conversation a row (2 GB, Spark's limit of a value), whatever their number.
     """
     one = F.struct(
         F.col("turn"),

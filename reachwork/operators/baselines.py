@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from reachwork.functions.algebra import Algebra
+from reachwork.functions.bitmaps import from_bitmaps, to_bitmaps, union_bitmaps
 from reachwork.operators import closure, structure
 from reachwork.plans.loop import Deltas, RoundStats, fixpoint
 from reachwork.sources.graphs import Graph
@@ -39,16 +40,34 @@ def naive(graph: Graph, stats: RoundStats | None = None) -> DataFrame:
     return fixpoint(arcs, step, PAIRS, "naive", stats=stats)
 
 
-def doubling(graph: Graph, stats: RoundStats | None = None) -> DataFrame:
-    """The pair relation is joined with itself: paths double in length each round."""
-    arcs = stage(graph.arcs.select("src", "dst"), "doubling-arcs")
+def doubling(graph: Graph, stats: RoundStats | None = None, form: str = "pairs") -> DataFrame:
+    """The pair relation is joined with itself: paths double in length each round.
 
-    def step(_: DataFrame, seen: DataFrame) -> DataFrame:
-        half = seen.select(F.col("src").alias("mid"), F.col("dst").alias("far"))
-        far = seen.join(half, F.col("dst") == F.col("mid")).select("src", F.col("far").alias("dst")).distinct()
-        return far.join(seen, ["src", "dst"], "left_anti")
-
-    return fixpoint(arcs, step, PAIRS, "doubling", stats=stats)
+    ``pairs``: rows of pairs, known ones taken away by an anti join.  ``bitmap``: a node's set is a
+    few bitmap rows, and a round unites the sets of its members; far fewer rows move where nodes
+    reach many others.  Rounds end when the number of pairs stands."""
+    if form not in ("pairs", "bitmap"):
+        raise ValueError(f"unknown form {form!r}")
+    arcs = stage(graph.arcs.select("src", "dst"), "doubling-arcs")
+    if form == "pairs":
+        def step(_: DataFrame, seen: DataFrame) -> DataFrame:
+            half = seen.select(F.col("src").alias("mid"), F.col("dst").alias("far"))
+            far = seen.join(half, F.col("dst") == F.col("mid")).select("src", F.col("far").alias("dst")).distinct()
+            return far.join(seen, ["src", "dst"], "left_anti")
+
+        return fixpoint(arcs, step, PAIRS, "doubling", stats=stats)
+    stats = stats if stats is not None else RoundStats()
+    sets = stage(to_bitmaps(arcs), "doubling-sets")
+    count = lambda: sets.agg(F.coalesce(F.sum(F.bitmap_count("bits")), F.lit(0))).first()[0]
+    total = count()
+    stats.rows.append(total)
+    while stats.rows[-1]:
+        far = from_bitmaps(sets).join(sets.select(F.col("src").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits")
+        sets = stage(union_bitmaps(far.unionByName(sets)), "doubling-sets")
+        now = count()
+        stats.rows.append(now - total)
+        total = now
+    return from_bitmaps(sets)
 
 
 def matrix(graph: Graph, method: str, emit: str = "pairs") -> DataFrame:

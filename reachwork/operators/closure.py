@@ -9,11 +9,12 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from reachwork.functions.bitmaps import from_bitmaps, to_bitmaps, union_bitmaps
+from reachwork.functions.bitmaps import BITS, from_bitmaps, to_bitmaps, union_bitmaps
 from reachwork.operators import kernels, structure
 from reachwork.plans.loop import Deltas, RoundStats
 from reachwork.sources.graphs import Graph
@@ -35,8 +36,6 @@ def by_kernel(graph: Graph, method: str = "two_pass", emit: str = "pairs", seed:
         raise ValueError(f"unknown form {emit!r}")
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        import numpy as np
-
         g = structure._build(pdf, seed)
         c = kernels.Counters()
         sets = kernels.METHODS[method](g, c=c)
@@ -95,40 +94,128 @@ class Shared:
         return self.members.join(per_root, "root").select(F.col("node").alias("src"), "n_desc", "sum_dst", "max_dst")
 
 
-def two_pass(graph: Graph, schedule: str = "late", components: str = "auto", leveling: str = "auto") -> Shared:
-    """Components, condensation, then sets of roots by level of the condensation.
+def two_pass(graph: Graph, schedule: str = "auto", components: str = "auto", leveling: str = "auto") -> Shared:
+    """Components, condensation, then sets of roots over the condensation.
 
     ``late`` pulls the finished sets of all children when a level's turn comes.  ``component``
     does so too, but for every member's arcs instead of the condensation's.  ``eager``
     pushes a finished set into the open sets of all parents at once; open sets are carried
-    from level to level.  All three give the same sets; ``stats.rows`` are the bitmap rows
-    written by round, which shows how much larger the eager state is."""
-    if schedule not in ("late", "component", "eager"):
+    from level to level.  ``sweep`` takes one range of target roots a task, and walks the
+    condensation once for it, children first: no rounds, but every task holds all arcs of the
+    condensation, so there must be few enough for a kernel.  ``auto``: sweep where that is so,
+    else late.  All give the same sets; ``stats.rows`` are the bitmap rows written by round, which
+    shows how much larger the eager state is."""
+    if schedule not in ("auto", "late", "component", "eager", "sweep"):
         raise ValueError(f"unknown schedule {schedule!r}")
     spark = graph.arcs.sparkSession
     graph = graph.staged("closure-input")  # read by components, condensation and profiles
     comp = stage(structure.components(graph, components), "closure-components")
     dag = structure.condense(graph, comp).staged("closure-dag")
-    level = stage(structure.levels(dag, leveling), "closure-levels")
-    top = level.agg(F.max("level")).first()[0] or 0
     stats = RoundStats()
     sets = Deltas(spark, "root long, bucket long, bits binary", "closure-sets")
+    few = structure.small(dag) if schedule in ("auto", "sweep") else False
+    if schedule == "sweep" and not few:
+        raise ValueError("the condensation has too many arcs for one task; take a schedule by level")
+    if few:
+        stats.rows.append(sets.add(_sweep(dag)))
+        return Shared(sets.all(), comp, stats)
+    level = stage(structure.levels(dag, leveling), "closure-levels")
+    top = level.agg(F.max("level")).first()[0] or 0
     if schedule == "component":
         lifted = graph.arcs.join(comp.select(F.col("node").alias("src"), F.col("root").alias("rs")), "src").join(comp.select(F.col("node").alias("dst"), F.col("root").alias("rd")), "dst").where("rs <> rd")
-        arcs = stage(lifted.select(F.col("rs").alias("src"), F.col("rd").alias("dst")).join(level.withColumnRenamed("node", "src"), "src"), "closure-arcs")
+        arcs = lifted.select(F.col("rs").alias("src"), F.col("rd").alias("dst"))
     else:
-        arcs = stage(dag.arcs.join(level.withColumnRenamed("node", "src"), "src"), "closure-arcs")
+        arcs = dag.arcs
+    arcs = arcs.join(level.withColumnRenamed("node", "src"), "src").join(level.select(F.col("node").alias("dst"), F.col("level").alias("below")), "dst")
+    arcs = stage(arcs.select("src", "dst", "level", "below").repartitionByRange("level", "src"), "closure-arcs")
     if schedule == "eager":
         _push(arcs, level, sets, top, stats)
     else:
+        # which levels a level's children are on: a row a pair of levels
+        below: dict[int, list[int]] = {}
+        for r in arcs.select("level", "below").distinct().collect():
+            below.setdefault(r["level"], []).append(r["below"])
         for k in range(1, top + 1):
             mine = arcs.where(F.col("level") == k).select("src", "dst")
             direct = to_bitmaps(mine)
-            inherited = mine.join(sets.all().select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits")
+            # one folder a level: only those of this level's children are read (sinks have no set)
+            told = sets.at(j - 1 for j in below.get(k, []) if j)
+            inherited = mine.join(told.select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits")
             stats.rows.append(sets.add(union_bitmaps(direct.unionByName(inherited)).withColumnRenamed("src", "root")))
     return Shared(sets.all(), comp, stats)
 
 
+#: Bytes of sets that one task of a sweep holds.
+SWEEP_BYTES = 1 << 26
+
+
+def _sweep(dag: Graph, most: int = SWEEP_BYTES) -> DataFrame:
+    """Bitmap rows (root, bucket, bits) of a condensation: one task a range of target ranks.
+
+    The arcs (``structure.KERNEL_ARCS`` at most) are broadcast in the order of their sources'
+    levels; a task keeps ``nodes x range / 8`` bytes of bits and gives each node's targets as ids,
+    which are packed by id bucket behind it."""
+    spark = dag.arcs.sparkSession
+    arcs = dag.arcs.select("src", "dst").toPandas()  # at most KERNEL_ARCS rows
+    if not len(arcs):
+        return spark.createDataFrame([], "root long, bucket long, bits binary")
+    names, ends = np.unique(np.concatenate((arcs.src.to_numpy(np.int64), arcs.dst.to_numpy(np.int64))), return_inverse=True)
+    src, dst = ends[: len(arcs)], ends[len(arcs) :]
+    order = _children_first(src, dst, len(names))
+    n = len(names)
+    width = max(BITS, (most * 8 // n) // BITS * BITS)
+    ranges = range(int(names[0]) // BITS, int(names[-1]) // BITS + 1, width // BITS)
+    state = spark.sparkContext.broadcast((names, src[order], dst[order]))
+    starts = spark.createDataFrame([(int(r),) for r in ranges], "first long").repartition(max(1, len(ranges)), "first")
+
+    def run(batches):
+        names, src, dst = state.value
+        for batch in batches:
+            for low in batch["first"].tolist():
+                at = names - low * BITS  # ids of ``width // BITS`` buckets
+                inside = np.flatnonzero((at >= 0) & (at < width))
+                if not len(inside):
+                    continue
+                words = np.zeros((len(names), width // 8), np.uint8)
+                own = np.full(len(names), -1, np.int64)
+                own[inside] = at[inside]
+                cut = np.flatnonzero(np.concatenate(([True], src[1:] != src[:-1], [True])))
+                for a, b in zip(cut[:-1], cut[1:]):
+                    kids, me = dst[a:b], words[src[a]]
+                    np.bitwise_or.reduce(words[kids], axis=0, out=me)
+                    hit = own[kids]
+                    hit = hit[hit >= 0]
+                    np.bitwise_or.at(me, hit >> 3, (1 << (hit & 7)).astype(np.uint8))
+                for k in range(width // BITS):
+                    part = words[:, k * BITS // 8 : (k + 1) * BITS // 8]
+                    has = np.flatnonzero(part.any(axis=1))
+                    for x in range(0, len(has), 2048):
+                        some = has[x : x + 2048]
+                        yield pd.DataFrame({"root": names[some], "bucket": low + k + 1, "bits": [part[i].tobytes() for i in some]})
+
+    return starts.mapInPandas(run, "root long, bucket long, bits binary")
+
+
+def _children_first(src: np.ndarray, dst: np.ndarray, n: int) -> np.ndarray:
+    """Order of the arcs in which all arcs out of a node follow those out of its children."""
+    level = np.zeros(n, np.int64)
+    left = np.bincount(src, minlength=n)
+    by_dst = np.argsort(dst, kind="stable")
+    at = np.searchsorted(dst[by_dst], np.arange(n + 1))
+    ready, depth, seen = np.flatnonzero(left == 0), 0, 0
+    while len(ready):
+        level[ready] = depth
+        seen += len(ready)
+        size = at[ready + 1] - at[ready]
+        into = src[by_dst[np.repeat(at[ready] - np.cumsum(size) + size, size) + np.arange(int(size.sum()))]]
+        left -= np.bincount(into, minlength=n)
+        cand = np.unique(into)
+        ready, depth = cand[left[cand] == 0], depth + 1
+    if seen < n:
+        raise ValueError("the graph has a cycle")
+    return np.lexsort((src, level[src]))
+
+
 def _push(arcs: DataFrame, level: DataFrame, sets: Deltas, top: int, stats: RoundStats) -> None:
     """Finished sets go to all parents as soon as they are finished."""
     spark = arcs.sparkSession
@@ -137,9 +224,9 @@ def _push(arcs: DataFrame, level: DataFrame, sets: Deltas, top: int, stats: Roun
         if k:
             stats.rows.append(sets.add(open_sets.where(F.col("level") == k).select(F.col("src").alias("root"), "bucket", "bits")))
         done = level.where(F.col("level") == k).select(F.col("node").alias("dst"))
-        out = arcs.join(done, "dst")
+        out = arcs.where(F.col("below") == k).drop("below").join(done, "dst")
         direct = to_bitmaps(out.select("src", "dst")).join(out.select("src", "level").distinct(), "src")
-        told = out.join(sets.all().select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits", "level")
+        told = out.join(sets.at([k - 1] if k else []).select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits", "level")
         rest = open_sets.where(F.col("level") > k)
         open_sets = stage(
             rest.unionByName(direct.select("src", "bucket", "bits", "level")).unionByName(told).groupBy("src", "bucket", "level").agg(F.bitmap_or_agg("bits").alias("bits")).select("src", "bucket", "bits", "level"),

@@ -457,13 +457,14 @@ class ComponentDeferred(_ByComponent):
     def close(self, i, members):
         inside = set(members)
         for m in members:
+            # the children of a member are in its list, which has to be read again for them
+            self.pager.touch(m)
             for j in self.g.children[m]:
                 if j in inside:
                     continue
                 if self.sets[i] >> j & 1:
                     self.c.skipped += 1
                     continue
-                self.pager.touch(m)
                 r = self.root[j]
                 if self.sets[r]:
                     self.pager.touch(r)

@@ -91,6 +91,27 @@ def reach_sketch(pairs: DataFrame) -> DataFrame:
     return pairs.agg(F.count_distinct("dst").alias("exact"), F.approx_count_distinct("dst", 0.02).alias("sketch"), F.hll_sketch_estimate(F.hll_sketch_agg("dst")).alias("hll"))
 
 
+def hinted_counts(arcs: DataFrame) -> DataFrame:
+    """Paths of two arcs, counted by each join strategy that a hint can ask for (``hint, n``)."""
+    two = arcs.select(F.col("src").alias("mid"), F.col("dst").alias("far"))
+    out = None
+    for hint in ("broadcast", "merge", "shuffle_hash"):
+        n = arcs.join(two.hint(hint), F.col("dst") == F.col("mid")).agg(F.count("*").alias("n")).select(F.lit(hint).alias("hint"), "n")
+        out = n if out is None else out.unionByName(n)
+    return out
+
+
+def sampled(arcs: DataFrame, share: float, seed: int) -> DataFrame:
+    """What must hold for a sample by the engine's own operator: no foreign row, about the share, the
+    same rows for the same seed (one row of checks)."""
+    arcs = arcs.repartition(4, "src").sortWithinPartitions("src", "dst")
+    one, two = arcs.sample(share, seed), arcs.sample(share, seed)
+    count = lambda df, name: df.agg(F.count("*").alias(name)).withColumn("_k", F.lit(1))
+    out = count(arcs, "n").join(count(one, "m"), "_k").join(count(one.join(arcs, ["src", "dst"], "left_anti"), "foreign_arcs"), "_k").join(count(one.exceptAll(two), "changed"), "_k")
+    near = (F.abs(F.col("m") / F.col("n") - share) < 0.1).cast("long")
+    return out.select("foreign_arcs", near.alias("near_half"), (F.col("changed") == 0).cast("long").alias("same_again"))
+
+
 def entries() -> list[tuple]:
     succ = X.part_succession_sql()
     ev = lambda s, d: X.table(s, d, "events")
@@ -190,4 +211,24 @@ def entries() -> list[tuple]:
             lambda s, d: ev(s, d).select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")),
             "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k FROM events",
         ),
+        (
+            "grouping_sets_degrees",
+            lambda s, d: graph(s, d).groupingSets([[F.col("src")], [F.col("label")], []], F.col("src"), F.col("label")).agg(F.count("*").alias("n")),
+            f"SELECT src, label, count(*)::BIGINT AS n FROM ({succ}) GROUP BY GROUPING SETS ((src), (label), ())",
+        ),
+        (
+            "hinted_joins",
+            lambda s, d: hinted_counts(graph(s, d)),
+            f"WITH g AS ({succ}), c AS (SELECT count(*)::BIGINT AS n FROM g a JOIN g b ON a.dst = b.src) SELECT unnest(['broadcast', 'merge', 'shuffle_hash']) AS hint, n FROM c",
+        ),
+        (
+            "nested_loop_join",
+            lambda s, d: X.table(s, d, "nation").select(F.col("n_nationkey").alias("a")).join(F.broadcast(X.table(s, d, "nation").select(F.col("n_nationkey").alias("b"), F.col("n_regionkey").alias("r"))), F.expr("a < b AND a % 5 <> r")),
+            "SELECT x.n_nationkey AS a, y.n_nationkey AS b, y.n_regionkey AS r FROM nation x JOIN nation y ON x.n_nationkey < y.n_nationkey AND x.n_nationkey % 5 <> y.n_regionkey",
+        ),
+        (
+            "sampled_arcs",
+            lambda s, d: sampled(graph(s, d).select("src", "dst"), 0.5, 7),
+            "SELECT 0::BIGINT AS foreign_arcs, 1::BIGINT AS near_half, 1::BIGINT AS same_again",
+        ),
     ]

@@ -13,12 +13,23 @@ from reachwork.staging import stage
 
 #: Arcs that one kernel task takes, at most; larger graphs go round by round.
 KERNEL_ARCS = 2_000_000
+#: Bytes of sets (a bit for each pair of nodes) that one kernel task may hold.
+KERNEL_BYTES = 1 << 30
 
 
 def small(graph: Graph, limit: int = KERNEL_ARCS) -> bool:
+    """Whether one task may hold the arcs."""
     return graph.arcs.limit(limit + 1).count() <= limit  # stops early on a large graph
 
 
+def closable(graph: Graph, limit: int = KERNEL_ARCS, most: int = KERNEL_BYTES) -> bool:
+    """Whether one task may hold the arcs and the sets of all nodes."""
+    if not small(graph, limit):
+        return False
+    n = graph.arcs.select(F.explode(F.array("src", "dst")).alias("node")).distinct().count()  # of a small graph
+    return n * n // 8 <= most
+
+
 def on_kernel(graph: Graph, function, schema: str, by: str | None = None) -> DataFrame:
     """Run ``function(pandas arcs) -> pandas`` on one graph a group (one in all without ``by``).
 
@@ -37,6 +48,8 @@ def on_kernel(graph: Graph, function, schema: str, by: str | None = None) -> Dat
 
 def _build(pdf: pd.DataFrame, seed: int | None = None) -> kernels.LocalGraph:
     cols = ["src", "dst"] + (["label"] if "label" in pdf else [])
+    if "label" in pdf and len(pdf) and hasattr(pdf.label.iloc[0], "__len__"):
+        pdf = pdf.assign(label=pdf.label.map(tuple))  # sequences
     return kernels.LocalGraph.build(pdf[cols].itertuples(index=False, name=None), seed=seed)
 
 

@@ -40,7 +40,9 @@ class Cell:
 
 
 def local_arcs(n: int, spec: RandomSpec) -> list[tuple]:
-    """Python twin of ``fixtures.random_arcs``."""
+    """Python twin of ``fixtures.random_arcs``; locality "tree": the complete tree, by levels."""
+    if spec.locality == "tree":
+        return [(i, j) for i in range(1, n + 1) for j in range(spec.children * (i - 1) + 2, min(spec.children * i + 1, n) + 1)]
     reach, p, out = spec.reach(n), fixtures.MODULUS, set()
     for i in range(1, n + 1):
         lo, hi = max(1, i - reach) if spec.cyclic else i + 1, min(i + reach, n)
@@ -83,7 +85,7 @@ def run_cell(c: Cell) -> dict:
         "reads": store.reads, "writes": store.writes, "restructure": first, "io": store.io + first, "merges": count.merges, "skipped": count.skipped, "probes": count.probes,
         "inserted": count.inserted, "hits": store.hits, "requests": store.requests, "splits": store.splits, "pages": len(store.pages), "closure": size, "depth": num.depth,
         "components": len(set(num.root)), "largest": max(pd.Series(num.root).value_counts(), default=0), "arcs": sum(map(len, g.children)), "frames_peak": count.frames_peak,
-        "expansions": count.expansions, "unmarked": count.unmarked, "cpu_s": cpu,
+        "expansions": count.expansions, "unmarked": count.unmarked, "vector_rebuilds": store.rebuilds, "vector_entries": store.rebuilt_entries, "cpu_s": cpu,
     }
 
 
@@ -93,7 +95,7 @@ def path_kernels_names() -> dict:
     return KERNELS
 
 
-_OUT = "reads long, writes long, restructure long, io long, merges long, skipped long, probes long, inserted long, hits long, requests long, splits long, pages long, closure long, depth long, components long, largest long, arcs long, frames_peak long, expansions long, unmarked long, cpu_s double"
+_OUT = "reads long, writes long, restructure long, io long, merges long, skipped long, probes long, inserted long, hits long, requests long, splits long, pages long, closure long, depth long, components long, largest long, arcs long, frames_peak long, expansions long, unmarked long, vector_rebuilds long, vector_entries long, cpu_s double"
 _KEYS = "method string, children int, cyclic boolean, locality string, n int, seed int, pool int, entries int, policy string"
 
 
@@ -119,6 +121,8 @@ def averaged(costs: DataFrame) -> DataFrame:
     mean = costs.groupBy(*_SETTING, "policy").agg(
         F.avg("io").alias("io"), F.avg("cpu_s").alias("cpu_s"), F.avg("closure").alias("closure"), F.avg("depth").alias("depth"), F.avg("merges").alias("merges"),
         F.avg("skipped").alias("skipped"), F.avg("components").alias("components"), F.avg("largest").alias("largest"), F.avg("arcs").alias("arcs"), F.avg("expansions").alias("expansions"),
+        F.avg("restructure").alias("pass1_io"), F.avg(F.col("io") - F.col("restructure")).alias("pass2_io"), F.avg("frames_peak").alias("frames_peak"),
+        F.avg("vector_rebuilds").alias("vector_rebuilds"), F.avg("vector_entries").alias("vector_entries"),
         F.avg(F.col("hits") / F.greatest(F.col("requests"), F.lit(1))).alias("hits_per_request"),
     )
     best = Window.partitionBy(*_SETTING).orderBy("io", "policy")
@@ -161,7 +165,8 @@ def workload(name: str, n: int = 2000, seeds=SEEDS) -> list[Cell]:
         "path_shallow": lambda: grid(replace(b5, n=half), seeds, method=PATH_METHODS, children=b15),
         "path_deep": lambda: grid(replace(b5, n=half, locality="deep"), seeds, method=PATH_METHODS, children=b15),
         "path_cyclic": lambda: grid(replace(b5, n=small, cyclic=True, pool=10), seeds, method=("choice", "choice_none"), children=b15),
-        "size_half": lambda: grid(replace(b5, n=half), seeds, method=four, cyclic=(False, True)),
+        "size_half": lambda: grid(replace(b5, n=half), seeds, method=four, children=b15, cyclic=(False, True)),
+        "trees": lambda: grid(replace(b5, locality="tree", pool=10), seeds[:1], method=r, children=b15),  # one tree a number of children
         "choice_gain": lambda: grid(replace(b5, n=small, pool=10), seeds, ("lru",), method=("choice", "unmark"), children=b15, cyclic=(False, True)),
         "fraction_sweep": lambda: grid(b5, seeds, ("lru", "pending", "pending_50", "pending_75", "pending_100"), children=b15),
         "split_policy": lambda: grid(b5, seeds, ("lru", "lru_split_pending", "pending", "pending_split_random"), children=b15),
@@ -173,7 +178,7 @@ def workload(name: str, n: int = 2000, seeds=SEEDS) -> list[Cell]:
 
 WORKLOADS = (
     "acyclic_point", "acyclic_pool", "policy_map", "policy_cost", "blocking", "outdegree_shallow", "outdegree_deep", "cyclic_point", "cyclic_pool", "cyclic_outdegree",
-    "census", "reach_reference", "path_shallow", "path_deep", "path_cyclic", "size_half", "choice_gain", "fraction_sweep", "split_policy",
+    "census", "reach_reference", "path_shallow", "path_deep", "path_cyclic", "size_half", "choice_gain", "fraction_sweep", "split_policy", "trees",
 )
 
 
@@ -182,6 +187,14 @@ def run_workload(spark: SparkSession, name: str, n: int = 2000, seeds=SEEDS) ->
     return averaged(run_cells(spark, workload(name, n, seeds)))
 
 
+def graphs_of_workloads(spark: SparkSession, n: int = 2000, seed: int = SEEDS[0]) -> DataFrame:
+    """The graphs behind the tables, without their costs: ``family, children, arcs, closure,
+    components, largest`` of one seed, as the kernels of the cost runs count them."""
+    family = F.when(F.col("cyclic"), "cyclic").otherwise(F.coalesce("locality", F.lit("shallow")))
+    cells = [Cell("two_pass", b, cyclic, loc, n, seed) for cyclic, loc in ((False, None), (False, "deep"), (False, "tree"), (True, None)) for b in range(1, 6)]
+    return run_cells(spark, cells).select(family.alias("family"), F.col("children").cast("long").alias("children"), "arcs", "closure", "components", "largest")
+
+
 def by_policy(spark: SparkSession, name: str, n: int = 2000, seeds=SEEDS) -> DataFrame:
     """Mean I/O of each policy by setting, its ratio over the best one, and the winner (0 or 1)."""
     mean = run_cells(spark, workload(name, n, seeds)).groupBy(*_SETTING, "policy").agg(F.avg("io").alias("io"))

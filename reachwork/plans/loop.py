@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -26,15 +26,21 @@ class Deltas:
 
     def __init__(self, spark: SparkSession, schema: str, name: str):
         self.spark, self.schema, self.name, self.paths = spark, schema, name, []
+        self.rounds: list[str | None] = []
 
     def add(self, df: DataFrame) -> int:
         path = fresh_path(self.spark, self.name)
         df.write.parquet(path)
         n = self.spark.read.schema(self.schema).parquet(path).count()  # from the footers
+        self.rounds.append(path if n else None)
         if n:
             self.paths.append(path)
         return n
 
+    def at(self, rounds: Iterable[int]) -> DataFrame:
+        """Rows of some rounds (from 0) only."""
+        return self._read([p for k in sorted(set(rounds)) if (p := self.rounds[k])])
+
     def latest(self) -> DataFrame:
         return self._read(self.paths[-1:])
 

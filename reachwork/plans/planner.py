@@ -67,8 +67,8 @@ class ClosureQuery:
         steps.append("one set a component: condense before closing")
         face = self.face
         if face == "auto":
-            face = "kernel" if structure.small(g) else "distributed"
-            steps.append(f"face by arcs: {face}")
+            face = "kernel" if structure.closable(g) else "distributed"
+            steps.append(f"face by arcs and nodes: {face}")
         if self.max_pairs is not None:
             c = estimate_pairs(g)
             steps.append(f"about {c:.0f} pairs")
@@ -231,11 +231,11 @@ def reach_function(arcs: list[tuple[int, int]]):
     return Reach
 
 
-def udtf_reach(spark: SparkSession, graph: Graph, limit: int = 1_000_000, below: int | None = 5) -> DataFrame:
-    """``src, dst`` for sources under ``below`` (None: all), through the table function in SQL."""
+def udtf_reach(spark: SparkSession, graph: Graph, limit: int = 1_000_000) -> DataFrame:
+    """``src, dst`` for every source, through the table function in SQL."""
     rows = graph.arcs.select("src", "dst").limit(limit + 1).collect()
     if len(rows) > limit:
         raise ValueError("the table function is for small graphs")
     spark.udtf.register("reachwork_reach", reach_function([tuple(r) for r in rows]))
-    graph.arcs.select("src").distinct().where("true" if below is None else F.col("src") < below).createOrReplaceTempView("reachwork_starts")
+    graph.arcs.select("src").distinct().createOrReplaceTempView("reachwork_starts")
     return spark.sql("SELECT s.src, r.dst FROM reachwork_starts s, LATERAL reachwork_reach(s.src) r")

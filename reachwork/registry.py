@@ -13,8 +13,8 @@ from reachwork.operators import relational
 from reachwork.plans import experiments, planner
 from reachwork.sources import fixtures as X
 from reachwork.sources.fixtures import RandomSpec
-from reachwork.sources.graphs import Graph
-from reachwork.staging import fresh_path
+from reachwork.sources.graphs import Graph, recode
+from reachwork.staging import fresh_path, stage
 from reachwork.streaming import incremental
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -80,9 +80,6 @@ CYCLIC = {b: RandomSpec(b, cyclic=True) for b in range(1, 6)}
 PATH_DAG = {b: RandomSpec(b, n=1000, labels=True) for b in range(1, 6)}
 PATH_DEEP = {b: RandomSpec(b, n=1000, locality="deep", labels=True) for b in range(1, 6)}
 PATH_CYCLIC = {b: RandomSpec(b, n=200, cyclic=True, labels=True) for b in range(1, 6)}
-SMALL_DAG = RandomSpec(2, n=200, labels=True)
-SMALL_CYCLIC = RandomSpec(2, n=60, cyclic=True, labels=True)
-ALL_DAG, ALL_CYCLIC = RandomSpec(2, labels=True), RandomSpec(2, cyclic=True, labels=True)
 
 SUCC, SUCC_DAG = X.part_succession_sql(), X.part_succession_sql(True)
 TRADE_DAG = f"SELECT least(src, dst) AS src, greatest(src, dst) AS dst, min(label) AS label FROM ({X.NATION_TRADE_SQL}) GROUP BY 1, 2"
@@ -156,12 +153,12 @@ def _build() -> Book:
     b.kernel("two_pass_dag", rand(DAG[5]), rs(DAG[5]), "two_pass")
     b.kernel("two_pass_deep", rand(DEEP[3]), rs(DEEP[3]), "two_pass")
     b.kernel("two_pass_cyclic", rand(CYCLIC[2]), rs(CYCLIC[2]), "two_pass")
-    b.kernel("two_pass_inter", succession_dag, SUCC_DAG, "two_pass_inter", "pairs")
-    b.kernel("two_pass_noorder", succession_dag, SUCC_DAG, "two_pass_none", "pairs")
-    b.kernel("two_pass_nomark", succession_dag, SUCC_DAG, "two_pass_nomark", "pairs")
+    b.kernel("two_pass_inter", succession_dag, SUCC_DAG, "two_pass_inter")
+    b.kernel("two_pass_noorder", succession_dag, SUCC_DAG, "two_pass_none")
+    b.kernel("two_pass_nomark", succession_dag, SUCC_DAG, "two_pass_nomark")
     b.kernel("two_pass_selfmerge", X.user_handoff, X.USER_HANDOFF_SQL, "two_pass_selfmerge", "pairs")
     b.kernel("two_pass_near_parts", X.part_near_dag, X.PART_NEAR_SQL, "two_pass")
-    b.kernel("eager_dag_parts", succession_dag, SUCC_DAG, "eager_dag", "pairs")
+    b.kernel("eager_dag_parts", succession_dag, SUCC_DAG, "eager_dag")
     b.kernel("eager_frames_handoff", X.user_handoff, X.USER_HANDOFF_SQL, "eager_frames", "pairs")
     b.kernel("eager_frames_cyclic", rand(CYCLIC[3]), rs(CYCLIC[3]), "eager_frames")
     b.kernel("component_deferred_cyclic", rand(CYCLIC[1]), rs(CYCLIC[1]), "component_deferred")
@@ -169,7 +166,7 @@ def _build() -> Book:
     b.kernel("presorted_closure", rand(DAG[2]), rs(DAG[2]), "presorted")
     b.kernel("return_root_merge", X.user_handoff, X.USER_HANDOFF_SQL, "return_then_root", "pairs")
     b.kernel("tree_cross", X.user_handoff, X.USER_HANDOFF_SQL, "tree_cross", "pairs")
-    b.kernel("preordered_closure", succession_dag, SUCC_DAG, "preordered", "pairs")
+    b.kernel("preordered_closure", succession_dag, SUCC_DAG, "preordered")
     b.kernel("tree_closure", X.geo_tree, X.GEO_TREE_SQL, "two_pass", "pairs")
     b.kernel("turn_chain_closure", X.turn_chain, X.TURN_CHAIN_SQL, "eager_dag", "pairs")
 
@@ -177,12 +174,12 @@ def _build() -> Book:
     b.add("two_pass_parts", lambda s, d: closure.two_pass(succession(s, d)).summary(), summary_sql(SUCC))
     b.add("two_pass_shared", lambda s, d: closure.summary_of(closure.two_pass(X.user_handoff(s, d)).pairs()), summary_sql(X.USER_HANDOFF_SQL))
     b.add("two_pass_distributed", lambda s, d: closure.two_pass(X.nation_trade(s, d), components="color", leveling="rounds").pairs(), pairs_sql(X.NATION_TRADE_SQL))
-    for schedule in ("late", "component", "eager"):
+    for schedule in ("late", "component", "eager", "sweep"):
         b.add(f"schedule_{schedule}", lambda s, d, k=schedule: closure.two_pass(succession_dag(s, d), k).summary(), summary_sql(SUCC_DAG))
     b.add("rank_blocks", lambda s, d: closure.summary_of(planner.rank_block_closure(rand(DEEP[1])(s, d), 256)), summary_sql(rs(DEEP[1])))
     b.add("reverse_closure_counts", lambda s, d: closure.reverse_counts(succession_dag(s, d)), f"SELECT dst AS node, count(*)::BIGINT AS n_anc FROM ({pairs_sql(SUCC_DAG)}) GROUP BY dst")
 
-    b.add("preordered_store", lambda s, d: _from_store(s, succession_dag(s, d)), pairs_sql(SUCC_DAG))
+    b.add("preordered_store", lambda s, d: closure.summary_of(_from_store(s, succession_dag(s, d))), summary_sql(SUCC_DAG))
     b.add(
         "many_graphs", lambda s, d: closure.by_kernel(Graph(_seeds(s, d)), "two_pass", "counters", by="graph_id").select("graph_id", "closure"),
         " UNION ALL ".join(f"SELECT {k}::BIGINT AS graph_id, count(*)::BIGINT AS closure FROM ({pairs_sql(rs(RandomSpec(1, seed=k)))})" for k in experiments.SEEDS),
@@ -201,13 +198,13 @@ def _build() -> Book:
     # baselines
     b.add("semi_naive", lambda s, d: baselines.semi_naive(X.user_handoff(s, d)), pairs_sql(X.USER_HANDOFF_SQL))
     b.add("naive", lambda s, d: baselines.naive(X.nation_trade(s, d)), pairs_sql(X.NATION_TRADE_SQL))
-    b.add("doubling", lambda s, d: baselines.doubling(X.user_handoff(s, d)), pairs_sql(X.USER_HANDOFF_SQL))
+    b.add("doubling", lambda s, d: baselines.doubling(X.user_handoff(s, d), form="bitmap"), pairs_sql(X.USER_HANDOFF_SQL))
+    b.add("doubling_pairs", lambda s, d: baselines.doubling(X.nation_trade(s, d)), pairs_sql(X.NATION_TRADE_SQL))
     b.kernel("warshall", rand(CYCLIC[1]), rs(CYCLIC[1]), "warshall")
     b.kernel("warren", rand(CYCLIC[1]), rs(CYCLIC[1]), "warren")
     b.kernel("blocked_hybrid", rand(CYCLIC[1]), rs(CYCLIC[1]), "blocked_hybrid")
     b.add("blocked_pivots", lambda s, d: baselines.blocked_pivots(X.nation_trade(s, d), 8), pairs_sql(X.NATION_TRADE_SQL))
-    b.add("recursive_sql_chain", lambda s, d: baselines.recursive_sql(Graph(X.order_chain(s, d).arcs.where("src % 50 < 10 AND dst % 50 < 10"))), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL}) WHERE src % 50 < 10 AND dst % 50 < 10"))
-    b.add("recursive_sql_chain_whole", lambda s, d: baselines.recursive_sql(X.order_chain(s, d)), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL})"))
+    b.add("recursive_sql_chain", lambda s, d: baselines.recursive_sql(X.order_chain(s, d)), pairs_sql(f"SELECT src, dst FROM ({X.ORDER_CHAIN_SQL})"))
     b.add("dijkstra_all", lambda s, d: baselines.dijkstra_all(rand(PATH_CYCLIC[2])(s, d), A.SHORTEST), best_sql(rs(PATH_CYCLIC[2]), "p.label + a.label", "min", "c.n < r.label"))
     b.add("power_path", lambda s, d: baselines.power_path(X.nation_trade(s, d), A.SHORTEST)[0], best_sql(X.NATION_TRADE_SQL, "p.label + a.label", "min", "c.n < r.label"))
     b.kernel("bfs_all", X.user_handoff, X.USER_HANDOFF_SQL, "bfs_all", "pairs")
@@ -216,8 +213,8 @@ def _build() -> Book:
     root = root_sql
     census = lambda arcs: f"SELECT size::BIGINT AS size, count(*)::BIGINT AS n FROM (SELECT root, count(*) AS size FROM ({root(arcs)}) GROUP BY root) GROUP BY size"
     dag_of = lambda arcs: f"SELECT DISTINCT r1.root AS src, r2.root AS dst FROM ({arcs}) a JOIN ({root(arcs)}) r1 ON a.src = r1.node JOIN ({root(arcs)}) r2 ON a.dst = r2.node WHERE r1.root <> r2.root"
-    level_sql = f"""SELECT node::BIGINT AS node, max(level)::BIGINT AS level FROM (SELECT src AS node, label AS level FROM ({best_sql(UNIT.format(SUCC_DAG), "p.label + a.label", "max", "c.n > r.label")})
-      UNION ALL SELECT dst, 0 FROM ({SUCC_DAG})) GROUP BY node"""
+    level_sql = f"""WITH RECURSIVE arcs AS ({SUCC_DAG}), p(node, level) USING KEY (node) AS (SELECT DISTINCT unnest([src, dst])::BIGINT, 0::BIGINT FROM arcs
+      UNION (SELECT a.src::BIGINT, max(p.level) + 1 FROM p JOIN arcs a ON a.dst = p.node LEFT JOIN recurring.p r ON r.node = a.src WHERE p.level + 1 > r.level GROUP BY a.src)) SELECT node, level FROM p"""
     b.add("components", lambda s, d: structure.components(X.user_handoff(s, d)), root(X.USER_HANDOFF_SQL))
     b.add("components_color", lambda s, d: structure.components(X.user_handoff(s, d), "color"), root(X.USER_HANDOFF_SQL))
     b.add("component_census", lambda s, d: structure.component_census(structure.components(rand(CYCLIC[2])(s, d))), census(rs(CYCLIC[2])))
@@ -233,11 +230,23 @@ def _build() -> Book:
         "arc_kind_counts", lambda s, d: structure.arc_kinds(X.literal(s, X.MINI_FRAMES)).groupBy("kind").agg(F.count("*").alias("n")),
         "SELECT * FROM (VALUES ('tree', 7::BIGINT), ('back', 3::BIGINT)) t(kind, n)",
     )
-    b.add("spanning_forest_size", lambda s, d: structure.spanning_forest(succession(s, d)).agg((F.count("*") > 0).cast("long").alias("some")), "SELECT 1::BIGINT AS some")
-    b.add("dfs_number_ranks", lambda s, d: structure.dfs_number(succession(s, d)).agg(F.count("*").alias("n"), F.sum("finish").alias("s")), f"SELECT count(*)::BIGINT AS n, (count(*) * (count(*) + 1) // 2)::BIGINT AS s FROM (SELECT src FROM ({SUCC}) UNION SELECT dst FROM ({SUCC}))")
+    nodes_sql = f"SELECT src AS node FROM ({SUCC}) UNION SELECT dst FROM ({SUCC})"
+    b.add("spanning_forest_size", lambda s, d: _forest_checks(succession(s, d)), f"SELECT count(*)::BIGINT AS nodes, 1::BIGINT AS most_parents, 0::BIGINT AS foreign_arcs, 0::BIGINT AS not_downwards, count(*)::BIGINT AS arcs_and_roots FROM ({nodes_sql})")
+    b.add("dfs_number_ranks", lambda s, d: _number_checks(succession(s, d)), f"SELECT count(*)::BIGINT AS nodes, count(*)::BIGINT AS numbers, 1::BIGINT AS lowest, count(*)::BIGINT AS highest, 0::BIGINT AS rising_arcs FROM ({nodes_sql})")
+    b.add("component_number_roots", lambda s, d: _by_least(structure.component_number(succession(s, d))), root(SUCC))
+    b.add("component_number_cyclic", lambda s, d: _by_least(structure.component_number(rand(CYCLIC[2])(s, d))), root(rs(CYCLIC[2])))
     b.add(
-        "component_number_roots", lambda s, d: structure.component_number(succession(s, d)).agg(F.count_distinct("root").alias("components")),
-        f"SELECT count(DISTINCT root)::BIGINT AS components FROM ({root(SUCC)})",
+        "observed_depth_tree", lambda s, d: structure.observed_depth(X.geo_tree(s, d).reverse()),
+        f"SELECT (max(label) + 1)::BIGINT AS depth FROM ({best_sql(UNIT.format(X.GEO_TREE_SQL), 'p.label + a.label', 'max', 'c.n > r.label')})",
+    )
+    b.add(
+        "arc_kinds_tree", lambda s, d: structure.arc_kinds(X.geo_tree(s, d).reverse()).groupBy("kind").agg(F.count("*").alias("n")),
+        f"SELECT 'tree' AS kind, count(*)::BIGINT AS n FROM ({X.GEO_TREE_SQL})",
+    )
+    b.add(
+        "recoded_keys", lambda s, d: _recoded(X.user_handoff(s, d)),
+        f"""WITH n AS (SELECT node, row_number() OVER (ORDER BY node) AS id FROM (SELECT src AS node FROM ({X.USER_HANDOFF_SQL}) UNION SELECT dst FROM ({X.USER_HANDOFF_SQL})))
+          SELECT a.id::BIGINT AS src, b.id::BIGINT AS dst FROM ({X.USER_HANDOFF_SQL}) x JOIN n a ON x.src = a.node JOIN n b ON x.dst = b.node""",
     )
     b.add("observed_depth", lambda s, d: structure.observed_depth(X.literal(s, X.MINI_FRAMES)), "SELECT 6::BIGINT AS depth")
     prof = lambda arcs: f"""SELECT (SELECT count(*) FROM (SELECT src FROM ({arcs}) UNION SELECT dst FROM ({arcs})))::BIGINT AS nodes, count(*)::BIGINT AS arcs, count(DISTINCT src)::BIGINT AS sources,
@@ -256,7 +265,10 @@ def _build() -> Book:
     b.labels("eager_path", rand(PATH_DAG[3]), A.SHORTEST, "eager", shortest(rs(PATH_DAG[3])))
     b.labels("deferred_path", rand(PATH_DAG[3]), A.SHORTEST, "deferred", shortest(rs(PATH_DAG[3])))
     b.add("shortest_distributed", lambda s, d: paths.run(rand(PATH_CYCLIC[2])(s, d), A.SHORTEST), shortest(rs(PATH_CYCLIC[2])))
-    b.add("shortest_by_level", lambda s, d: paths.run(succession_dag(s, d), A.SHORTEST), shortest(SUCC_DAG))
+    b.add(
+        "shortest_by_level", lambda s, d: paths.run(succession_dag(s, d), A.SHORTEST).groupBy("src").agg(F.count("*").alias("n"), F.sum("label").alias("total"), F.max("label").alias("farthest")),
+        f"SELECT src, count(*)::BIGINT AS n, sum(label)::BIGINT AS total, max(label)::BIGINT AS farthest FROM ({shortest(SUCC_DAG)}) GROUP BY src",
+    )
     share = f"SELECT src, dst, label / 11.0::DOUBLE AS label FROM ({rs(PATH_CYCLIC[2])})"
     b.add(
         "reliable_cyclic", lambda s, d: _rounded(paths.run(Graph(rand(PATH_CYCLIC[2])(s, d).arcs.withColumn("label", F.col("label") / F.lit(11.0))), A.RELIABLE)),
@@ -264,15 +276,15 @@ def _build() -> Book:
     )
     b.add("reliable_knn", lambda s, d: closure.summary_of(_rounded(paths.by_kernel(X.knn_graph(s, d), A.RELIABLE, "choice"))), summary_sql(KNN_SQL))
     b.add(
-        "bom_rollup", lambda s, d: paths.rollup(Graph(rand(SMALL_DAG)(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP),
-        added_sql(rs(SMALL_DAG), "p.label::DECIMAL(30,0) * a.label::DECIMAL(8,0)"),
+        "bom_rollup", lambda s, d: paths.rollup(Graph(rand(PATH_DAG[2])(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP).withColumn("label", F.col("label").cast("string")),
+        f"""SELECT src, dst, label::VARCHAR AS label FROM ({added_sql(rs(PATH_DAG[2]), "p.label::DECIMAL(30,0) * a.label::DECIMAL(8,0)")})""",
     )
     b.add("bom_mini", lambda s, d: paths.by_kernel(X.literal(s, X.MINI_CHAIN), A.ROLLUP, "rollup", "long"), "SELECT * FROM (VALUES (1::BIGINT,2::BIGINT,2::BIGINT),(2,3,3),(3,4,5),(1,3,6),(2,4,15),(1,4,30)) t(src, dst, label)")
-    b.add("gcd_paths", lambda s, d: paths.by_kernel(rand(SMALL_CYCLIC)(s, d), A.GCD, "unmark", "long"), gcd_sql(rs(SMALL_CYCLIC)))
-    b.add("gcd_distributed", lambda s, d: paths.run(rand(SMALL_CYCLIC)(s, d), A.GCD), gcd_sql(rs(SMALL_CYCLIC)))
+    b.add("gcd_paths", lambda s, d: paths.by_kernel(rand(PATH_CYCLIC[2])(s, d), A.GCD, "unmark", "long"), gcd_sql(rs(PATH_CYCLIC[2])))
+    b.add("gcd_distributed", lambda s, d: paths.run(rand(PATH_CYCLIC[2])(s, d), A.GCD), gcd_sql(rs(PATH_CYCLIC[2])))
     b.add(
-        "overall_longest", lambda s, d: paths.overall(paths.run(unit_labels(succession_dag(s, d)), A.LONGEST), A.LONGEST).select("label"),
-        f"SELECT max(label)::BIGINT AS label FROM ({best_sql(UNIT.format(SUCC_DAG), 'p.label + a.label', 'max', 'c.n > r.label')})",
+        "overall_longest", lambda s, d: paths.overall(paths.run(unit_labels(rand(PATH_DAG[2])(s, d)), A.LONGEST), A.LONGEST).select("label"),
+        f"SELECT max(label)::BIGINT AS label FROM ({best_sql(UNIT.format(rs(PATH_DAG[2])), 'p.label + a.label', 'max', 'c.n > r.label')})",
     )
     ub = UNIT.format(X.USER_HANDOFF_SQL)
     b.add(
@@ -313,14 +325,14 @@ def _build() -> Book:
     b.add("path_multi", lambda s, d: select.path_multi(rand(PATH_CYCLIC[3])(s, d), A.SHORTEST, [1, 5, 9]), f"SELECT * FROM ({shortest(pc)}) WHERE src IN (1, 5, 9)")
     b.add("path_to", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_to(g, A.SHORTEST, _last_node(g))), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE dst = {LAST}")
     b.add(
-        "one_sided_suppliers", lambda s, d: select.one_sided(X.table(s, d, "lineitem").where("l_suppkey < 5 AND l_orderkey % 500 = 0").select("l_suppkey", "l_partkey").distinct(), succession_dag(s, d), "l_suppkey", "l_partkey"),
-        f"""WITH s AS (SELECT DISTINCT l_suppkey AS key, l_partkey AS src FROM lineitem WHERE l_suppkey < 5 AND l_orderkey % 500 = 0)
+        "one_sided_suppliers", lambda s, d: select.one_sided(X.table(s, d, "lineitem").select("l_suppkey", "l_partkey").distinct(), succession_dag(s, d), "l_suppkey", "l_partkey"),
+        f"""WITH s AS (SELECT DISTINCT l_suppkey AS key, l_partkey AS src FROM lineitem)
           SELECT key, dst FROM s JOIN ({pairs_sql(SUCC_DAG)}) c USING (src) UNION SELECT key, src FROM s""",
     )
     b.add("planned_selection", lambda s, d: _with(succession(s, d), lambda g: planner.ClosureQuery(g, src=_first_node(g)).plan().run()), one(SUCC, f"src = {FIRST}"))
     b.add("planned_closure", lambda s, d: planner.ClosureQuery(succession_dag(s, d), emit="summary").plan().run(), summary_sql(SUCC_DAG))
     b.add("sql_view_closure", lambda s, d: planner.sql_closure(s, X.nation_trade(s, d), "trade", "SELECT src, count(*) AS n FROM closure_trade GROUP BY src"), f"SELECT src, count(*)::BIGINT AS n FROM ({pairs_sql(X.NATION_TRADE_SQL)}) GROUP BY src")
-    b.add("udtf_reach", lambda s, d: planner.udtf_reach(s, X.nation_trade(s, d)), f"SELECT src, dst FROM ({pairs_sql(X.NATION_TRADE_SQL)}) WHERE src < 5")
+    b.add("udtf_reach", lambda s, d: planner.udtf_reach(s, X.nation_trade(s, d)), pairs_sql(X.NATION_TRADE_SQL))
 
     # the experiment tables: costs have no SQL form
     n = lambda s, d: min(2000, X.table(s, d, "part").count())
@@ -329,75 +341,83 @@ def _build() -> Book:
             b.add(f"cost_{w}", lambda s, d, w=w: experiments.by_policy(s, w, n(s, d)))
         else:
             b.add(f"cost_{w}", lambda s, d, w=w: experiments.run_workload(s, w, n(s, d)))
+    def family(name: str, arcs: str, k: int) -> str:
+        return f"""SELECT '{name}' AS family, {k}::BIGINT AS children, (SELECT count(*) FROM ({arcs}))::BIGINT AS arcs, (SELECT count(*) FROM ({pairs_sql(arcs)}))::BIGINT AS closure,
+          (SELECT count(DISTINCT root) FROM ({root(arcs)}))::BIGINT AS components, (SELECT max(n) FROM (SELECT count(*) AS n FROM ({root(arcs)}) GROUP BY root))::BIGINT AS largest"""
+
+    tree = lambda k: f"SELECT i AS src, unnest(range({k} * (i - 1) + 2, least({k} * i + 1, n) + 1)) AS dst FROM (SELECT unnest(range(1, n + 1)) AS i, n FROM (SELECT least(2000, count(*))::BIGINT AS n FROM part))"
+    specs = lambda k: (("shallow", rs(RandomSpec(k, n=2000))), ("deep", rs(RandomSpec(k, n=2000, locality="deep"))), ("tree", tree(k)), ("cyclic", rs(RandomSpec(k, cyclic=True, n=2000))))
+    b.add("cost_graphs", lambda s, d: experiments.graphs_of_workloads(s, n(s, d)), " UNION ALL ".join(f"({family(f, q, k)})" for k in range(1, 6) for f, q in specs(k)))
+    b.add(
+        "scale_run", lambda s, d: _scale_run(rand(DAG[2])(s, d)),
+        f"SELECT unnest(['two_pass', 'semi_naive', 'doubling']) AS method, count(*)::BIGINT AS pairs FROM ({pairs_sql(rs(DAG[2]))})",
+    )
+    b.add(
+        "longest_path_sequences", lambda s, d: _longest_paths(rand(PATH_DAG[2])(s, d)),
+        best_sql(UNIT.format(rs(PATH_DAG[2])), "p.label + a.label", "max", "c.n > r.label"),
+    )
     b.add("cost_graph_against_others", lambda s, d: experiments.graph_against_others(s, n(s, d)))
 
     for name, query, sql in [*relational.entries(), *incremental.entries()]:
         b.add(name, query, sql)
-    _whole_tables(b)
     return b
 
 
-def _whole_tables(b: Book) -> None:
-    """The questions on natural graphs again, over every order and event (the names without
-    ``_whole`` answer the slice that their SQL selects).  Answers over all pairs of parts are
-    summaries, counts or selections; tests compare many with brute force, not SQL."""
-    part = lambda s, d: X.part_succession(s, d, whole=True)
-    dag = lambda s, d: X.part_succession(s, d, acyclic=True, whole=True)
-    user = lambda s, d: X.user_handoff(s, d, whole=True)
-    trade = lambda s, d: X.nation_trade(s, d, whole=True)
-    total = closure.summary_of
-    for name, graph, method in (
-        ("mark_closure_handoff", user, "mark_closure"), ("two_pass_unrooted_trade", trade, "two_pass_unrooted"), ("two_pass_inter", dag, "two_pass_inter"),
-        ("two_pass_noorder", dag, "two_pass_none"), ("two_pass_nomark", dag, "two_pass_nomark"), ("two_pass_selfmerge", user, "two_pass_selfmerge"),
-        ("eager_dag_parts", dag, "eager_dag"), ("eager_frames_handoff", user, "eager_frames"), ("return_root_merge", user, "return_then_root"),
-        ("tree_cross", user, "tree_cross"), ("preordered_closure", dag, "preordered"), ("bfs_all", user, "bfs_all"),
-    ):
-        b.add(f"{name}_whole", lambda s, d, g=graph, m=method: closure.by_kernel(g(s, d), m, "summary"))
-    for name, query in {
-        "two_pass_parts": lambda s, d: closure.two_pass(part(s, d)).summary(),
-        "two_pass_shared": lambda s, d: closure.two_pass(user(s, d)).summary(),
-        "two_pass_distributed": lambda s, d: closure.two_pass(trade(s, d), components="color", leveling="rounds").pairs(),
-        "schedule_late": lambda s, d: closure.two_pass(dag(s, d), "late").summary(),
-        "schedule_component": lambda s, d: closure.two_pass(dag(s, d), "component").summary(),
-        "schedule_eager": lambda s, d: closure.two_pass(dag(s, d), "eager").summary(),
-        "schedule_state": lambda s, d: planner.schedule_state(dag(s, d)),
-        "reverse_closure_counts": lambda s, d: closure.reverse_counts(dag(s, d)),
-        "preordered_store": lambda s, d: total(_from_store(s, dag(s, d))),
-        "semi_naive": lambda s, d: baselines.semi_naive(user(s, d)),
-        "naive": lambda s, d: baselines.naive(trade(s, d)),
-        "doubling": lambda s, d: baselines.doubling(user(s, d)),
-        "blocked_pivots": lambda s, d: baselines.blocked_pivots(trade(s, d), 8),
-        "power_path": lambda s, d: baselines.power_path(trade(s, d), A.SHORTEST)[0],
-        "components": lambda s, d: structure.components(user(s, d)),
-        "components_color": lambda s, d: structure.components(user(s, d), "color"),
-        "component_census_parts": lambda s, d: structure.component_census(structure.components(part(s, d))),
-        "condensation": lambda s, d: _condensed(user(s, d)),
-        "levels": lambda s, d: structure.levels(dag(s, d)),
-        "levels_rounds": lambda s, d: structure.levels(dag(s, d), "rounds"),
-        "arc_basis": lambda s, d: structure.arc_basis(dag(s, d), closure.by_kernel(dag(s, d))),
-        "spanning_forest": lambda s, d: structure.spanning_forest(part(s, d)),
-        "dfs_number": lambda s, d: structure.dfs_number(part(s, d)),
-        "component_number": lambda s, d: structure.component_number(part(s, d)),
-        "profile_graph": lambda s, d: structure.profile(part(s, d)),
-        "shortest_by_level": lambda s, d: paths.run(dag(s, d), A.SHORTEST),
-        "overall_longest": lambda s, d: structure.levels(dag(s, d)).agg(F.max("level").alias("label")),
-        "bounded_paths_k3": lambda s, d: paths.bounded(unit_labels(user(s, d)), A.SHORTEST, 3),
-        "stable_at": lambda s, d: s.createDataFrame([(baselines.power_path(unit_labels(user(s, d)), A.SHORTEST)[1],)], "power long"),
-        "witness_paths": lambda s, d: paths.shortest_with_witness(unit_labels(trade(s, d))).select("src", "dst", "label"),
-        "reach_from": lambda s, d: _with(part(s, d), lambda g: select.reach_from(g, _first_node(g))),
-        "reach_to": lambda s, d: _with(part(s, d), lambda g: select.reach_to(g, _last_node(g))),
-        "reach_test": lambda s, d: _with(dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g))),
-        "reach_test_both_ways": lambda s, d: _with(dag(s, d), lambda g: select.reach_test(g, _first_node(g), _last_node(g), both_ways=True)),
-        "planned_selection": lambda s, d: _with(part(s, d), lambda g: planner.ClosureQuery(g, src=_first_node(g)).plan().run()),
-        "planned_closure": lambda s, d: planner.ClosureQuery(dag(s, d), emit="summary").plan().run(),
-        "one_sided_suppliers": lambda s, d: select.one_sided(X.table(s, d, "lineitem").select("l_suppkey", "l_partkey").distinct(), dag(s, d), "l_suppkey", "l_partkey"),
-        "udtf_reach": lambda s, d: planner.udtf_reach(s, trade(s, d), below=None),
-        "bom_rollup": lambda s, d: paths.rollup(Graph(rand(ALL_DAG)(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP),
-        "gcd_paths": lambda s, d: paths.by_kernel(rand(ALL_CYCLIC)(s, d), A.GCD, "unmark", "long"),
-        "gcd_distributed": lambda s, d: paths.run(rand(ALL_CYCLIC)(s, d), A.GCD),
-        "sql_view_closure": lambda s, d: planner.sql_closure(s, trade(s, d), "trade_whole", "SELECT src, count(*) AS n FROM closure_trade_whole GROUP BY src"),
-    }.items():
-        b.add(f"{name}_whole", query)
+def _forest_checks(g: Graph) -> DataFrame:
+    """What makes tree arcs a spanning forest of the walk: one parent at most, arcs of the graph,
+    from lower to higher visit numbers; arcs and roots together are all nodes."""
+    g = g.staged("query-arcs")
+    tree, number = stage(structure.spanning_forest(g), "query-tree"), stage(structure.component_number(g), "query-numbers")
+    one = lambda df, name, agg: df.agg(agg.cast("long").alias(name))
+    parents = tree.groupBy("dst").agg(F.count("*").alias("n"))
+    up = tree.join(number.select(F.col("node").alias("src"), F.col("visit").alias("v1")), "src").join(number.select(F.col("node").alias("dst"), F.col("visit").alias("v2")), "dst")
+    roots = number.join(parents.select(F.col("dst").alias("node")), "node", "left_anti")
+    parts = [
+        one(number, "nodes", F.count("*")), one(parents, "most_parents", F.max("n")), one(tree.join(g.arcs, ["src", "dst"], "left_anti"), "foreign_arcs", F.count("*")),
+        one(up.where("v1 >= v2"), "not_downwards", F.count("*")), one(tree.select("dst").unionByName(roots.select(F.col("node").alias("dst"))), "arcs_and_roots", F.count("*")),
+    ]
+    out = parts[0].withColumn("_k", F.lit(1))
+    for p in parts[1:]:
+        out = out.join(p.withColumn("_k", F.lit(1)), "_k")  # rows of one row each
+    return out.drop("_k")
+
+
+def _number_checks(g: Graph) -> DataFrame:
+    """Finish numbers are 1 to the number of nodes, and fall along every arc that is not a back arc."""
+    g = g.staged("query-arcs")
+    number, kinds = stage(structure.dfs_number(g), "query-numbers"), structure.arc_kinds(g).where("kind <> 'back'")
+    arcs = kinds.join(number.select(F.col("node").alias("src"), F.col("finish").alias("f1")), "src").join(number.select(F.col("node").alias("dst"), F.col("finish").alias("f2")), "dst")
+    one = number.agg(F.count("*").alias("nodes"), F.count_distinct("finish").alias("numbers"), F.min("finish").alias("lowest"), F.max("finish").alias("highest"))
+    return one.withColumn("_k", F.lit(1)).join(arcs.where("f1 <= f2").agg(F.count("*").alias("rising_arcs")).withColumn("_k", F.lit(1)), "_k").drop("_k")
+
+
+def _scale_run(g: Graph) -> DataFrame:
+    """Pairs of the closure over all parts, by the distributed face and two baselines."""
+    g = g.staged("query-arcs")
+    counts = [("two_pass", closure.two_pass(g).counts().agg(F.sum("n_desc").alias("pairs"))), ("semi_naive", baselines.semi_naive(g).agg(F.count("*").alias("pairs"))), ("doubling", baselines.doubling(g).agg(F.count("*").alias("pairs")))]
+    out = None
+    for name, n in counts:
+        n = n.select(F.lit(name).alias("method"), F.col("pairs").cast("long").alias("pairs"))
+        out = n if out is None else out.unionByName(n)
+    return out
+
+
+def _longest_paths(g: Graph) -> DataFrame:
+    """Longest paths as sequences of nodes, of which the number of arcs is told (those that do not
+    end where they should would be missing)."""
+    arcs = g.arcs.select("src", "dst", F.array("dst").alias("label"))
+    found = paths.by_kernel(Graph(arcs), A.LONGEST_PATH, "choice", "array<long>")
+    return found.where(F.element_at("label", -1) == F.col("dst")).select("src", "dst", F.size("label").cast("long").alias("label"))
+
+
+def _by_least(numbered: DataFrame) -> DataFrame:
+    """Components of a numbering, named by their least member."""
+    least = numbered.groupBy("root").agg(F.min("node").alias("least"))
+    return numbered.join(least, "root").select("node", F.col("least").alias("root"))
+
+
+def _recoded(g: Graph) -> DataFrame:
+    return recode(g.arcs, "src", "dst")[0].arcs.select("src", "dst")
 
 
 def _with(graph: Graph, use: Callable[[Graph], DataFrame]) -> DataFrame:

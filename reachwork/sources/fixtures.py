@@ -87,11 +87,11 @@ def _least_greatest(arcs: DataFrame) -> DataFrame:
     return arcs.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), *[c for c in arcs.columns if c not in ("src", "dst")])
 
 
-def part_succession(spark: SparkSession, sf_dir: str, acyclic: bool = False, whole: bool = False) -> Graph:
-    """Consecutive distinct parts of an order (every tenth order, or all); label: least quantity."""
+def part_succession(spark: SparkSession, sf_dir: str, acyclic: bool = False) -> Graph:
+    """Consecutive distinct parts of any order; label: least quantity."""
     w = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey")
     arcs = (
-        table(spark, sf_dir, "lineitem").where("true" if whole else "l_orderkey % 10 = 0")
+        table(spark, sf_dir, "lineitem")
         .select(F.col("l_partkey").alias("src"), F.lead("l_partkey").over(w).alias("dst"), F.col("l_quantity").cast("long").alias("label"))
         .where("dst IS NOT NULL AND src <> dst")
     )
@@ -102,7 +102,7 @@ def part_succession_sql(acyclic: bool = False) -> str:
     ends = "least(src, dst) AS src, greatest(src, dst) AS dst" if acyclic else "src, dst"
     return f"""SELECT src, dst, min(label) AS label FROM (SELECT {ends}, label FROM (
       SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS dst, l_quantity::BIGINT AS label
-      FROM lineitem WHERE l_orderkey % 10 = 0) WHERE dst IS NOT NULL AND src <> dst) GROUP BY src, dst"""
+      FROM lineitem) WHERE dst IS NOT NULL AND src <> dst) GROUP BY src, dst"""
 
 
 def part_near_dag(spark: SparkSession, sf_dir: str) -> Graph:
@@ -135,8 +135,8 @@ ORDER_CHAIN_SQL = """SELECT src, dst, label FROM (SELECT o_orderkey AS src, lead
   FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)) WHERE dst IS NOT NULL AND src <> dst"""
 
 
-def user_handoff(spark: SparkSession, sf_dir: str, whole: bool = False) -> Graph:
-    """User of an event to the user of the next one (events with id % 50 = 0, or all)."""
+def user_handoff(spark: SparkSession, sf_dir: str) -> Graph:
+    """User of an event to the user of the next one."""
     # the next event in time is a question about the whole table: answered by day, then the
     # day's last event is handed to the next day, so that no task sorts all events
     e = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", F.to_date("ts").alias("day"))
@@ -144,17 +144,17 @@ def user_handoff(spark: SparkSession, sf_dir: str, whole: bool = False) -> Graph
     inside = e.withColumn("dst", F.lead("user_id").over(w)).withColumn("last", F.lead("event_id").over(w).isNull())
     firsts = e.groupBy("day").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first_user"))
     after = firsts.select(F.lead("first_user").over(Window.orderBy("day")).alias("next_user"), "day")  # one row a day
-    arcs = inside.join(after, "day").where("true" if whole else "event_id % 50 = 0").select(F.col("user_id").alias("src"), F.when(F.col("last"), F.col("next_user")).otherwise(F.col("dst")).alias("dst"))
+    arcs = inside.join(after, "day").select(F.col("user_id").alias("src"), F.when(F.col("last"), F.col("next_user")).otherwise(F.col("dst")).alias("dst"))
     return Graph.from_table(arcs)
 
 
 USER_HANDOFF_SQL = """SELECT DISTINCT src, dst FROM (SELECT event_id, user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events)
-  WHERE event_id % 50 = 0 AND dst IS NOT NULL AND src <> dst"""
+  WHERE dst IS NOT NULL AND src <> dst"""
 
 
-def nation_trade(spark: SparkSession, sf_dir: str, whole: bool = False) -> Graph:
-    """Supplier's nation to customer's nation over every 500th order, or all; label: quantity."""
-    li = table(spark, sf_dir, "lineitem").where("true" if whole else "l_orderkey % 500 = 0").select("l_orderkey", "l_suppkey", "l_quantity")
+def nation_trade(spark: SparkSession, sf_dir: str) -> Graph:
+    """Supplier's nation to customer's nation; label: quantity."""
+    li = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_suppkey", "l_quantity")
     arcs = (
         li.join(table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey"))
         .join(table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
@@ -166,7 +166,7 @@ def nation_trade(spark: SparkSession, sf_dir: str, whole: bool = False) -> Graph
 
 NATION_TRADE_SQL = """SELECT s_nationkey::BIGINT AS src, c_nationkey::BIGINT AS dst, sum(l_quantity::BIGINT)::BIGINT AS label
   FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey
-  WHERE l_orderkey % 500 = 0 AND s_nationkey <> c_nationkey GROUP BY 1, 2"""
+  WHERE s_nationkey <> c_nationkey GROUP BY 1, 2"""
 
 
 def geo_tree(spark: SparkSession, sf_dir: str) -> Graph:

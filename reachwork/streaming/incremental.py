@@ -23,15 +23,27 @@ class IncrementalClosure:
 
     A batch of new arcs closes with what is known: ends reached from an arc's head (itself
     included) meet nodes that reach its tail (itself included); the new pairs are joined on
-    until nothing is new, so arcs of one batch may build on each other.  Deletions are not
-    undone here: recompute the components that lost arcs."""
+    until nothing is new, so arcs of one batch may build on each other.  Arcs that come more
+    than ``horizon_s`` seconds behind the newest of earlier batches are late: they are counted
+    in ``late`` and kept, as a closure that only grows does not depend on the order of arcs.
+    Deletions are not undone here: recompute the components that lost arcs."""
 
-    def __init__(self, spark: SparkSession):
-        self.spark = spark
+    def __init__(self, spark: SparkSession, horizon_s: int = 3600):
+        self.spark, self.horizon_s = spark, horizon_s
         self.pairs = Deltas(spark, "src long, dst long", "stream-pairs")
-        self.late = 0
+        self.late, self.newest = 0, None
+
+    def _count_late(self, arcs: DataFrame) -> None:
+        second = F.col("ts").cast("timestamp").cast("double")
+        behind = F.lit(False) if self.newest is None else second < F.lit(self.newest - self.horizon_s)
+        r = arcs.agg(F.sum(behind.cast("long")).alias("late"), F.max(second).alias("newest")).first()
+        self.late += r["late"] or 0
+        if r["newest"] is not None:
+            self.newest = max(self.newest if self.newest is not None else r["newest"], r["newest"])
 
     def add(self, arcs: DataFrame) -> int:
+        if "ts" in arcs.columns:
+            self._count_late(arcs)
         new = arcs.select("src", "dst").where("src <> dst").distinct().join(self.pairs.all(), ["src", "dst"], "left_anti")
         added = total = self.pairs.add(new)
         while added:
@@ -69,16 +81,16 @@ def drain(df: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(schema).parquet(*parts) if parts else spark.createDataFrame([], schema)
 
 
-def purchase_arcs(events: DataFrame, whole: bool = False) -> DataFrame:
-    """Arcs of a stream: the user of an event (id % 50 = 0, or all) to a neighbour given by its JSON property."""
-    return events.where("true" if whole else "event_id % 50 = 0").select(F.col("user_id").alias("src"), (F.get_json_object("props", "$.k").cast("long")).alias("dst"), "ts").where("src <> dst AND dst IS NOT NULL")
+def purchase_arcs(events: DataFrame) -> DataFrame:
+    """Arcs of a stream: the user of an event to a neighbour given by its JSON property."""
+    return events.select(F.col("user_id").alias("src"), (F.get_json_object("props", "$.k").cast("long")).alias("dst"), "ts").where("src <> dst AND dst IS NOT NULL")
 
 
-PURCHASE_ARCS_SQL = "SELECT DISTINCT user_id AS src, json_extract_string(props, '$.k')::BIGINT AS dst FROM events WHERE event_id % 50 = 0 AND user_id <> json_extract_string(props, '$.k')::BIGINT"
+PURCHASE_ARCS_SQL = "SELECT DISTINCT user_id AS src, json_extract_string(props, '$.k')::BIGINT AS dst FROM events WHERE user_id <> json_extract_string(props, '$.k')::BIGINT"
 
 
-def incremental_closure(spark: SparkSession, sf_dir: str, whole: bool = False) -> DataFrame:
-    return IncrementalClosure(spark).run(purchase_arcs(event_stream(spark, sf_dir), whole))
+def incremental_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return IncrementalClosure(spark).run(purchase_arcs(event_stream(spark, sf_dir)))
 
 
 def tumbling_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -88,6 +100,28 @@ def tumbling_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(c, "complete").select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
 
 
+def sliding_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events by windows of a day that begin every twelve hours."""
+    e = event_stream(spark, sf_dir).withWatermark("ts", "1 day")
+    c = e.groupBy(F.window("ts", "1 day", "12 hours")).agg(F.count("*").alias("n"))
+    return drain(c, "complete").select(F.date_format("window.start", "yyyy-MM-dd HH").alias("begin"), "n")
+
+
+def closure_per_window(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of the closure of each day's arcs by themselves: ``day, src, dst``."""
+    from reachwork.operators import closure
+    from reachwork.sources.graphs import Graph
+
+    arcs = drain(purchase_arcs(event_stream(spark, sf_dir)).select(F.date_format("ts", "yyyy-MM-dd").alias("day"), "src", "dst")).distinct()
+    return closure.by_kernel(Graph(arcs), "two_pass", "pairs", by="day")
+
+
+def rate_arcs(spark: SparkSession, rows: int = 200) -> DataFrame:
+    """Arcs from the engine's own generator of rows: a counter to half of it."""
+    beats = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", rows).option("numPartitions", 2).load()
+    return beats.select(F.col("value").alias("src"), F.floor(F.col("value") / 2).cast("long").alias("dst"))
+
+
 def session_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sessions of a user with gaps over two hours between."""
     e = event_stream(spark, sf_dir).withWatermark("ts", "1 hour")
@@ -115,7 +149,7 @@ def stream_stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(j.select("click_id", "purchase_id"))
 
 
-def degree_state(spark: SparkSession, sf_dir: str, whole: bool = False) -> DataFrame:
+def degree_state(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Out-degree of each node, held as state: distinct heads seen so far."""
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
@@ -125,7 +159,7 @@ def degree_state(spark: SparkSession, sf_dir: str, whole: bool = False) -> DataF
         state.update((sorted(seen),))
         yield pd.DataFrame({"src": [key[0]], "outdeg": [len(seen)]})
 
-    arcs = purchase_arcs(event_stream(spark, sf_dir), whole)
+    arcs = purchase_arcs(event_stream(spark, sf_dir))
     s = arcs.groupBy("src").applyInPandasWithState(update, "src long, outdeg long", "heads array<long>", "update", GroupStateTimeout.NoTimeout)
     return drain(s, "update").groupBy("src").agg(F.max("outdeg").alias("outdeg"))
 
@@ -141,13 +175,21 @@ def entries() -> list[tuple]:
             """SELECT user_id, sum(new)::BIGINT AS sessions, count(*)::BIGINT AS events FROM (SELECT user_id, CASE WHEN ts >= lag(ts) OVER w + INTERVAL 2 HOUR OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS new
                FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) GROUP BY user_id""",
         ),
+        (
+            "stream_sliding", sliding_counts,
+            """SELECT strftime(w, '%Y-%m-%d %H') AS begin, count(*)::BIGINT AS n FROM (
+               SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts::TIMESTAMP), time_bucket(INTERVAL 12 HOUR, ts::TIMESTAMP) - INTERVAL 12 HOUR]) AS w FROM events) GROUP BY w""",
+        ),
+        (
+            "closure_per_window", closure_per_window,
+            """WITH RECURSIVE arcs AS (SELECT DISTINCT strftime(ts, '%Y-%m-%d') AS day, user_id AS src, json_extract_string(props, '$.k')::BIGINT AS dst FROM events WHERE user_id <> json_extract_string(props, '$.k')::BIGINT),
+               r(day, src, dst) AS (SELECT day, src, dst FROM arcs UNION SELECT r.day, r.src, a.dst FROM r JOIN arcs a ON r.day = a.day AND r.dst = a.src) SELECT day, src::BIGINT AS src, dst::BIGINT AS dst FROM r""",
+        ),
         ("stream_static_join", stream_static_join, "SELECT event_id, c_nationkey FROM events JOIN customer ON user_id = c_custkey"),
         ("stream_dedup", stream_dedup, "SELECT DISTINCT event_id FROM events"),
         (
             "stream_stream_join", stream_stream_join,
             "SELECT c.event_id AS click_id, p.event_id AS purchase_id FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR",
         ),
-        ("stream_incremental_closure_whole", lambda s, d: incremental_closure(s, d, True), None),
-        ("stream_degree_state_whole", lambda s, d: degree_state(s, d, True), None),
         ("stream_degree_state", degree_state, f"SELECT src, count(*)::BIGINT AS outdeg FROM ({PURCHASE_ARCS_SQL}) GROUP BY src"),
     ]

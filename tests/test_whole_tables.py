@@ -55,25 +55,29 @@ def got(spark, tables, name):
 
 @pytest.mark.parametrize("name", "two_pass_parts".split())
 def test_parts(spark, tables, name):
-    assert got(spark, tables, f"{name}_whole") == summary(closed(PART))
+    assert got(spark, tables, name) == summary(closed(PART))
 
 
-@pytest.mark.parametrize("name", "two_pass_inter two_pass_noorder two_pass_nomark eager_dag_parts preordered_closure schedule_late schedule_eager preordered_store planned_closure".split())
+@pytest.mark.parametrize("name", "two_pass_inter two_pass_noorder two_pass_nomark eager_dag_parts preordered_closure schedule_late schedule_eager schedule_component schedule_sweep preordered_store planned_closure".split())
 def test_parts_dag(spark, tables, name):
-    assert got(spark, tables, f"{name}_whole") == summary(closed(DAG))
+    assert got(spark, tables, name) == summary(closed(DAG))
 
 
-@pytest.mark.parametrize("name", "mark_closure_handoff two_pass_selfmerge eager_frames_handoff return_root_merge tree_cross bfs_all two_pass_shared".split())
+@pytest.mark.parametrize("name", "mark_closure_handoff two_pass_selfmerge eager_frames_handoff return_root_merge tree_cross bfs_all".split())
 def test_users(spark, tables, name):
-    assert got(spark, tables, f"{name}_whole") == summary(closed(USER))
+    assert got(spark, tables, name) == sorted(closed(USER))
+
+
+def test_users_shared(spark, tables):
+    assert got(spark, tables, "two_pass_shared") == summary(closed(USER))
 
 
 def test_pairs(spark, tables):
     for name, arcs in (("semi_naive", USER), ("doubling", USER), ("naive", TRADE), ("two_pass_distributed", TRADE), ("stream_incremental_closure", STREAM)):
-        assert got(spark, tables, f"{name}_whole") == sorted(closed(arcs)), name
+        assert got(spark, tables, name) == sorted(closed(arcs)), name
     reach = closed(DAG)
-    assert [tuple(r) for r in registry.queries()["overall_longest_whole"](spark, tables).collect()] == [(longest(DAG),)]
-    assert {(r.node, r.n_anc) for r in registry.queries()["reverse_closure_counts_whole"](spark, tables).collect()} == {(d, len({s for s, e in reach if e == d})) for _, d in reach}
+    assert max(r.level for r in registry.queries()["levels"](spark, tables).collect()) == longest(DAG)
+    assert {(r.node, r.n_anc) for r in registry.queries()["reverse_closure_counts"](spark, tables).collect()} == {(d, len({s for s, e in reach if e == d})) for _, d in reach}
 
 
 def longest(arcs):
@@ -84,10 +88,8 @@ def longest(arcs):
     return max(map(depth, kids))
 
 
-def test_slices_keep_their_name(spark, tables):
-    """The graph without ``whole`` is the slice of its SQL: nothing of these orders."""
-    assert X.part_succession(spark, tables).arcs.count() == 0
-    assert X.part_succession(spark, tables, whole=True).arcs.count() == len(PART)
+def test_every_order_counts(spark, tables):
+    assert X.part_succession(spark, tables).arcs.count() == len(PART)
 
 
 def test_recursion_goes_on_behind_its_last_level(spark):
@@ -103,6 +105,5 @@ def test_recursion_goes_on_behind_its_last_level(spark):
 def test_all_suppliers_sources_and_parts(spark, tables):
     reach = closed(DAG)
     seed = {(p % 3, p) for ps in ORDERS for p in ps}
-    assert got(spark, tables, "one_sided_suppliers_whole") == sorted(seed | {(k, d) for k, p in seed for s, d in reach if s == p})
-    assert got(spark, tables, "udtf_reach_whole") == sorted(closed(TRADE))
-    assert registry.ALL_DAG.n is None and registry.ALL_CYCLIC.n is None
+    assert got(spark, tables, "one_sided_suppliers") == sorted(seed | {(k, d) for k, p in seed for s, d in reach if s == p})
+    assert got(spark, tables, "udtf_reach") == sorted(closed(TRADE))

@@ -74,9 +74,27 @@ def _by_level(graph: Graph, a: Algebra, stats: RoundStats) -> DataFrame:
     return lab.all()
 
 
-def _by_change(graph: Graph, a: Algebra, stats: RoundStats, max_rounds: int) -> DataFrame:
+def run_from(graph: Graph, a: Algebra, sources: DataFrame, stats: RoundStats | None = None, max_rounds: int = 100_000) -> DataFrame:
+    """Distributed labels of the paths from ``sources`` (column ``src``) only.
+
+    Choosing and other idempotent algebras go by rounds of changed labels, keyed by source; labels
+    that add up are rolled up by level over the part that the sources reach."""
+    if a.col_con is None or a.col_agg is None:
+        raise Refused(f"{a.name} has no column form; use a kernel")
+    stats = stats if stats is not None else RoundStats()
+    graph = graph.staged("path-arcs")
+    if a.idempotent:
+        return _by_change(graph, a, stats, max_rounds, sources)
+    from reachwork.operators.select import _search
+
+    reached = stage(_search(graph, sources).select(F.col("dst").alias("src")).unionByName(sources.select("src")).distinct(), "path-reached")
+    return _by_level(Graph(graph.arcs.join(reached, "src", "left_semi")).staged("path-part"), a, stats).join(sources, "src", "left_semi")
+
+
+def _by_change(graph: Graph, a: Algebra, stats: RoundStats, max_rounds: int, sources: DataFrame | None = None) -> DataFrame:
     hop = graph.arcs.select(F.col("src").alias("mid"), F.col("dst").alias("far"), F.col("label").alias("w"))
-    known = changed = stage(graph.arcs.select("src", "dst", "label"), "path-labels")
+    first = graph.arcs.select("src", "dst", "label")
+    known = changed = stage(first if sources is None else first.join(sources, "src", "left_semi"), "path-labels")
     kind = known.schema["label"].dataType.simpleString()
     while not changed.isEmpty():
         if stats.rounds > max_rounds:

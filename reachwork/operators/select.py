@@ -114,14 +114,22 @@ def one_sided(seed: DataFrame, graph: Graph, key: str, start: str) -> DataFrame:
     return fixpoint(first, step, "key long, dst long", "one-sided")
 
 
-def path_from(graph: Graph, a: Algebra, i: int, choice: bool = True, kind: str | None = None) -> DataFrame:
-    """Labels of all paths from ``i``: best-first on a kernel (Dijkstra for shortest)."""
-    return path_multi(graph, a, [i], choice, kind)
+def path_from(graph: Graph, a: Algebra, i: int, choice: bool = True, kind: str | None = None, face: str = "auto") -> DataFrame:
+    """Labels of all paths from ``i``: best-first on a kernel (Dijkstra for shortest), or by rounds."""
+    return path_multi(graph, a, [i], choice, kind, face=face)
 
 
-def path_multi(graph: Graph, a: Algebra, src: Iterable[int], choice: bool = True, kind: str | None = None, target: int | None = None, settle: bool = False) -> DataFrame:
-    """Labels from several sources; labels that add up are rolled up over the acyclic part reached."""
+def path_multi(graph: Graph, a: Algebra, src: Iterable[int], choice: bool = True, kind: str | None = None, target: int | None = None, settle: bool = False, face: str = "auto") -> DataFrame:
+    """Labels from several sources; labels that add up are rolled up over the acyclic part reached.
+
+    ``face``: ``kernel`` searches in one task, ``distributed`` in rounds over the arcs; ``auto`` goes by
+    the number of arcs (and to the kernel where the algebra has no column form)."""
+    if face not in ("auto", "kernel", "distributed"):
+        raise ValueError(f"unknown face {face!r}")
     starts = sorted(set(src))
+    if face == "distributed" or face == "auto" and a.col_con is not None and a.col_agg is not None and not structure.small(graph):
+        admit(a, paths.is_acyclic(graph), "choice" if choice and a.choice else "unmark" if a.idempotent else "rollup")
+        return paths.run_from(graph, a, _sources(graph.arcs.sparkSession, starts))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         g = structure._build(pdf)
@@ -143,18 +151,18 @@ def path_multi(graph: Graph, a: Algebra, src: Iterable[int], choice: bool = True
     return structure.on_kernel(graph, run, f"src long, dst long, label {kind or a.kind}")
 
 
-def path_between(graph: Graph, a: Algebra, i: int, j: int, settle: bool = False, kind: str | None = None) -> DataFrame:
+def path_between(graph: Graph, a: Algebra, i: int, j: int, settle: bool = False, kind: str | None = None, face: str = "auto") -> DataFrame:
     """The label of (i, j).  A first path found need not be the best, so the search runs out;
     ``settle`` ends it when ``j`` leaves the queue (absorptive choosing algebras only)."""
-    return path_multi(graph, a, [i], kind=kind, target=j, settle=settle).where(F.col("dst") == j)
+    return path_multi(graph, a, [i], kind=kind, target=j, settle=settle, face=face).where(F.col("dst") == j)
 
 
-def path_to(graph: Graph, a: Algebra, j: int, kind: str | None = None) -> DataFrame:
+def path_to(graph: Graph, a: Algebra, j: int, kind: str | None = None, face: str = "auto") -> DataFrame:
     """Labels of all paths into ``j``: the predecessor form, with CON's arguments swapped."""
     from dataclasses import replace
 
-    swapped = replace(a, con=lambda x, y: a.con(y, x))
-    return path_from(graph.reverse(), swapped, j, kind=kind).select(F.col("dst").alias("src"), F.col("src").alias("dst"), "label")
+    swapped = replace(a, con=lambda x, y: a.con(y, x), col_con=a.col_con and (lambda x, y: a.col_con(y, x)))
+    return path_from(graph.reverse(), swapped, j, kind=kind, face=face).select(F.col("dst").alias("src"), F.col("src").alias("dst"), "label")
 
 
 def reached_size(graph: Graph, sample: int = 16) -> float:

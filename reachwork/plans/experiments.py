@@ -166,7 +166,7 @@ def workload(name: str, n: int = 2000, seeds=SEEDS) -> list[Cell]:
         "path_deep": lambda: grid(replace(b5, n=half, locality="deep"), seeds, method=PATH_METHODS, children=b15),
         "path_cyclic": lambda: grid(replace(b5, n=small, cyclic=True, pool=10), seeds, method=("choice", "choice_none"), children=b15),
         "size_half": lambda: grid(replace(b5, n=half), seeds, method=four, children=b15, cyclic=(False, True)),
-        "trees": lambda: grid(replace(b5, locality="tree", pool=10), seeds[:1], method=r, children=b15),  # one tree a number of children
+        "trees": lambda: grid(replace(b5, locality="tree", pool=10), seeds, method=r, children=b15),  # seeds order the walk
         "choice_gain": lambda: grid(replace(b5, n=small, pool=10), seeds, ("lru",), method=("choice", "unmark"), children=b15, cyclic=(False, True)),
         "fraction_sweep": lambda: grid(b5, seeds, ("lru", "pending", "pending_50", "pending_75", "pending_100"), children=b15),
         "split_policy": lambda: grid(b5, seeds, ("lru", "lru_split_pending", "pending", "pending_split_random"), children=b15),

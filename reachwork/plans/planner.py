@@ -16,8 +16,6 @@ from reachwork.plans.loop import Deltas
 from reachwork.sources.graphs import Graph
 from reachwork.staging import stage
 
-#: Density (pairs over nodes squared) from which sets are kept as bitmaps.
-BITMAP_DENSITY = 1 / 256
 #: Levels from which rank blocks replace one job a level.
 DEEP_LEVELS = 64
 
@@ -43,7 +41,7 @@ class ClosureQuery:
     src: int | list[int] | None = None
     dst: int | None = None
     emit: str = "pairs"
-    schedule: str = "late"
+    schedule: str = "auto"
     face: str = "auto"
     max_pairs: int | None = None
     notes: tuple = field(default=())
@@ -79,7 +77,10 @@ class ClosureQuery:
         form = {"pairs": lambda s: s.pairs(), "summary": lambda s: s.summary(), "counts": lambda s: s.counts(), "bitmap": lambda s: s.sets, "shared": lambda s: s.sets}
         if self.emit not in form:
             raise ValueError(f"unknown form {self.emit!r}")
-        steps.append(f"schedule: {self.schedule}; sets as bitmaps")
+        if self.schedule == "auto" and self.emit in ("pairs", "summary") and not structure.small(g) and paths.is_acyclic(g) and (levels := depth(g)) > DEEP_LEVELS:
+            steps.append(f"{levels} levels: blocks of levels, pairs as rows")
+            return ClosurePlan(steps, lambda: rank_block_closure(g) if self.emit == "pairs" else closure.summary_of(rank_block_closure(g)))
+        steps.append("schedule: target ranges if one task holds the condensation's arcs, else by level; sets as bitmaps" if self.schedule == "auto" else f"schedule: {self.schedule}; sets as bitmaps")
         return ClosurePlan(steps, lambda: form[self.emit](closure.two_pass(g, self.schedule)))
 
     def _path_plan(self, steps: list[str]) -> ClosurePlan:
@@ -112,53 +113,57 @@ def estimate_pairs(graph: Graph, sample: int = 16) -> float:
     return select.reached_size(graph, sample) * graph.arcs.select("src").distinct().count()
 
 
-def encoding(pairs: float, nodes: int) -> str:
-    return "bitmap" if nodes and pairs / nodes**2 > BITMAP_DENSITY else "rows"
+def depth(graph: Graph) -> int:
+    """Levels of an acyclic graph, above the sinks."""
+    return int(structure.levels(graph).agg(F.max("level")).first()[0] or 0)
 
 
-def rank_block_closure(graph: Graph, block: int = 100_000) -> DataFrame:
-    """Closure pairs of an acyclic graph by blocks of consecutive ranks.
+def rank_block_closure(graph: Graph, block: int = 8_192) -> DataFrame:
+    """Closure pairs of an acyclic graph by blocks of consecutive levels, ``block`` nodes about.
 
-    A step closes one block of nodes: arcs inside the block are followed by a kernel, heads
-    outside it are complete already.  Deep graphs take as many steps as blocks, not levels;
-    the block's sets meet only what its own arcs point to."""
+    A step closes one block: heads of arcs that leave it are complete already, arcs inside it are
+    closed by a kernel, and both are joined.  A level that is a block by itself has no arcs
+    inside and needs no kernel.  Deep graphs take as many steps as blocks, not levels; the
+    driver holds one number a level."""
     spark = graph.arcs.sparkSession
-    rank = stage(structure.component_number(graph).select("node", "finish"), "block-ranks")
-    n = rank.count()
-    arcs = graph.arcs.select("src", "dst").join(rank.select(F.col("node").alias("src"), F.col("finish").alias("fs")), "src").join(rank.select(F.col("node").alias("dst"), F.col("finish").alias("fd")), "dst")
-    arcs = stage(arcs.withColumn("b", F.floor((F.col("fs") - 1) / block)), "block-arcs")
-    done = Deltas(spark, "src long, dst long", "block-pairs")
-
-    def close(pdf: pd.DataFrame) -> pd.DataFrame:
-        inner = pdf[pdf.kind == 0]
-        outer = pdf[pdf.kind == 1]
-        g = kernels.LocalGraph.build(inner[["src", "dst"]].itertuples(index=False, name=None), nodes=outer.src.tolist())
-        sets = kernels.two_pass(g)
-        if any(s >> i & 1 for i, s in enumerate(sets)):
-            raise ValueError("the graph has a cycle")
-        own = dict(outer.groupby("src").dst.apply(set))
-        rows = set()
-        for i, s in enumerate(sets):
-            me = g.names[i]
-            for j in [i, *kernels.bits_of(s)]:
-                if j != i:
-                    rows.add((me, g.names[j]))
-                rows.update((me, x) for x in own.get(g.names[j], ()))
-        return pd.DataFrame(sorted(rows), columns=["src", "dst"])
-
-    for b in range(-(-n // block)):
-        mine = arcs.where(F.col("b") == b)
-        inner = mine.where(F.floor((F.col("fd") - 1) / block) == b).select("src", "dst", F.lit(0).alias("kind"))
-        out = mine.where(F.floor((F.col("fd") - 1) / block) < b).select("src", "dst")
+    level = stage(structure.levels(graph), "block-levels")
+    block_of, held, first = [], 0, [0]
+    for k, n in sorted((r["level"], r["n"]) for r in level.groupBy("level").agg(F.count("*").alias("n")).collect()):
+        if held and held + n > block:
+            held = 0
+            first.append(k)
+        held += n
+        block_of.append((k, len(first) - 1))
+    blocks = F.broadcast(spark.createDataFrame(block_of, "level long, block int"))  # a row a level
+    at = stage(level.join(blocks, "level").select("node", "block"), "block-ranks")
+    arcs = graph.arcs.select("src", "dst").join(at.select(F.col("node").alias("src"), "block"), "src").join(at.select(F.col("node").alias("dst"), F.col("block").alias("below")), "dst")
+    arcs = stage(arcs.select("src", "dst", "block", "below").repartitionByRange("block", "src"), "block-arcs")
+    done = Deltas(spark, closure.PAIRS, "block-pairs")
+    for b in range(len(first)):
+        mine = arcs.where(F.col("block") == b)
+        out = mine.where(F.col("below") < b).select("src", "dst")
         told = out.join(done.all().select(F.col("src").alias("dst"), F.col("dst").alias("far")), "dst").select("src", F.col("far").alias("dst"))
-        outer = out.unionByName(told).distinct().withColumn("kind", F.lit(1))
-        done.add(inner.unionByName(outer).withColumn("g", F.lit(b)).groupBy("g").applyInPandas(close, "src long, dst long"))
+        pairs = outer = out.unionByName(told).distinct()
+        if not mine.where(F.col("below") == b).isEmpty():
+            outer = stage(outer, "block-outer")
+            near = stage(closure.by_kernel(Graph(mine.where(F.col("below") == b).select("src", "dst"))), "block-near")
+            through = near.join(outer.select(F.col("src").alias("dst"), F.col("dst").alias("far")), "dst").select("src", F.col("far").alias("dst"))
+            pairs = near.unionByName(outer).unionByName(through).distinct()
+        done.add(pairs)
     return done.all()
 
 
 def store_clustered(graph: Graph, path: str, block: int = 100_000) -> None:
-    """Child lists in finish order, children nearest first, partitioned by rank block."""
-    rank = structure.component_number(graph).select("node", "finish", "root")
+    """Child lists in finish order, children nearest first, partitioned by rank block.
+
+    Graphs with too many arcs for one task take the level of a node's component for its finish
+    number, which is an order with all children first too."""
+    if structure.small(graph):
+        rank = structure.component_number(graph).select("node", "finish", "root")
+    else:
+        comp = stage(structure.components(graph), "store-components")
+        level = structure.levels(structure.condense(graph, comp).staged("store-dag"))
+        rank = comp.join(level.select(F.col("node").alias("root"), F.col("level").alias("finish")), "root", "left").select("node", F.coalesce("finish", F.lit(0)).cast("long").alias("finish"), "root")
     a = graph.arcs.join(rank.select(F.col("node").alias("src"), F.col("finish").alias("fs"), "root"), "src").join(rank.select(F.col("node").alias("dst"), F.col("finish").alias("fd")), "dst")
     lists = a.groupBy("src", "root", "fs").agg(F.transform(F.sort_array(F.collect_list(F.struct("fd", "dst")), asc=False), lambda x: x["dst"]).alias("children"))
     lists.withColumn("block", F.floor((F.col("fs") - 1) / block)).repartitionByRange("fs").sortWithinPartitions("fs").write.partitionBy("block").parquet(path)
@@ -179,7 +184,11 @@ def closure_from_store(spark: SparkSession, path: str) -> DataFrame:
         sets = kernels.preordered(g, rest + stored)
         return pd.DataFrame(list(g.pairs(sets)), columns=["src", "dst"])
 
-    return spark.read.parquet(path).withColumn("_g", F.lit(0)).groupBy("_g").applyInPandas(run, "src long, dst long")
+    stored = spark.read.parquet(path)
+    arcs = Graph(stored.select("src", F.explode("children").alias("dst")))
+    if not structure.closable(arcs):
+        return closure.two_pass(arcs).pairs()
+    return stored.withColumn("_g", F.lit(0)).groupBy("_g").applyInPandas(run, "src long, dst long")
 
 
 def schedule_state(graph: Graph) -> DataFrame:

@@ -193,6 +193,7 @@ def _build() -> Book:
         "page_slug_counts", lambda s, d: closure.by_kernel(X.page_slug(s, d), "two_pass", "summary").select("src", "n_desc"),
         """SELECT page_id AS src, count(DISTINCT slug)::BIGINT AS n_desc FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="(/[^"]*)"', 1)) AS slug FROM pages) GROUP BY page_id""",
     )
+    b.add("rank_blocks_parts", lambda s, d: closure.summary_of(planner.rank_block_closure(succession_dag(s, d), 256)), summary_sql(SUCC_DAG))
     b.add("schedule_state", lambda s, d: planner.schedule_state(succession_dag(s, d)))
 
     # baselines
@@ -324,6 +325,14 @@ def _build() -> Book:
     b.add("path_between", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_between(g, A.SHORTEST, _first_node(g), _last_node(g), settle=True)), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE src = {FIRST} AND dst = {LAST}")
     b.add("path_multi", lambda s, d: select.path_multi(rand(PATH_CYCLIC[3])(s, d), A.SHORTEST, [1, 5, 9]), f"SELECT * FROM ({shortest(pc)}) WHERE src IN (1, 5, 9)")
     b.add("path_to", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_to(g, A.SHORTEST, _last_node(g))), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE dst = {LAST}")
+    b.add("path_from_distributed", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_from(g, A.SHORTEST, _first_node(g), face="distributed")), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE src = {FIRST}")
+    b.add("path_between_distributed", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_between(g, A.SHORTEST, _first_node(g), _last_node(g), face="distributed")), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE src = {FIRST} AND dst = {LAST}")
+    b.add("path_multi_distributed", lambda s, d: select.path_multi(rand(PATH_CYCLIC[3])(s, d), A.WIDEST, [1, 5, 9], face="distributed"), f"SELECT * FROM ({best_sql(pc, 'least(p.label, a.label)', 'max', 'c.n > r.label')}) WHERE src IN (1, 5, 9)")
+    b.add("path_to_distributed", lambda s, d: _with(rand(PATH_CYCLIC[3])(s, d), lambda g: select.path_to(g, A.SHORTEST, _last_node(g), face="distributed")), f"WITH arcs AS ({pc}) SELECT * FROM ({shortest(pc)}) WHERE dst = {LAST}")
+    b.add(
+        "rollup_from_distributed", lambda s, d: select.path_multi(Graph(rand(PATH_DAG[1])(s, d).arcs.withColumn("label", F.col("label").cast("decimal(38,0)"))), A.ROLLUP, [1, 2, 3], face="distributed").withColumn("label", F.col("label").cast("string")),
+        f"""SELECT src, dst, label::VARCHAR AS label FROM ({added_sql(rs(PATH_DAG[1]), "p.label::DECIMAL(30,0) * a.label::DECIMAL(8,0)")}) WHERE src IN (1, 2, 3)""",
+    )
     b.add(
         "one_sided_suppliers", lambda s, d: select.one_sided(X.table(s, d, "lineitem").select("l_suppkey", "l_partkey").distinct(), succession_dag(s, d), "l_suppkey", "l_partkey"),
         f"""WITH s AS (SELECT DISTINCT l_suppkey AS key, l_partkey AS src FROM lineitem)

@@ -68,7 +68,8 @@ def test_two_pass_wins_on_cyclic_graphs_and_gains_from_memory():
     large = {m: io(m, children=5, cyclic=True, pool=50) for m in small}
     assert min(small, key=small.get) == "two_pass" and min(large, key=large.get) == "two_pass"
     assert small["two_pass"] / large["two_pass"] > small["eager_frames"] / large["eager_frames"]
-    assert all(large[m] > 2 * large["two_pass"] for m in large if m != "two_pass")
+    assert all(large[m] > 4 * large["two_pass"] for m in large if m != "two_pass")
+    assert sorted(small, key=small.get) == ["two_pass", "eager_frames", "component_deferred", "two_pass_none"]  # the published order
 
 
 def test_more_memory_never_costs_more():
@@ -100,3 +101,16 @@ def test_generator_shape():
     r = run_cell(Cell("two_pass", 5))
     assert r["arcs"] == 9934 and r["closure"] == 679969
     assert run_cell(Cell("two_pass", 5, True))["closure"] == 3966000
+
+
+def test_vectors_are_rebuilt_more_in_deep_graphs():
+    """A list that comes back needs its vector again: longer lists, longer away."""
+    shallow, deep = (run_cell(Cell("two_pass", 5, locality=x)) for x in (None, "deep"))
+    assert deep["vector_entries"] > shallow["vector_entries"] > 0 and deep["vector_rebuilds"] > 0
+    small, large = (run_cell(Cell("two_pass", 5, pool=p))["vector_rebuilds"] for p in (10, 50))
+    assert small > large
+
+
+def test_trees():
+    r = run_cell(Cell("two_pass", 3, locality="tree", n=1093, pool=10))
+    assert r["arcs"] == 1092 and r["components"] == 1093 and r["closure"] == sum(k * 3**k for k in range(1, 7))

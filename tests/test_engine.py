@@ -1,6 +1,7 @@
 """Distributed faces, sources and planner on literal graphs."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from reachwork.functions import algebra as A
 from reachwork.functions.bitmaps import from_bitmaps, to_bitmaps
@@ -9,6 +10,7 @@ from reachwork.plans import experiments, planner
 from reachwork.sources import fixtures as X
 from reachwork.sources import graphs
 from reachwork.sources.graphs import Graph
+from reachwork.streaming import incremental
 from tests.test_kernels import EDGE_CASES
 
 
@@ -28,7 +30,7 @@ def graph(spark, arcs):
 @pytest.mark.parametrize("name", ["empty", "two_cycle", "star_out", "complete", "apart", "diamond", "forward", "nested", "parallel", "loop"])
 def test_schedules_agree(spark, name):
     arcs = EDGE_CASES[name]
-    for schedule in ("late", "eager"):
+    for schedule in ("late", "eager", "component", "sweep", "auto"):
         s = closure.two_pass(graph(spark, arcs), schedule)
         assert got(s.pairs()) == want(arcs)
     assert {r["src"]: r["n_desc"] for r in s.counts().collect()} == {x: n for x in {a for a, _ in want(arcs)} if (n := sum(a == x for a, _ in want(arcs)))}
@@ -171,3 +173,50 @@ def test_staged_folders_can_be_cleared(spark, tmp_path, monkeypatch):
     assert df.count() == 5 and list(tmp_path.iterdir())
     staging.clear_stages(spark)
     assert not list(tmp_path.iterdir())
+
+
+def test_kernels_are_gated_by_nodes_too(spark):
+    from reachwork.operators import structure
+
+    g = Graph(spark.range(2000).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst")))
+    assert structure.closable(g) and not structure.closable(g, most=2000 * 2000 // 8) and not structure.closable(g, limit=1999)
+
+
+def test_sweep_over_several_ranges(spark, monkeypatch):
+    from reachwork.operators import closure as C
+
+    arcs = [(70_000, 40_000), (40_000, 33), (40_000, 100_001), (33, 0), (100_001, 32_767), (5, 70_000), (32_768, 5), (32_767, 1)]
+    g = Graph(spark.createDataFrame(arcs, "src long, dst long"))
+    for most in (1, 1 << 26):
+        rows = C._sweep(g, most)
+        assert sorted(map(tuple, C.from_bitmaps(rows, "root", "other").collect())) == want(arcs)
+    with pytest.raises(ValueError, match="cycle"):
+        C._sweep(Graph(spark.createDataFrame([(1, 2), (2, 1)], "src long, dst long")))
+
+
+def test_planner_takes_blocks_of_levels_for_deep_graphs(spark, monkeypatch):
+    from reachwork.operators import structure
+
+    arcs = [(i, i + 1) for i in range(80)] + [(i, i + 3) for i in range(60)]
+    g = Graph(spark.createDataFrame(arcs, "src long, dst long"))
+    monkeypatch.setattr(structure, "small", lambda graph, limit=0: False)
+    plan = planner.ClosureQuery(g).plan()
+    monkeypatch.undo()
+    assert "blocks of levels" in plan.explain() and got(plan.run()) == want(arcs)
+
+
+def test_late_arcs_are_counted_and_kept(spark):
+    import datetime
+
+    t = datetime.datetime(2024, 1, 1, 12)
+    inc = incremental.IncrementalClosure(spark, horizon_s=3600)
+    hours = lambda h: t + datetime.timedelta(hours=h)
+    inc.add(spark.createDataFrame([(1, 2, hours(5)), (2, 3, hours(0))], "src long, dst long, ts timestamp"))
+    assert inc.late == 0
+    inc.add(spark.createDataFrame([(3, 4, hours(1)), (4, 5, hours(4.5)), (5, 6, hours(9))], "src long, dst long, ts timestamp"))
+    assert inc.late == 1 and got(inc.pairs.all()) == want([(1, 2), (2, 3), (3, 4), (4, 5), (5, 6)])
+
+
+def test_rate_source(spark):
+    out = incremental.rate_arcs(spark, 50)
+    assert out.isStreaming and out.columns == ["src", "dst"]

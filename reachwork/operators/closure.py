@@ -82,7 +82,13 @@ class Shared:
     def counts(self) -> DataFrame:
         """``src, n_desc`` without opening a pair: members are counted by root."""
         sizes = self.members.groupBy("root").agg(F.count("*").alias("n"))
-        outside = from_bitmaps(self.sets, "root", "other").join(sizes.select(F.col("root").alias("other"), F.col("n").alias("k")), "other").groupBy("root").agg(F.sum("k").alias("k"))
+        # a bit counts once, and once more for each further member of its component
+        once = self.sets.select("root", F.bitmap_count("bits").alias("k"))
+        v = F.col("root") + 1
+        large = sizes.where("n > 1").select(F.bitmap_bucket_number(v).alias("bucket"), F.bitmap_bit_position(v).alias("at"), (F.col("n") - 1).alias("k"))
+        byte = F.conv(F.hex(F.expr("substring(bits, cast(at div 8 AS INT) + 1, 1)")), 16, 10).cast("int")
+        more = self.sets.join(large, "bucket").withColumn("byte", byte).where("(byte >> cast(at % 8 AS INT)) & 1 = 1").select("root", "k")
+        outside = once.unionByName(more).groupBy("root").agg(F.sum("k").alias("k"))
         per_root = sizes.join(outside, "root", "left").select("root", (F.coalesce("k", F.lit(0)) + F.when(F.col("n") > 1, F.col("n")).otherwise(0)).cast("long").alias("n_desc"))
         return self.members.join(per_root, "root").select(F.col("node").alias("src"), "n_desc").where("n_desc > 0")
 

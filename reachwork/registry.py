@@ -221,6 +221,13 @@ def _build() -> Book:
     b.add("component_census", lambda s, d: structure.component_census(structure.components(rand(CYCLIC[2])(s, d))), census(rs(CYCLIC[2])))
     b.add("component_census_parts", lambda s, d: structure.component_census(structure.components(succession(s, d))), census(SUCC))
     b.add("condensation", lambda s, d: _condensed(X.user_handoff(s, d)), dag_of(X.USER_HANDOFF_SQL))
+    # graphs with many components of different sizes
+    mixed, mixed_sql = rand(CYCLIC[1]), rs(CYCLIC[1])
+    b.add("components_cyclic", lambda s, d: structure.components(mixed(s, d)), root(mixed_sql))
+    b.add("components_color_cyclic", lambda s, d: structure.components(mixed(s, d), "color"), root(mixed_sql))
+    b.add("condensation_cyclic", lambda s, d: _condensed(mixed(s, d)), dag_of(mixed_sql))
+    b.add("two_pass_distributed_cyclic", lambda s, d: closure.two_pass(mixed(s, d)).summary(), summary_sql(mixed_sql))
+    b.add("reverse_counts_cyclic", lambda s, d: closure.reverse_counts(mixed(s, d)), f"SELECT dst AS node, count(*)::BIGINT AS n_anc FROM ({pairs_sql(mixed_sql)}) GROUP BY dst")
     b.add("levels", lambda s, d: structure.levels(succession_dag(s, d)), level_sql)
     b.add("levels_rounds", lambda s, d: structure.levels(succession_dag(s, d), "rounds"), level_sql)
     b.add(

@@ -194,7 +194,6 @@ def _build() -> Book:
         """SELECT page_id AS src, count(DISTINCT slug)::BIGINT AS n_desc FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href="(/[^"]*)"', 1)) AS slug FROM pages) GROUP BY page_id""",
     )
     b.add("rank_blocks_parts", lambda s, d: closure.summary_of(planner.rank_block_closure(succession_dag(s, d), 256)), summary_sql(SUCC_DAG))
-    b.add("schedule_state", lambda s, d: planner.schedule_state(succession_dag(s, d)))
 
     # baselines
     b.add("semi_naive", lambda s, d: baselines.semi_naive(X.user_handoff(s, d)), pairs_sql(X.USER_HANDOFF_SQL))
@@ -229,6 +228,12 @@ def _build() -> Book:
     b.add("two_pass_distributed_cyclic", lambda s, d: closure.two_pass(mixed(s, d)).summary(), summary_sql(mixed_sql))
     b.add("reverse_counts_cyclic", lambda s, d: closure.reverse_counts(mixed(s, d)), f"SELECT dst AS node, count(*)::BIGINT AS n_anc FROM ({pairs_sql(mixed_sql)}) GROUP BY dst")
     b.add("levels", lambda s, d: structure.levels(succession_dag(s, d)), level_sql)
+    # a round a level; a bitmap row for each node and range of 32,768 targets that it reaches
+    b.add(
+        "schedule_state", lambda s, d: planner.schedule_state(succession_dag(s, d)),
+        f"""SELECT unnest(['late', 'component', 'eager']) AS schedule, (SELECT max(level) FROM ({level_sql}))::BIGINT AS rounds,
+          (SELECT count(*) FROM (SELECT DISTINCT src, dst // 32768 FROM ({pairs_sql(SUCC_DAG)})))::BIGINT AS rows""",
+    )
     b.add("levels_rounds", lambda s, d: structure.levels(succession_dag(s, d), "rounds"), level_sql)
     b.add(
         "arc_basis", lambda s, d: structure.arc_basis(succession_dag(s, d), closure.by_kernel(succession_dag(s, d))),

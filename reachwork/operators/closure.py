@@ -100,13 +100,19 @@ class Shared:
         return self.members.join(per_root, "root").select(F.col("node").alias("src"), "n_desc", "sum_dst", "max_dst")
 
 
-def two_pass(graph: Graph, schedule: str = "auto", components: str = "auto", leveling: str = "auto") -> Shared:
+#: Nodes of one step of a schedule, about: its bitmap rows of one bucket (4 KB each) meet in one task.
+BLOCK_NODES = 8_192
+
+
+def two_pass(graph: Graph, schedule: str = "auto", components: str = "auto", leveling: str = "auto", block: int = BLOCK_NODES) -> Shared:
     """Components, condensation, then sets of roots over the condensation.
 
-    ``late`` pulls the finished sets of all children when a level's turn comes.  ``component``
+    ``late`` pulls the finished sets of all children when a step's turn comes.  ``component``
     does so too, but for every member's arcs instead of the condensation's.  ``eager``
     pushes a finished set into the open sets of all parents at once; open sets are carried
-    from level to level.  ``sweep`` takes one range of target roots a task, and walks the
+    from step to step.  A step is a block of consecutive levels with ``block`` nodes about (1: one
+    level); arcs inside a block are closed bucket by bucket behind the step's aggregation.
+    ``sweep`` takes one range of target roots a task, and walks the
     condensation once for it, children first: no rounds, but every task holds all arcs of the
     condensation, so there must be few enough for a kernel.  ``auto``: sweep where that is so,
     else late.  All give the same sets; ``stats.rows`` are the bitmap rows written by round, which
@@ -126,31 +132,108 @@ def two_pass(graph: Graph, schedule: str = "auto", components: str = "auto", lev
         stats.rows.append(sets.add(_sweep(dag)))
         return Shared(sets.all(), comp, stats)
     level = stage(structure.levels(dag, leveling), "closure-levels")
-    top = level.agg(F.max("level")).first()[0] or 0
     if schedule == "component":
         lifted = graph.arcs.join(comp.select(F.col("node").alias("src"), F.col("root").alias("rs")), "src").join(comp.select(F.col("node").alias("dst"), F.col("root").alias("rd")), "dst").where("rs <> rd")
         arcs = lifted.select(F.col("rs").alias("src"), F.col("rd").alias("dst"))
     else:
         arcs = dag.arcs
-    arcs = arcs.join(level.withColumnRenamed("node", "src"), "src").join(level.select(F.col("node").alias("dst"), F.col("level").alias("below")), "dst")
-    arcs = stage(arcs.select("src", "dst", "level", "below").repartitionByRange("level", "src"), "closure-arcs")
+    step = blocks_of_levels(level, block, arcs)
+    arcs = arcs.join(step.select(F.col("node").alias("src"), "block"), "src").join(step.select(F.col("node").alias("dst"), F.col("block").alias("below")), "dst")
+    arcs = stage(arcs.select("src", "dst", "block", "below").repartitionByRange("block", "src"), "closure-arcs")
+    # which blocks a block's children are in: a row a pair of blocks
+    below: dict[int, set[int]] = {}
+    for r in arcs.select("block", "below").distinct().collect():
+        below.setdefault(r["block"], set()).add(r["below"])
     if schedule == "eager":
-        _push(arcs, level, sets, top, stats)
+        _push(arcs, below, sets, stats)
     else:
-        # which levels a level's children are on: a row a pair of levels
-        below: dict[int, list[int]] = {}
-        for r in arcs.select("level", "below").distinct().collect():
-            below.setdefault(r["level"], []).append(r["below"])
-        for k in range(1, top + 1):
-            mine = arcs.where(F.col("level") == k).select("src", "dst")
-            direct = to_bitmaps(mine)
-            # one folder a level: only those of this level's children are read (sinks have no set)
-            told = sets.at(j - 1 for j in below.get(k, []) if j)
-            inherited = mine.join(told.select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits")
-            stats.rows.append(sets.add(union_bitmaps(direct.unionByName(inherited)).withColumnRenamed("src", "root")))
+        _pull(arcs, below, sets, stats)
     return Shared(sets.all(), comp, stats)
 
 
+def blocks_of_levels(level: DataFrame, block: int, arcs: DataFrame | None = None, most: int = structure.KERNEL_ARCS) -> DataFrame:
+    """``node, block``: sinks are block 0, then runs of levels with ``block`` nodes at most.
+
+    A level that is larger is a block by itself, and has no arcs inside.  With ``arcs``, no block
+    of several levels sends out more than ``most`` of them.  The driver holds a row a level."""
+    spark = level.sparkSession
+    sizes = {r["level"]: r["n"] for r in level.groupBy("level").agg(F.count("*").alias("n")).collect()}
+    out = {}
+    if arcs is not None:
+        out = {r["level"]: r["n"] for r in arcs.join(level.withColumnRenamed("node", "src"), "src").groupBy("level").agg(F.count("*").alias("n")).collect()}
+    rows, last, nodes, sent = [(0, 0)], 0, 0, 0
+    for k in sorted(sizes.keys() - {0}):
+        if not last or nodes + sizes[k] > block or sent + out.get(k, 0) > most:
+            last, nodes, sent = last + 1, 0, 0
+        nodes, sent = nodes + sizes[k], sent + out.get(k, 0)
+        rows.append((k, last))
+    return level.join(F.broadcast(spark.createDataFrame(rows, "level long, block int")), "level").select("node", "block")
+
+
+def _pull(arcs: DataFrame, below: dict[int, set[int]], sets: Deltas, stats: RoundStats) -> None:
+    """A block takes the finished sets of its children in earlier blocks, then closes its own arcs."""
+    for b in sorted(below):
+        mine = arcs.where(F.col("block") == b)
+        base = to_bitmaps(mine.select("src", "dst"))
+        if earlier := below[b] - {0, b}:
+            # one folder a block: only those of this block's children are read (sinks have no set)
+            told = sets.at(j - 1 for j in earlier)
+            inherited = mine.where(F.col("below") < b).join(told.select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits")
+            base = union_bitmaps(base.unionByName(inherited))
+        done = _close_inside(base, mine.where(F.col("below") == b)) if b in below[b] else base
+        stats.rows.append(sets.add(done.withColumnRenamed("src", "root")))
+
+
+def _push(arcs: DataFrame, below: dict[int, set[int]], sets: Deltas, stats: RoundStats) -> None:
+    """Finished sets go to all parents as soon as they are finished."""
+    spark = arcs.sparkSession
+    state = "src long, bucket long, bits binary, block int"
+    open_sets = spark.createDataFrame([], state)
+    for b in range(0, max(below, default=0) + 1):
+        if b:
+            ready = open_sets.where(F.col("block") == b).select("src", "bucket", "bits")
+            if b in below[b]:
+                inside = arcs.where(f"block = {b} AND below = {b}")
+                ready = _close_inside(union_bitmaps(ready.unionByName(to_bitmaps(inside.select("src", "dst")))), inside)
+            stats.rows.append(sets.add(ready.withColumnRenamed("src", "root")))
+        out = arcs.where(f"below = {b} AND block > {b}").drop("below")
+        direct = to_bitmaps(out, ["src", "block"])
+        told = out.join(sets.at([b - 1] if b else []).select(F.col("root").alias("dst"), "bucket", "bits"), "dst")
+        rest = open_sets.where(F.col("block") > b)
+        names = ["src", "bucket", "bits", "block"]
+        open_sets = stage(rest.select(names).unionByName(direct.select(names)).unionByName(told.select(names)).groupBy("src", "bucket", "block").agg(F.bitmap_or_agg("bits").alias("bits")).select(names), "closure-open")
+
+
+def _close_inside(base: DataFrame, inside: DataFrame) -> DataFrame:
+    """Bitmap rows (src, bucket, bits) of a block, whose nodes also take the sets of their
+    children in the block.
+
+    One task a bucket walks the arcs inside (``structure.KERNEL_ARCS`` at most, broadcast),
+    children first, over one row of bits a node.  ``base`` holds the children themselves."""
+    arcs = inside.select("src", "dst").toPandas()  # at most KERNEL_ARCS rows
+    names, ends = np.unique(np.concatenate((arcs.src.to_numpy(np.int64), arcs.dst.to_numpy(np.int64))), return_inverse=True)
+    src, dst = ends[: len(arcs)], ends[len(arcs) :]
+    order = _children_first(src, dst, len(names))
+    state = base.sparkSession.sparkContext.broadcast((names, src[order], dst[order]))
+
+    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
+        names, src, dst = state.value
+        node = pdf.src.to_numpy(np.int64)
+        at = np.minimum(np.searchsorted(names, node), len(names) - 1)
+        linked = names[at] == node
+        words = np.zeros((len(names), BITS // 8), np.uint8)
+        for k, bits in zip(at[linked], pdf.bits[linked]):
+            words[k] = np.frombuffer(bits, np.uint8)
+        cut = np.flatnonzero(np.concatenate(([True], src[1:] != src[:-1], [True])))
+        for a, b in zip(cut[:-1], cut[1:]):
+            words[src[a]] |= np.bitwise_or.reduce(words[dst[a:b]], axis=0)
+        has = np.flatnonzero(words.any(axis=1))
+        closed = pd.DataFrame({"src": names[has], "bucket": key[0], "bits": [words[i].tobytes() for i in has]})
+        return pd.concat([pdf.loc[~linked, ["src", "bucket", "bits"]], closed], ignore_index=True)
+
+    return base.select("src", "bucket", "bits").groupBy("bucket").applyInPandas(run, "src long, bucket long, bits binary")
+
+
 #: Bytes of sets that one task of a sweep holds.
 SWEEP_BYTES = 1 << 26
 
@@ -222,24 +305,6 @@ def _children_first(src: np.ndarray, dst: np.ndarray, n: int) -> np.ndarray:
     return np.lexsort((src, level[src]))
 
 
-def _push(arcs: DataFrame, level: DataFrame, sets: Deltas, top: int, stats: RoundStats) -> None:
-    """Finished sets go to all parents as soon as they are finished."""
-    spark = arcs.sparkSession
-    open_sets = spark.createDataFrame([], "src long, bucket long, bits binary, level long")
-    for k in range(0, top + 1):
-        if k:
-            stats.rows.append(sets.add(open_sets.where(F.col("level") == k).select(F.col("src").alias("root"), "bucket", "bits")))
-        done = level.where(F.col("level") == k).select(F.col("node").alias("dst"))
-        out = arcs.where(F.col("below") == k).drop("below").join(done, "dst")
-        direct = to_bitmaps(out.select("src", "dst")).join(out.select("src", "level").distinct(), "src")
-        told = out.join(sets.at([k - 1] if k else []).select(F.col("root").alias("dst"), "bucket", "bits"), "dst").select("src", "bucket", "bits", "level")
-        rest = open_sets.where(F.col("level") > k)
-        open_sets = stage(
-            rest.unionByName(direct.select("src", "bucket", "bits", "level")).unionByName(told).groupBy("src", "bucket", "level").agg(F.bitmap_or_agg("bits").alias("bits")).select("src", "bucket", "bits", "level"),
-            "closure-open",
-        )
-
-
 def reverse_counts(graph: Graph) -> DataFrame:
     """``node, n_anc``: how many nodes reach each node."""
     return two_pass(graph.reverse()).counts().select(F.col("src").alias("node"), F.col("n_desc").alias("n_anc"))

@@ -127,19 +127,11 @@ def rank_block_closure(graph: Graph, block: int = 8_192) -> DataFrame:
     driver holds one number a level."""
     spark = graph.arcs.sparkSession
     level = stage(structure.levels(graph), "block-levels")
-    block_of, held, first = [], 0, [0]
-    for k, n in sorted((r["level"], r["n"]) for r in level.groupBy("level").agg(F.count("*").alias("n")).collect()):
-        if held and held + n > block:
-            held = 0
-            first.append(k)
-        held += n
-        block_of.append((k, len(first) - 1))
-    blocks = F.broadcast(spark.createDataFrame(block_of, "level long, block int"))  # a row a level
-    at = stage(level.join(blocks, "level").select("node", "block"), "block-ranks")
+    at = stage(closure.blocks_of_levels(level, block, graph.arcs), "block-ranks")
     arcs = graph.arcs.select("src", "dst").join(at.select(F.col("node").alias("src"), "block"), "src").join(at.select(F.col("node").alias("dst"), F.col("block").alias("below")), "dst")
     arcs = stage(arcs.select("src", "dst", "block", "below").repartitionByRange("block", "src"), "block-arcs")
     done = Deltas(spark, closure.PAIRS, "block-pairs")
-    for b in range(len(first)):
+    for b in range((at.agg(F.max("block")).first()[0] or 0) + 1):
         mine = arcs.where(F.col("block") == b)
         out = mine.where(F.col("below") < b).select("src", "dst")
         told = out.join(done.all().select(F.col("src").alias("dst"), F.col("dst").alias("far")), "dst").select("src", F.col("far").alias("dst"))
@@ -192,10 +184,10 @@ def closure_from_store(spark: SparkSession, path: str) -> DataFrame:
 
 
 def schedule_state(graph: Graph) -> DataFrame:
-    """Rounds and bitmap rows that each schedule writes: ``schedule, rounds, rows``."""
+    """Rounds, a level each, and bitmap rows that each schedule writes: ``schedule, rounds, rows``."""
     rows = []
     for schedule in ("late", "component", "eager"):
-        stats = closure.two_pass(graph, schedule).stats
+        stats = closure.two_pass(graph, schedule, block=1).stats
         rows.append((schedule, stats.rounds, sum(stats.rows)))
     return graph.arcs.sparkSession.createDataFrame(rows, "schedule string, rounds long, rows long")
 

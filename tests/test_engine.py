@@ -36,6 +36,29 @@ def test_schedules_agree(spark, name):
     assert {r["src"]: r["n_desc"] for r in s.counts().collect()} == {x: n for x in {a for a, _ in want(arcs)} if (n := sum(a == x for a, _ in want(arcs)))}
 
 
+@pytest.mark.parametrize("block", [1, 4, 8_192])
+def test_schedules_in_blocks_of_levels(spark, block):
+    """Ids in several buckets; blocks of one level, of some and of all."""
+    import random
+
+    rng = random.Random(5)
+    arcs = sorted({(a * 20_000, b * 20_000) for a in range(14) for b in range(a + 1, min(a + 5, 14)) if rng.random() < 0.4})
+    g, full = graph(spark, arcs), want(arcs)
+    for schedule in ("late", "component", "eager"):
+        s = closure.two_pass(g, schedule, block=block)
+        assert got(s.pairs()) == full
+        assert sum(s.stats.rows) == len({(a, b // 32_768) for a, b in full})
+
+
+def test_blocks_of_levels_bound_nodes_and_arcs(spark):
+    level = spark.createDataFrame([(n, n // 2) for n in range(12)], "node long, level long")
+    arcs = spark.createDataFrame([(n, n - 2) for n in range(2, 12)], "src long, dst long")
+    by = lambda **k: [r["block"] for r in closure.blocks_of_levels(level, **k).orderBy("node").collect()][::2]
+    assert by(block=4) == [0, 1, 1, 2, 2, 3]
+    assert by(block=1) == [0, 1, 2, 3, 4, 5]  # larger levels are blocks by themselves
+    assert by(block=100, arcs=arcs, most=4) == [0, 1, 1, 2, 2, 3]
+
+
 def test_distributed_components_and_levels(spark):
     arcs = EDGE_CASES["nested"] + [(10, 11), (11, 12), (12, 10), (12, 1), (20, 21)]
     g = Graph(graph(spark, arcs).arcs, spark.createDataFrame([(99,)], "node long"))

@@ -13,6 +13,7 @@ from pyspark.sql.window import Window
 
 from reachwork.functions.bitmaps import count_members, from_bitmaps, to_bitmaps, union_bitmaps
 from reachwork.sources import fixtures as X
+from reachwork.staging import stage
 
 
 def as_of_join(left: DataFrame, right: DataFrame, key: str, time: str, value: str) -> DataFrame:
@@ -91,12 +92,23 @@ def reach_sketch(pairs: DataFrame) -> DataFrame:
     return pairs.agg(F.count_distinct("dst").alias("exact"), F.approx_count_distinct("dst", 0.02).alias("sketch"), F.hll_sketch_estimate(F.hll_sketch_agg("dst")).alias("hll"))
 
 
-def hinted_counts(arcs: DataFrame) -> DataFrame:
-    """Paths of two arcs, counted by each join strategy that a hint can ask for (``hint, n``)."""
-    two = arcs.select(F.col("src").alias("mid"), F.col("dst").alias("far"))
+def hinted_counts(arcs: DataFrame, slice_rows: int = 1_000_000) -> DataFrame:
+    """Paths of two arcs, counted by each join strategy that a hint can ask for (``hint, n``).
+
+    Both sides are counted by the node in the middle before they meet, so a side has a row a node
+    and no pair of arcs is listed; the side that is broadcast goes out in slices of ``slice_rows`` about."""
+    arcs = stage(arcs.select("src", "dst"), "hinted-arcs")
+    came = stage(arcs.groupBy(F.col("dst").alias("mid")).agg(F.count("*").alias("n_in")), "hinted-in")
+    left = stage(arcs.groupBy(F.col("src").alias("mid")).agg(F.count("*").alias("n_out")), "hinted-out")
+    slices = max(1, -(-left.count() // slice_rows))  # from the footers
     out = None
     for hint in ("broadcast", "merge", "shuffle_hash"):
-        n = arcs.join(two.hint(hint), F.col("dst") == F.col("mid")).agg(F.count("*").alias("n")).select(F.lit(hint).alias("hint"), "n")
+        parts = [left.where(F.pmod(F.xxhash64("mid"), F.lit(slices)) == k) for k in range(slices)] if hint == "broadcast" else [left]
+        met = None
+        for part in parts:
+            some = came.join(part.hint(hint), "mid").agg(F.sum(F.col("n_in") * F.col("n_out")).alias("n"))
+            met = some if met is None else met.unionByName(some)
+        n = met.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("long").alias("n")).select(F.lit(hint).alias("hint"), "n")
         out = n if out is None else out.unionByName(n)
     return out
 

@@ -92,3 +92,12 @@ def test_components_and_levels_by_pieces(spark, monkeypatch):
 def test_pairs_of_a_large_component_are_dealt(spark, monkeypatch):
     monkeypatch.setattr(closure, "_LARGE", 2)
     assert sorted(map(tuple, closure.two_pass(Graph(frame(spark, MIXED))).pairs().collect())) == sorted(closed(MIXED))
+
+
+def test_arc_basis_by_pieces(spark, monkeypatch):
+    dag = sorted({(min(a), max(a)) for a in MIXED} | {(200, 205), (201, 230), (1002, 1003), (1000, 1003)})
+    reach = closed(dag)
+    want = sorted(a for a in dag if not any(x == a[0] and (y, a[1]) in reach for x, y in dag))
+    for limits in ((800_000, 32_768, 8_192), (20, 12, 6)):
+        monkeypatch.setattr(ranged.pieces, "__defaults__", limits)
+        assert sorted(map(tuple, structure.arc_basis_by_pieces(Graph(frame(spark, dag))).collect())) == want
